@@ -16,7 +16,7 @@ from .common import WHITE, Scratch, id_of, text_of
 MOST_COPIES = 3
 WEIGHTS = (5, 2, 1)
 #: Bands of sizes (powers of two), and bins of the rounding order in each.
-BANDS, BINS, UNIT = 48, 1024, 512
+BANDS, BINS = 48, 1024
 
 
 def words_in(text: Column) -> Column:
@@ -56,7 +56,7 @@ class Tilt:
 
     @property
     def scale(self) -> float:
-        return self.size / self.docs if self.docs else 1.0
+        return self.size / self.docs if self.size else 1.0
 
     def step(self, words: float, slope: float) -> None:
         """A Newton step of the dual, kept inside the interval known to hold the root."""
@@ -105,7 +105,8 @@ def _rounding(df: DataFrame) -> DataFrame:
     rate = rate_of(F.col("gw_words"), F.col("gw_tilt"), F.col("gw_scale"))
     df = df.withColumn("gw_rate", rate).withColumn("gw_base", F.floor("gw_rate").cast("long"))
     part = F.col("gw_rate") - F.col("gw_base")
-    order = F.when(part > 1e-12, F.least(F.floor(F.col("gw_u") / part * UNIT), F.lit(BINS - 1))).otherwise(F.lit(BINS - 1))
+    late = F.col("gw_u") / (F.col("gw_u") + part)  # one half where the part is just reached
+    order = F.when(part > 1e-12, F.floor(late * (BINS - 1))).otherwise(F.lit(BINS - 1))
     band = F.when(F.col("gw_words") > 0, F.floor(F.log2(F.col("gw_words").cast("double") + 0.5))).otherwise(F.lit(0))
     return df.withColumns({"gw_bin": order.cast("int"), "gw_band": band.cast("int")})
 
