@@ -10,6 +10,7 @@ operator returns documents.
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 
@@ -77,7 +78,13 @@ class Scratch:
     def keep(self, df: DataFrame, name: str) -> DataFrame:
         path = f"{self.root}/{name}"
         df.write.mode("overwrite").parquet(path)
+        self._free()
         return self.spark.read.schema(df.schema).parquet(path)
 
+    def _free(self) -> None:
+        """Shuffle files of steps that are over go once the driver finds nothing that refers to them."""
+        gc.collect()
+        self.spark.sparkContext._jvm.System.gc()
+
     def drop(self, name: str) -> None:
         self._remove(f"{self.root}/{name}")

@@ -80,12 +80,14 @@ def _anchors(docs: DataFrame, window: int) -> DataFrame:
 
 
 def _windows(docs: DataFrame, window: int) -> DataFrame:
-    """(gw_h1, gw_h2, gw_id, gw_hash, gw_start): the windows around shared anchors, two 64-bit lanes each."""
-    kinds = pa.schema([(n, pa.int64()) for n in ("gw_h1", "gw_h2", "gw_id", "gw_hash")] + [("gw_start", pa.int32())])
+    """(gw_h1, gw_h2, gw_id, gw_mark, gw_start): the windows around shared anchors, hashed to 64 + 32 bits."""
+    kinds = pa.schema(
+        [("gw_h1", pa.int64()), ("gw_h2", pa.int32()), ("gw_id", pa.int64()), ("gw_mark", pa.int32()), ("gw_start", pa.int32())]
+    )
 
     def run(batches: Iterator) -> Iterator:
         for batch in batches:
-            columns = [batch.column(n).to_pylist() for n in ("gw_id", "gw_hash", "gw_text", "gw_found")]
+            columns = [batch.column(n).to_pylist() for n in ("gw_id", "gw_mark", "gw_text", "gw_found")]
             for key, mark, text, found in zip(*columns, strict=True):
                 words = _WORDS.findall(text.encode("utf-8"))
                 at = anchor_positions(len(words), window)
@@ -99,26 +101,28 @@ def _windows(docs: DataFrame, window: int) -> DataFrame:
                 starts = np.flatnonzero(np.cumsum(edge)[: len(words) - window + 1] > 0)
                 x, n = word_hashes(words), len(starts)
                 if n:
-                    both = [window_hashes(x, starts, window, lane).view(np.int64) for lane in (0, 1)]
-                    rest = [np.full(n, key, np.int64), np.full(n, mark, np.int64), starts.astype(np.int32)]
-                    yield pa.RecordBatch.from_arrays([pa.array(a) for a in (*both, *rest)], schema=kinds)
+                    one = window_hashes(x, starts, window).view(np.int64)
+                    two = (window_hashes(x, starts, window, 1) >> np.uint64(32)).astype(np.uint32).view(np.int32)
+                    rest = [np.full(n, key, np.int64), np.full(n, mark, np.int32), starts.astype(np.int32)]
+                    yield pa.RecordBatch.from_arrays([pa.array(a) for a in (one, two, *rest)], schema=kinds)
 
-    return docs.mapInArrow(run, "gw_h1 long, gw_h2 long, gw_id long, gw_hash long, gw_start int")
+    return docs.mapInArrow(run, "gw_h1 long, gw_h2 int, gw_id long, gw_mark int, gw_start int")
 
 
 def repeated_starts(docs: DataFrame, spark: SparkSession, window: int = WINDOW) -> DataFrame:
-    """(gw_id, gw_hash, gw_starts): where windows start that also start in a smaller doc_id.
+    """(gw_id, gw_mark, gw_starts): where windows start that also start in a smaller doc_id.
 
     Two equal windows at i and j have an offset below PERIOD at which both are
     at cover positions, so they share an anchor there. Anchors (a fifth of the
     positions) are counted over the corpus; only around those of two documents
-    or more whole windows are hashed, in 128 bits, and the smallest document of
-    each hash found. Nothing pairs up documents.
+    or more whole windows are hashed, in 96 bits, and the smallest document of
+    each hash found. Nothing pairs up documents. gw_mark, a hash of the text,
+    tells rows with equal ids apart.
     """
     if window < PERIOD:
         raise ValueError("a window must be as long as the cover's period")
     scratch = Scratch(spark)
-    keyed = docs.select(id_of(docs).alias("gw_id"), F.xxhash64(text_of(docs)).alias("gw_hash"), text_of(docs).alias("gw_text"))
+    keyed = docs.select(id_of(docs).alias("gw_id"), F.hash(text_of(docs)).alias("gw_mark"), text_of(docs).alias("gw_text"))
     anchors = scratch.keep(_anchors(keyed, window), "anchors")
     once = anchors.select(F.explode(F.array_distinct("gw_anchors")).alias("gw_shared"))
     shared = scratch.keep(once.groupBy("gw_shared").count().where("count > 1").select("gw_shared"), "shared")
@@ -127,12 +131,12 @@ def repeated_starts(docs: DataFrame, spark: SparkSession, window: int = WINDOW)
     found = scratch.keep(found.groupBy("gw_id").agg(F.collect_set("gw_at").alias("gw_found")), "found")
     scratch.drop("anchors")
     near = keyed.join(found.withColumnRenamed("gw_id", "gw_fid"), F.col("gw_id") == F.col("gw_fid"))
-    windows = scratch.keep(_windows(near.select("gw_id", "gw_hash", "gw_text", "gw_found"), window), "windows")
+    windows = scratch.keep(_windows(near.select("gw_id", "gw_mark", "gw_text", "gw_found"), window), "windows")
     first = windows.groupBy("gw_h1", "gw_h2").agg(F.min("gw_id").alias("gw_first"), F.max("gw_id").alias("gw_last"))
     first = first.where("gw_first < gw_last").select(F.col("gw_h1").alias("gw_f1"), F.col("gw_h2").alias("gw_f2"), "gw_first")
     # Joined on one lane, so that both sides are exchanged and a common window can be split over tasks.
     late = windows.join(first, (F.col("gw_h1") == F.col("gw_f1")) & (F.expr("gw_h2 ^ gw_f2") == 0)).where("gw_id > gw_first")
-    out = late.groupBy("gw_id", "gw_hash").agg(F.collect_set("gw_start").alias("gw_starts"))
+    out = late.groupBy("gw_id", "gw_mark").agg(F.collect_set("gw_start").alias("gw_starts"))
     out = scratch.keep(out, "starts")
     scratch.drop("windows")
     return out
@@ -163,10 +167,10 @@ def substring_report(docs: DataFrame, spark: SparkSession, window: int = WINDOW)
 
 
 def _with_starts(docs: DataFrame, spark: SparkSession, window: int) -> DataFrame:
-    starts = repeated_starts(docs, spark, window).select(F.col("gw_id").alias("gw_sid"), F.col("gw_hash").alias("gw_shash"), "gw_starts")
+    starts = repeated_starts(docs, spark, window).select(F.col("gw_id").alias("gw_sid"), F.col("gw_mark").alias("gw_smark"), "gw_starts")
     text = text_of(docs)
-    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), id_of(docs).alias("gw_id"), F.xxhash64(text).alias("gw_hash"), text.alias("gw_text"))
-    joined = keyed.join(starts, (F.col("gw_id") == F.col("gw_sid")) & (F.col("gw_hash") == F.col("gw_shash")), "left")
+    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), id_of(docs).alias("gw_id"), F.hash(text).alias("gw_mark"), text.alias("gw_text"))
+    joined = keyed.join(starts, (F.col("gw_id") == F.col("gw_sid")) & (F.col("gw_mark") == F.col("gw_smark")), "left")
     return joined.select("doc_id", "gw_text", "gw_starts")
 
 
