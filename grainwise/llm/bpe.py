@@ -20,6 +20,7 @@ import unicodedata
 from collections.abc import Iterator
 from pathlib import Path
 
+import numpy as np
 import pandas as pd
 import regex
 from pyspark.sql import DataFrame
@@ -189,32 +190,40 @@ def encode_documents(docs: DataFrame, path: str) -> DataFrame:
     return docs.selectExpr("doc_id", "coalesce(text, '') AS text").mapInPandas(run, "doc_id long, ids array<int>, decoded string")
 
 
-def token_report(docs: DataFrame, path: str) -> DataFrame:
-    """Counts and digests of ids and decoded text, made where the ids are, so that only they leave the worker."""
+def encode_rows(docs: DataFrame, path: str, with_ids: bool = True) -> DataFrame:
+    """(doc_id, n_tokens, ids, ids_sha256, decoded_sha256); digests are made where the ids are."""
+    schema = f"doc_id long, n_tokens long, {'ids array<int>, ' if with_ids else ''}ids_sha256 string, decoded_sha256 string"
 
     def run(batches):
         import pyarrow as pa
 
         coder = tokenizer(path)
-        for batch in batches:
-            counts, first, second = [], [], []
-            for text in batch.column("text").to_pylist():
-                found = list(coder.pieces(text))
-                counts.append(sum(n for n, _, _ in found))
-                first.append(hashlib.sha256(" ".join([ids for _, ids, _ in found]).encode()).hexdigest())
-                second.append(hashlib.sha256(" ".join([s for _, _, s in found]).encode()).hexdigest())
-            yield pa.RecordBatch.from_pydict(
-                {
-                    "doc_id": batch.column("doc_id"),
-                    "n_tokens": pa.array(counts, pa.int64()),
-                    "ids_sha256": pa.array(first, pa.string()),
-                    "decoded_sha256": pa.array(second, pa.string()),
-                }
-            )
-
-    return docs.selectExpr("cast(doc_id AS long) AS doc_id", "coalesce(text, '') AS text").mapInArrow(
-        run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
-    )
+        for whole in batches:
+            for at in range(0, whole.num_rows, 1000):  # ids take more room than texts
+                batch = whole.slice(at, 1000)
+                counts, lists, first, second = [], [], [], []
+                for text in batch.column("text").to_pylist():
+                    found = list(coder.pieces(text))
+                    ids = " ".join([x for _, x, _ in found])
+                    counts.append(sum([n for n, _, _ in found]))
+                    first.append(hashlib.sha256(ids.encode()).hexdigest())
+                    second.append(hashlib.sha256(" ".join([x for _, _, x in found]).encode()).hexdigest())
+                    if with_ids:
+                        lists.append(np.fromstring(ids, np.int32, sep=" "))
+                arrays = [batch.column("doc_id"), pa.array(counts, pa.int64()), pa.array(first, pa.string()), pa.array(second, pa.string())]
+                names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
+                if with_ids:
+                    ends = np.cumsum([0, *map(len, lists)])
+                    flat = np.concatenate(lists) if lists else np.zeros(0, np.int32)
+                    arrays.insert(2, pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat, pa.int32())))
+                    names.insert(2, "ids")
+                yield pa.RecordBatch.from_arrays(arrays, names=names)
+
+    return docs.selectExpr("cast(doc_id AS long) AS doc_id", "coalesce(text, '') AS text").mapInArrow(run, schema)
+
+
+def token_report(docs: DataFrame, path: str) -> DataFrame:
+    return encode_rows(docs, path, with_ids=False)
 
 
 def public_path(name: str = "word_bpe_49k.json") -> str:

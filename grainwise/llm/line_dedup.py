@@ -83,6 +83,11 @@ def dedup_lines(docs: DataFrame, min_chars: int = 10, min_docs: int = 2) -> Data
     )
 
 
+def with_lengths(docs: DataFrame) -> DataFrame:
+    """``docs`` with ``n_chars``, if it is a column, counted anew."""
+    return docs.withColumn("n_chars", F.length(text_of(docs)).cast("long")) if "n_chars" in docs.columns else docs
+
+
 def line_report(docs: DataFrame) -> DataFrame:
     out = dedup_lines(docs.select("doc_id", "text"))
     return out.select(

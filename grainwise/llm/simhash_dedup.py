@@ -12,8 +12,9 @@ from xxhash import xxh64_intdigest
 
 from .common import Scratch, id_of
 
-#: Segments of four bits: the embedding has a count from 0 to 4 for each.
-SEGMENTS = 16
+#: Segments of two bits, and the lower bit of each.
+SEGMENTS = 32
+LOW_BITS = 0x5555555555555555
 SEED = 42
 _WORDS = re.compile(rb"[^\x20\x09-\x0D]+")
 _LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
@@ -55,32 +56,36 @@ def fingerprint_documents(docs: DataFrame, words: int = 3) -> DataFrame:
     return light.mapInArrow(run, "doc_id long, gw_id long, gw_fp long")
 
 
-def link_stars(prints: DataFrame, scratch: Scratch, bits: int = 2) -> DataFrame:
-    """(gw_a, gw_b) edges that connect the distinct fingerprints ``prints`` (gw_fp) exactly as all links of 2 bits would.
+def point_of(fp: str) -> str:
+    """SQL for the embedding of a fingerprint: the popcounts of its 32 segments of two bits.
 
-    The grid embeds a fingerprint as its segments' popcounts (three bits hold
-    one). One flipped bit is one step in one coordinate, so the Manhattan
-    distance of two points is at most the Hamming distance, and fingerprints
-    within two bits have a midpoint within one bit, and its cell within one
-    step, of both. First the range join on the grid: every fingerprint goes to the cell of its
-    point and those one step away, and cells that only one fingerprint reaches
-    are dropped. Then the exact check inside the cells that are left: the
+    A count c from 0 to 2 is written as c ones from the right, so a step of one
+    is one flipped bit of the point, and Manhattan distances are differing bits.
+    """
+    return f"((({fp} | shiftrightunsigned({fp}, 1)) & {LOW_BITS}L) | shiftleft(({fp} & shiftrightunsigned({fp}, 1)) & {LOW_BITS}L, 1))"
+
+
+def link_stars(prints: DataFrame, scratch: Scratch) -> DataFrame:
+    """(gw_a, gw_b) edges that connect the distinct fingerprints ``prints`` (gw_fp) exactly as all links of two bits would.
+
+    One flipped bit of a fingerprint is one step of its point in the grid of
+    segment popcounts: the Manhattan distance of two points is at most the
+    Hamming distance, and fingerprints within two bits have a midpoint within
+    one bit, and the midpoint's cell within one step, of both. First the range
+    join on the grid: every fingerprint goes to the cell of its point and
+    those one step away, and cells that only one fingerprint reaches are
+    dropped. Then the exact check inside the cells that are left: the
     midpoints that lie in the cell. Fingerprints that share a midpoint are
     within two bits of each other, and a midpoint has at most 65 of them, so
     a star replaces their pairs. Nothing grows with the square of a cell.
     """
-    if bits != 2:
-        raise ValueError("the grid of midpoints links at two bits")
     fp = "gw_fp"
-    seg = [f"bit_count(shiftrightunsigned({fp}, {4 * k}) & 15L)" for k in range(SEGMENTS)]
-    point = " | ".join(f"shiftleft(cast({s} AS long), {3 * k})" for k, s in enumerate(seg))
-    placed = prints.selectExpr(fp, f"{point} AS gw_point")
-    # One step: a coordinate up where the segment has a 0 bit, down where it has a 1 bit.
     steps = []
     for k in range(SEGMENTS):
-        nibble = f"(shiftrightunsigned({fp}, {4 * k}) & 15L)"
-        steps.append(f"if({nibble} <> 15, gw_point + shiftleft(1L, {3 * k}), NULL)")
-        steps.append(f"if({nibble} <> 0, gw_point - shiftleft(1L, {3 * k}), NULL)")
+        low, high = f"shiftleft(1L, {2 * k})", f"shiftleft(1L, {2 * k + 1})"
+        steps.append(f"if((gw_point & {high}) = 0, gw_point ^ {low}, NULL)")  # between 0 and 1
+        steps.append(f"if((gw_point & {low}) <> 0, gw_point ^ {high}, NULL)")  # between 1 and 2
+    placed = prints.selectExpr(fp, f"{point_of(fp)} AS gw_point")
     reach = placed.selectExpr(fp, f"explode(array_compact(array(gw_point, {', '.join(steps)}))) AS gw_cell")
     live = (
         reach.groupBy("gw_cell")
@@ -89,15 +94,11 @@ def link_stars(prints: DataFrame, scratch: Scratch, bits: int = 2) -> DataFrame:
         .select(F.col("gw_cell").alias("gw_live"))
     )
     live = scratch.keep(live, "live")
-    # Midpoints and their cells: the fingerprint itself, and each bit flipped (a step in that bit's segment).
-    mids = ["named_struct('gw_cell', gw_point, 'gw_mid', gw_fp)"]
-    for i in range(64):
-        bit, step = f"shiftleft(1L, {i})", f"shiftleft(1L, {3 * (i // 4)})"
-        mids.append(f"named_struct('gw_cell', if(({fp} & {bit}) = 0, gw_point + {step}, gw_point - {step}), 'gw_mid', {fp} ^ {bit})")
     near = reach.join(live, F.col("gw_cell") == F.col("gw_live"), "left_semi").select(fp).distinct()
-    near = scratch.keep(near, "near").selectExpr(fp, f"{point} AS gw_point")
-    spots = near.selectExpr(fp, f"inline(array({', '.join(mids)}))")
-    found = spots.join(live, F.col("gw_cell") == F.col("gw_live"), "left_semi").groupBy("gw_mid").agg(F.collect_list(fp).alias("gw_all"))
+    near = scratch.keep(near, "near")
+    flips = ", ".join(f"{fp} ^ shiftleft(1L, {i})" for i in range(64))
+    mids = near.selectExpr(fp, f"explode(array({fp}, {flips})) AS gw_mid").selectExpr(fp, "gw_mid", f"{point_of('gw_mid')} AS gw_cell")
+    found = mids.join(live, F.col("gw_cell") == F.col("gw_live"), "left_semi").groupBy("gw_mid").agg(F.collect_list(fp).alias("gw_all"))
     stars = found.where(F.size("gw_all") > 1).select(F.array_min("gw_all").alias("gw_a"), F.explode("gw_all").alias("gw_b"))
     return stars.where("gw_a <> gw_b").distinct()
 
