@@ -4,21 +4,48 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from grainwise.llm import line_dedup
+from grainwise.llm import bpe, line_dedup, mixing, quality, simhash_dedup
+from grainwise.llm.common import table
 
-COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
+
+def keep_good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the classifier, taught by ``labels``, scores at its threshold or above."""
+    return quality.keep_good(docs, table(spark, sf_dir, "labels"))
 
 
 def drop_shared_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return line_dedup.dedup_lines(docs).select(*docs.columns)
+    """Texts without the lines that a smaller doc_id holds; ``n_chars`` follows the text where there is one."""
+    return line_dedup.with_lengths(line_dedup.dedup_lines(docs).select(*docs.columns))
+
+
+def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document, the smallest doc_id, of each SimHash group."""
+    return simhash_dedup.drop_near_copies(docs, spark)
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents as often as their source's target asks for."""
+    return mixing.mix_documents(docs, spark)
+
+
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """(doc_id, n_tokens, ids, ids_sha256, decoded_sha256)."""
+    return bpe.encode_rows(docs, bpe.public_path())
 
 
-STAGES = [("line dedup", drop_shared_lines)]
+STAGES = [
+    ("quality classifier", keep_good_documents),
+    ("line dedup", drop_shared_lines),
+    ("SimHash near-dedup", drop_near_copies),
+    ("mixing sources", mix_sources),
+    ("BPE encoding", encode),
+]
+#: A trained model and a tokenizer are beyond SQL; tests hold each stage against brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs = table(spark, sf_dir, "documents")
     for _, stage in STAGES:
         docs = stage(spark, docs, sf_dir)
     return docs
