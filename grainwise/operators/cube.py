@@ -41,7 +41,7 @@ class CubeSpec:
 
 def with_levels(df: DataFrame, *dimensions: Dimension) -> DataFrame:
     """Level columns from the expressions that the dimensions carry."""
-    return df.withColumns({k: (F.col(c) if isinstance(c, str) else c) for d in dimensions for k, c in d.source.items() if not (isinstance(c, str) and c == k)})
+    return df.withColumns({k: (F.col(c) if isinstance(c, str) else c()) for d in dimensions for k, c in d.source.items() if not (isinstance(c, str) and c == k)})
 
 
 SALES = (total("sales", "sum_sales"), count())

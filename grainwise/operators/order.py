@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass, field
 from functools import cached_property
 from itertools import product
@@ -44,12 +44,15 @@ def closure(nodes: Iterable[str], edges: Iterable[tuple[str, str]]) -> dict[str,
 
 @dataclass(frozen=True)
 class Dimension:
-    """Levels from fine to coarse, a partial order that ends in *none*; how each level comes from the fact's columns."""
+    """Levels from fine to coarse, a partial order that ends in *none*; how each level comes from the fact's columns.
+
+    ``source``: level -> the name of a column, or what makes the expression once there is a session.
+    """
 
     name: str
     levels: tuple[str, ...]
     edges: tuple[tuple[str, str], ...] = ()
-    source: dict[str, Column | str] = field(default_factory=dict, compare=False, hash=False)
+    source: dict[str, Callable[[], Column] | str] = field(default_factory=dict, compare=False, hash=False)
     bare: bool = False
 
     def __post_init__(self) -> None:
@@ -82,16 +85,16 @@ class Dimension:
     @classmethod
     def calendar(cls, name: str, column: str, hours: bool = False) -> Dimension:
         """Day, week beside month and year: weeks straddle months, so neither determines the other."""
-        source: dict[str, Column | str] = {
-            "day": F.to_date(column),
-            "week": F.to_date(F.date_trunc("week", F.col(column))),
-            "month": F.to_date(F.date_trunc("month", F.col(column))),
-            "year": F.year(column),
+        source: dict[str, Callable[[], Column] | str] = {
+            "day": lambda: F.to_date(column),
+            "week": lambda: F.to_date(F.date_trunc("week", F.col(column))),
+            "month": lambda: F.to_date(F.date_trunc("month", F.col(column))),
+            "year": lambda: F.year(column),
         }
         levels, edges = ("day", "week", "month", "year"), (("day", "week"), ("day", "month"), ("month", "year"))
         if hours:
             levels, edges = ("hour", *levels), (("hour", "day"), *edges)
-            source["hour"] = F.date_trunc("hour", F.col(column))
+            source["hour"] = lambda: F.date_trunc("hour", F.col(column))
         return cls(name, levels, edges, source)
 
 

@@ -59,35 +59,41 @@ def greedy_frames(spark: SparkSession, covers: DataFrame, sizes: DataFrame, base
     return spark.createDataFrame(out, f"step int, grain {kind}, gain double, rows long")
 
 
-def greedy_sql(k: int, sizes: str = "sizes", covers: str = "covers", workload: str | None = None, materialized: bool = False) -> str:
-    """SELECT for the steps of ``k`` rounds, each a pair of common table expressions.
+def greedy_sql(
+    k: int, sizes: str = "sizes", covers: str = "covers", workload: str | None = None, materialized: bool = False, budget: str | None = None
+) -> str:
+    """SELECT for the steps of ``k`` rounds, each a few common table expressions.
 
     ``sizes`` (grain, rows), ``covers`` (v, w) and ``workload`` (grain, weight)
-    name relations. With ``materialized``, for engines that else expand a
-    common table expression wherever it is read.
+    name relations. With a ``budget`` (an SQL expression for rows beside the
+    base) picks go by gain per row, among those that fit and gain. With
+    ``materialized``, for engines that else expand a common table expression
+    wherever it is read.
     """
     how = "AS MATERIALIZED" if materialized else "AS"
     weight = "coalesce(f.weight, 0)" if workload else "1"
     joined = f"LEFT JOIN {workload} f ON f.grain = cur.grain" if workload else ""
+    key = "gain / rows DESC, rows, grain" if budget else "gain DESC, rows, grain"
     parts = [
-        f"base {how} (SELECT grain, rows FROM {sizes} ORDER BY rows DESC, (SELECT count(*) FROM {covers} c WHERE c.v = grain) DESC LIMIT 1)"
-        if not materialized
-        else f"base {how} (SELECT s.grain, s.rows FROM {sizes} s JOIN {covers} c ON c.v = s.grain GROUP BY s.grain, s.rows ORDER BY count(*) DESC LIMIT 1)",
+        f"base {how} (SELECT s.grain, s.rows FROM {sizes} s JOIN {covers} c ON c.v = s.grain GROUP BY s.grain, s.rows ORDER BY count(*) DESC LIMIT 1)",
         f"cur0 {how} (SELECT s.grain, b.rows AS cost FROM {sizes} s CROSS JOIN base b)",
-        f"taken0 {how} (SELECT grain FROM base)",
+        f"taken0 {how} (SELECT grain, 0 AS used FROM base)",
     ]
     for i in range(1, k + 1):
+        fits = f"AND s.rows + (SELECT sum(used) FROM taken{i - 1}) <= {budget}" if budget else ""
         parts += [
-            f"pick{i} {how} (SELECT s.grain, s.rows, sum({weight} * greatest(cur.cost - s.rows, 0)) AS gain FROM {sizes} s "
+            f"gain{i} {how} (SELECT s.grain, s.rows, sum({weight} * greatest(cur.cost - s.rows, 0)) AS gain FROM {sizes} s "
             f"JOIN {covers} c ON c.v = s.grain JOIN cur{i - 1} cur ON cur.grain = c.w {joined} "
-            f"WHERE s.grain NOT IN (SELECT grain FROM taken{i - 1}) GROUP BY s.grain, s.rows ORDER BY gain DESC, s.rows, s.grain LIMIT 1)",
-            f"taken{i} {how} (SELECT grain FROM taken{i - 1} UNION ALL SELECT grain FROM pick{i})",
+            f"WHERE s.grain NOT IN (SELECT grain FROM taken{i - 1}) {fits} GROUP BY s.grain, s.rows)",
+            f"pick{i} {how} (SELECT * FROM gain{i} {'WHERE gain > 0' if budget else ''} ORDER BY {key} LIMIT 1)",
+            f"taken{i} {how} (SELECT grain, used FROM taken{i - 1} UNION ALL SELECT grain, rows AS used FROM pick{i})",
             f"cur{i} {how} (SELECT cur.grain, CASE WHEN c.w IS NULL THEN cur.cost ELSE least(cur.cost, p.rows) END AS cost "
-            f"FROM cur{i - 1} cur CROSS JOIN pick{i} p LEFT JOIN {covers} c ON c.v = p.grain AND c.w = cur.grain)",
+            f"FROM cur{i - 1} cur LEFT JOIN pick{i} p ON 1 = 1 LEFT JOIN {covers} c ON c.v = p.grain AND c.w = cur.grain)",
         ]
     time = f"(SELECT sum({weight} * cur.cost) FROM cur{{i}} cur {joined})"
-    rows = [f"SELECT 0 AS step, grain, CAST(NULL AS DOUBLE) AS gain, CAST({time.format(i=0)} AS DOUBLE) AS total_time, rows FROM base"]
+    rows = [f"SELECT 0 AS step, grain, CAST(NULL AS DOUBLE) AS gain, CAST({time.format(i=0)} AS DOUBLE) AS total_time, CAST(rows AS DOUBLE) AS own_rows FROM base"]
     rows += [
-        f"SELECT {i} AS step, grain, CAST(gain AS DOUBLE) AS gain, CAST({time.format(i=i)} AS DOUBLE) AS total_time, rows FROM pick{i}" for i in range(1, k + 1)
+        f"SELECT {i} AS step, grain, CAST(gain AS DOUBLE) AS gain, CAST({time.format(i=i)} AS DOUBLE) AS total_time, CAST(rows AS DOUBLE) AS own_rows FROM pick{i}"
+        for i in range(1, k + 1)
     ]
     return "WITH " + ",\n".join(parts) + "\n" + "\nUNION ALL ".join(rows)
