@@ -9,9 +9,10 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType, LongType, StructField, StructType
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def occupancy(product: pd.Series, m: pd.Series) -> pd.Series:
     """Cells hit when m rows fall on ``product`` cells at random."""
     p, n = product.to_numpy(float), m.to_numpy(float)
@@ -22,7 +23,7 @@ def occupancy(product: pd.Series, m: pd.Series) -> pd.Series:
 def gee(fraction: float):
     """A grouped aggregate: the estimated distinct keys from the counts of each key in a sample."""
 
-    @pandas_udf("double")
+    @pandas_udf(DoubleType())
     def estimate(counts: pd.Series) -> float:
         once = int((counts == 1).sum())
         return once / math.sqrt(fraction) + (len(counts) - once)
@@ -30,7 +31,7 @@ def gee(fraction: float):
     return estimate
 
 
-@udtf(returnType="sub: bigint")
+@udtf(returnType=StructType([StructField("sub", LongType())]))
 class SubGrains:
     """All sub-masks of a mask, itself and 0 included."""
 
