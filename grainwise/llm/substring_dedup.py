@@ -5,6 +5,7 @@ from __future__ import annotations
 import hashlib
 import re
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -17,6 +18,8 @@ from .common import Scratch, id_of, text_of
 #: A perfect difference set. Every distance modulo 31 is a difference of two members.
 PERIOD, COVER = 31, (1, 5, 11, 24, 25, 27)
 WINDOW = 50
+#: Parts in which the windows are compared.
+SLICES = 4
 _WORDS = re.compile(rb"[^\x20\x09-\x0D]+")
 #: Odd multipliers of the two rolling hashes.
 _BASES = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
@@ -132,12 +135,18 @@ def repeated_starts(docs: DataFrame, spark: SparkSession, window: int = WINDOW)
     scratch.drop("anchors")
     near = keyed.join(found.withColumnRenamed("gw_id", "gw_fid"), F.col("gw_id") == F.col("gw_fid"))
     windows = scratch.keep(_windows(near.select("gw_id", "gw_mark", "gw_text", "gw_found"), window), "windows")
-    first = windows.groupBy("gw_h1", "gw_h2").agg(F.min("gw_id").alias("gw_first"), F.max("gw_id").alias("gw_last"))
-    first = first.where("gw_first < gw_last").select(F.col("gw_h1").alias("gw_f1"), F.col("gw_h2").alias("gw_f2"), "gw_first")
-    # Joined on one lane, so that both sides are exchanged and a common window can be split over tasks.
-    late = windows.join(first, (F.col("gw_h1") == F.col("gw_f1")) & (F.expr("gw_h2 ^ gw_f2") == 0)).where("gw_id > gw_first")
-    out = late.groupBy("gw_id", "gw_mark").agg(F.collect_set("gw_start").alias("gw_starts"))
-    out = scratch.keep(out, "starts")
+    # Slice by slice of the hashes, so that the shuffle files of one are gone before the next.
+    parts = []
+    for k in range(SLICES):
+        own = windows.where(F.pmod("gw_h1", F.lit(SLICES)) == k)
+        first = own.groupBy("gw_h1", "gw_h2").agg(F.min("gw_id").alias("gw_first"), F.max("gw_id").alias("gw_last"))
+        first = first.where("gw_first < gw_last").select(F.col("gw_h1").alias("gw_f1"), F.col("gw_h2").alias("gw_f2"), "gw_first")
+        # Joined on one lane, so that both sides are exchanged and a common window can be split over tasks.
+        late = own.join(first, (F.col("gw_h1") == F.col("gw_f1")) & (F.expr("gw_h2 ^ gw_f2") == 0)).where("gw_id > gw_first")
+        late = late.groupBy("gw_id", "gw_mark").agg(F.collect_set("gw_start").alias("gw_some"))
+        parts.append(scratch.keep(late, f"starts{k}"))
+    every = reduce(DataFrame.unionByName, parts)
+    out = scratch.keep(every.groupBy("gw_id", "gw_mark").agg(F.flatten(F.collect_list("gw_some")).alias("gw_starts")), "starts")
     scratch.drop("windows")
     return out
 
