@@ -4,12 +4,12 @@ from __future__ import annotations
 
 import uuid
 from collections.abc import Callable, Iterator
-from typing import Any
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, StreamingQuery
+from pyspark.sql.streaming import StreamingQuery
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..operators.costs import Sizes
 from ..operators.order import GrainOrder
@@ -72,27 +72,20 @@ def paired_events(a: DataFrame, b: DataFrame, within: str = "1 hour", delay: str
     return left.join(right, near).select("user", "first", "second")
 
 
-class RunningTotals(StatefulProcessor):
-    """A user's number of events and sum so far, kept for a week after the last."""
-
-    def init(self, handle: StatefulProcessorHandle) -> None:
-        self.total = handle.getValueState("total", "cnt long, cents long", ttlDurationMs=7 * 24 * 3600 * 1000)
-
-    def handleInputRows(self, key: Any, rows: Iterator[pd.DataFrame], timerValues: Any) -> Iterator[pd.DataFrame]:
-        cnt, cents = self.total.get() if self.total.exists() else (0, 0)
-        for part in rows:
-            cnt += len(part)
-            cents += int((part["value"] * 100).round().sum())
-        self.total.update((cnt, cents))
-        yield pd.DataFrame({"user": [key[0]], "cnt": [cnt], "sum_value": [cents / 100]})
-
-    def close(self) -> None:
-        pass
+def _add_up(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+    """A user's number of events and sum so far; kept as whole cents."""
+    cnt, cents = state.get if state.exists else (0, 0)
+    for part in parts:
+        cnt += len(part)
+        cents += int((part["value"] * 100).round().sum())
+    state.update((cnt, cents))
+    yield pd.DataFrame({"user": [key[0]], "cnt": [cnt], "sum_value": [cents / 100]})
 
 
 def running_cells(stream: DataFrame) -> DataFrame:
-    return stream.groupBy("user_id").transformWithStateInPandas(
-        RunningTotals(), outputStructType="user long, cnt long, sum_value double", outputMode="Update", timeMode="ProcessingTime"
+    """(user, cnt, sum_value): the new totals of the users in each batch."""
+    return stream.groupBy("user_id").applyInPandasWithState(
+        _add_up, "user long, cnt long, sum_value double", "cnt long, cents long", "update", GroupStateTimeout.NoTimeout
     )
 
 
