@@ -1,5 +1,7 @@
 """Grains, stores, routing, sizing, operators and streams on the smallest tables."""
 
+import time
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -8,7 +10,7 @@ from grainwise.functions.measures import NotDerivable, average, count, covarianc
 from grainwise.operators import compute, costs, navigate, ops, sizing
 from grainwise.operators.cube import ACTIVITY, FIVE, FLAT, GEO, HIER, TIME
 from grainwise.plans import sqlfront
-from grainwise.plans.answer import Query, Router, register_views
+from grainwise.plans.answer import Query, Router, has_levels, register_views
 from grainwise.plans.store import Store, aggregate_report, build_cost, build_plan, observe_run
 from grainwise.sources import catalog, facts
 from grainwise.streaming import stream
@@ -59,7 +61,7 @@ def test_store_and_routes(spark, store, rows, sizes):
         want = compute.grain_from_fact(navigate.dice(rows, q.where), q.group_by, HIER.measures)
         got = r.answer(q)
         assert same(got, want), q
-        need = [g for g, s in store.grains().items() if __import__("grainwise.plans.answer", fromlist=["has_levels"]).has_levels(HIER.order, g, q.needs)]
+        need = [g for g, s in store.grains().items() if has_levels(HIER.order, g, q.needs)]
         assert r.choose(q).rows == min(store.grains()[g].rows for g in need)
     assert r.choose(Query(("n",), ("distinct_p",))) is None
     assert same(r.answer(Query(("n",), ("distinct_p",))), rows.groupBy("n").agg(F.count_distinct("p").alias("distinct_p")))
@@ -248,9 +250,9 @@ def test_late_rows_are_counted(spark, small, tmp_path):
     e = catalog.load_table(spark, small, "events").orderBy("ts").limit(10)
     late = e.withColumn("ts", F.col("ts") - F.expr("INTERVAL 30 DAYS"))
     far = e.withColumn("ts", F.col("ts") + F.expr("INTERVAL 30 DAYS"))
-    for i, df in enumerate((e, far, late)):
+    for df in (e, far, late):
         df.coalesce(1).write.mode("append").parquet(f"{tmp_path}/events.parquet")
-        __import__("time").sleep(1.1)
+        time.sleep(1.1)  # files are taken in the order of their times
     out, dropped = stream.drained(spark, stream.windowed_grain(stream.with_lateness(stream.events_stream(spark, str(tmp_path)))), "append")
     assert dropped > 0
 
