@@ -17,7 +17,7 @@ BUCKETS, WIDTH, SAMPLE = 8192, 32, 20_000
 THRESHOLD = 0.3
 _TOKENS = re.compile(r"[^\W\d_]+|\d+|[^\w\s]+|_+")
 #: Tokens handled at a time.
-CHUNK = 150_000
+CHUNK = 50_000
 _places: dict[str, int] = {}
 
 
@@ -27,7 +27,7 @@ def place(token: str) -> int:
         key = "<upper>" if len(token) > 1 and token.isupper() else token.lower()
     else:
         key = "<number>" if token.isdigit() else token[:3]
-    if len(_places) > 500_000:
+    if len(_places) > 250_000:
         _places.clear()
     found = _places[token] = zlib.crc32(key.encode("utf-8")) % BUCKETS
     return found
@@ -221,7 +221,7 @@ def score_documents(docs: DataFrame, model: Model) -> DataFrame:
     schema = docs.select("*", F.lit(0.0).alias("gw_score")).schema
 
     def run(batches: Iterator) -> Iterator:
-        for batch in batches:
+        for batch in (whole.slice(at, 1000) for whole in batches for at in range(0, whole.num_rows, 1000)):
             texts = [t or "" for t in batch.column("text").to_pylist()]
             scores = net.scores(pooled(texts, vectors, weights).astype(np.float64))
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(scores, pa.float64())], names=[*batch.schema.names, "gw_score"])
