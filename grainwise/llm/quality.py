@@ -16,8 +16,8 @@ from pyspark.sql import functions as F
 BUCKETS, WIDTH, SAMPLE = 8192, 32, 20_000
 THRESHOLD = 0.3
 _TOKENS = re.compile(r"[^\W\d_]+|\d+|[^\w\s]+|_+")
-#: Tokens handled at a time.
-CHUNK = 50_000
+#: Tokens handled at a time: few enough for their vectors to stay in the processor's cache.
+CHUNK = 5_000
 _places: dict[str, int] = {}
 
 
