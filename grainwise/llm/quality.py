@@ -18,6 +18,8 @@ THRESHOLD = 0.3
 _TOKENS = re.compile(r"[^\W\d_]+|\d+|[^\w\s]+|_+")
 #: Tokens handled at a time: few enough for their vectors to stay in the processor's cache.
 CHUNK = 5_000
+#: Texts of more tokens are handled alone, in memory that their vectors do not add to.
+LONG = 50_000
 _places: dict[str, int] = {}
 
 
@@ -48,11 +50,17 @@ def index_vectors(seed: int = 5) -> np.ndarray:
 
 
 def _chunks(texts: list[str]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """(bucket of each token, number of tokens of each text), about CHUNK tokens at a time; one text is never cut."""
+    """(bucket of each token, number of tokens of each text), about CHUNK tokens at a time; one text is never cut, one above LONG is alone."""
     flat: list[int] = []
     sizes: list[int] = []
     for text in texts:
         own = buckets(text)
+        if len(own) > LONG:
+            if sizes:
+                yield np.array(flat, np.int32), np.array(sizes)
+            yield np.array(own, np.int32), np.array([len(own)])
+            flat, sizes = [], []
+            continue
         flat += own
         sizes.append(len(own))
         if len(flat) >= CHUNK:
@@ -79,15 +87,15 @@ def context_sums(docs: DataFrame, reach: int = 2) -> DataFrame:
                 at = np.arange(len(flat)) + np.repeat(np.arange(1, len(sizes) + 1) * reach, sizes)
                 line = np.full(len(flat) + (len(sizes) + 1) * reach, BUCKETS, np.int32)
                 line[at] = flat
-                vectors = index[line]
-                near = np.zeros((len(flat), WIDTH), np.int16)
-                for d in range(1, reach + 1):
-                    near += vectors[at - d]
-                    near += vectors[at + d]
                 seen += np.bincount(flat, minlength=BUCKETS)
-                order = np.argsort(flat, kind="stable")
-                used, first = np.unique(flat[order], return_index=True)
-                if len(used):
+                for cut in range(0, len(flat), LONG):
+                    some, spots = flat[cut : cut + LONG], at[cut : cut + LONG]
+                    near = np.zeros((len(some), WIDTH), np.int16)
+                    for d in range(1, reach + 1):
+                        near += index[line[spots - d]]
+                        near += index[line[spots + d]]
+                    order = np.argsort(some, kind="stable")
+                    used, first = np.unique(some[order], return_index=True)
                     sums[used] += np.add.reduceat(near[order], first, axis=0, dtype=np.int64)
         used = np.flatnonzero(seen)
         arrays = [pa.array(used), pa.array(seen[used]), *(pa.array(sums[used, k]) for k in range(WIDTH))]
@@ -116,11 +124,14 @@ def pooled(texts: list[str], vectors: np.ndarray, weights: np.ndarray) -> np.nda
     out = []
     for flat, sizes in _chunks(texts):
         many = np.zeros((len(sizes), 2 * vectors.shape[1] + 1), np.float32)
-        full = np.flatnonzero(sizes)
-        if len(full):
+        full, half = np.flatnonzero(sizes), vectors.shape[1]
+        if len(sizes) == 1 and len(flat) > LONG:
+            counts = np.bincount(flat, minlength=BUCKETS).astype(np.float64)
+            many[0, :half] = counts @ vectors / len(flat)
+            many[0, half:-1] = (counts * weights) @ vectors / (counts @ weights)
+        elif len(full):
             first = np.concatenate([[0], np.cumsum(sizes)])[full]
             each, w = vectors[flat], weights[flat]
-            half = vectors.shape[1]
             many[full, :half] = np.add.reduceat(each, first, axis=0) / sizes[full, None]
             many[full, half:-1] = np.add.reduceat(each * w[:, None], first, axis=0) / np.add.reduceat(w, first)[:, None]
         many[:, -1] = np.log1p(sizes)

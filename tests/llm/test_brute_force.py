@@ -330,6 +330,29 @@ def test_quality(spark, hard, nothing, medium, corpus):
     assert quality.keep_good(hard, labels).columns == hard.columns
 
 
+def test_quality_of_long_texts(spark):
+    texts = [" ".join(f"w{chr(97 + i * i % 23)}{chr(97 + i % 7)}" for i in range(n)) for n in (quality.LONG + 7, quality.LONG - 3, 3, 0)]
+    index, sums = quality.index_vectors()[:-1].astype(int), np.zeros((quality.BUCKETS, quality.WIDTH), int)
+    rng = np.random.default_rng(1)
+    vectors, weights = rng.normal(size=(quality.BUCKETS, 4)).astype(np.float32), rng.uniform(0.1, 1, quality.BUCKETS).astype(np.float32)
+    found = quality.pooled([texts[2], texts[1], texts[0], texts[3], texts[0]], vectors, weights)
+    for row, t in zip(found, [texts[2], texts[1], texts[0], texts[3], texts[0]], strict=True):
+        b = quality.buckets(t)
+        if b:
+            means = [vectors[b].mean(axis=0, dtype=float), np.average(vectors[b].astype(float), axis=0, weights=weights[b])]
+            assert np.allclose(row[:-1], np.concatenate(means), atol=1e-3)
+        assert np.isclose(row[-1], np.log1p(len(b)))
+    assert (found[2] == found[4]).all()
+    for t in texts:
+        b = np.array(quality.buckets(t), int)
+        for d in (1, 2):
+            np.add.at(sums, b[d:], index[b[:-d]])
+            np.add.at(sums, b[:-d], index[b[d:]])
+    docs = spark.createDataFrame([(t,) for t in texts], "text string")
+    for row in quality.context_sums(docs).collect():
+        assert list(row[2:]) == sums[row[0]].tolist()
+
+
 def test_shards(spark, hard, nothing, corpus):
     for df in (hard, corpus):
         rows = sharding.shard_report(df, spark).collect()
