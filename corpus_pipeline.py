@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from grainwise.llm import bpe, line_dedup, mixing, quality, simhash_dedup
+from grainwise.llm import bpe, jaccard_dedup, line_dedup, mixing, quality, simhash_dedup
 from grainwise.llm.common import table
 
 
@@ -23,6 +23,11 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     return simhash_dedup.drop_near_copies(docs, spark)
 
 
+def drop_alike(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document, the smallest doc_id, of each group linked by 0.8 or more of Jaccard similarity of runs of five words."""
+    return jaccard_dedup.drop_alike(docs, spark)
+
+
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents as often as their source's target asks for."""
     return mixing.mix_documents(docs, spark)
@@ -37,6 +42,7 @@ STAGES = [
     ("quality classifier", keep_good_documents),
     ("line dedup", drop_shared_lines),
     ("SimHash near-dedup", drop_near_copies),
+    ("Jaccard near-dedup", drop_alike),
     ("mixing sources", mix_sources),
     ("BPE encoding", encode),
 ]

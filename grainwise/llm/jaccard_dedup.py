@@ -1,0 +1,200 @@
+"""Near copies by the exact Jaccard similarity of their sets of word runs, and the groups they form."""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+
+import numpy as np
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+from xxhash import xxh64_intdigest
+
+from .common import Scratch, id_of, text_of
+from .simhash_dedup import _LOWER, _WORDS, SEED, components
+
+#: Words in a run, and the least similarity as a fraction: exact in integers.
+WORDS, ALIKE = 5, (4, 5)
+#: One document of so many is looked at for common runs; runs held by one of COMMON of these are common.
+SAMPLE, COMMON = 8, 2048
+#: Members of a cell that are compared with all others of it in one round, after the first.
+PIVOTS = 32
+
+
+def runs_of(text: str, words: int = WORDS) -> np.ndarray:
+    """The distinct runs of ``words`` words as sorted 64-bit hashes; a shorter text is one run, no words: 0."""
+    found = _WORDS.findall(text.encode("utf-8").translate(_LOWER))
+    if not found:
+        return np.zeros(1, np.uint64)
+    each = np.array([xxh64_intdigest(w, SEED) for w in found], np.uint64)
+    long = min(words, len(each))
+    count = len(each) - long + 1
+    out = np.full(count, long, np.uint64)
+    for k in range(long):
+        out = (out ^ each[k : k + count]) * np.uint64(0x9E3779B97F4A7C15)
+        out ^= out >> np.uint64(29)
+    return np.unique(out)
+
+
+def needed(n: int, alike: tuple[int, int] = ALIKE) -> int:
+    """How many of its ``n`` runs a text shares at least with any text that is alike."""
+    return -(-n * alike[0] // alike[1])
+
+
+def row_mark(docs: DataFrame) -> Column:
+    return F.xxhash64(*[F.col(c) for c, kind in docs.dtypes if "map<" not in kind])
+
+
+def _keyed(docs: DataFrame) -> DataFrame:
+    return docs.select(id_of(docs).alias("gw_id"), row_mark(docs).alias("gw_row"), text_of(docs).alias("gw_text"))
+
+
+def common_runs(docs: DataFrame, words: int = WORDS) -> tuple[np.ndarray, np.ndarray]:
+    """(sorted hashes, ranks) of the runs that a sample's documents share most.
+
+    It only orders runs, so that cells of the others are small; whatever is
+    in it, no pair is lost. The threshold follows the sample, so the
+    driver's part doesn't grow with the corpus.
+    """
+
+    def run(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        for batch in batches:
+            for text in batch.column("gw_text").to_pylist():
+                yield pa.RecordBatch.from_arrays([pa.array(runs_of(text, words).view(np.int64))], names=["gw_h"])
+
+    some = _keyed(docs).where(F.pmod(F.xxhash64("gw_id", "gw_row"), F.lit(SAMPLE)) == 0)
+    least = max(4, some.count() // COMMON)
+    held = some.mapInArrow(run, "gw_h long").groupBy("gw_h").agg(F.count("*").alias("gw_docs")).where(F.col("gw_docs") >= least)
+    rows = np.array([tuple(r) for r in held.collect()], np.int64).reshape(-1, 2)
+    hashes = rows[:, 0].astype(np.int64).view(np.uint64) if len(rows) else np.zeros(0, np.uint64)
+    order = np.argsort(hashes)
+    return hashes[order], rows[order, 1]
+
+
+def mark_documents(docs: DataFrame, common: tuple[np.ndarray, np.ndarray], words: int = WORDS, alike: tuple[int, int] = ALIKE) -> DataFrame:
+    """(gw_id, gw_row, gw_node, gw_n, gw_few): a row's set by its hash, its size, and the rarest of its runs.
+
+    Two sets that are alike share one of these runs: of each, all but so few
+    are listed that the others can't hold all that is shared.
+    """
+    hashes, ranks = common
+
+    def few(own: np.ndarray) -> np.ndarray:
+        take = len(own) - needed(len(own), alike) + 1
+        if len(hashes):
+            at = np.minimum(np.searchsorted(hashes, own), len(hashes) - 1)
+            rank = np.where(hashes[at] == own, ranks[at], 0)
+            own = own[np.lexsort((own, rank))]
+        return own[:take].view(np.int64)
+
+    def run(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        for batch in batches:
+            sets = [runs_of(t, words) for t in batch.column("gw_text").to_pylist()]
+            nodes = np.array([xxh64_intdigest(s.tobytes(), SEED) for s in sets], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays(
+                [
+                    batch.column("gw_id"), batch.column("gw_row"), pa.array(nodes), pa.array([len(s) for s in sets], pa.int64()),
+                    pa.array([few(s) for s in sets], pa.list_(pa.int64())),
+                ],
+                names=["gw_id", "gw_row", "gw_node", "gw_n", "gw_few"],
+            )
+
+    return _keyed(docs).mapInArrow(run, "gw_id long, gw_row long, gw_node long, gw_n long, gw_few array<long>")
+
+
+def whole_sets(docs: DataFrame, wanted: DataFrame, words: int = WORDS) -> DataFrame:
+    """(gw_node, gw_runs): all runs of one row of each node; ``wanted`` has (gw_node, gw_id, gw_row)."""
+
+    def run(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        for batch in batches:
+            for at in range(0, batch.num_rows, 500):
+                part = batch.slice(at, 500)
+                sets = [runs_of(t, words).view(np.int64) for t in part.column("gw_text").to_pylist()]
+                yield pa.RecordBatch.from_arrays([part.column("gw_node"), pa.array(sets, pa.list_(pa.int64()))], names=["gw_node", "gw_runs"])
+
+    wanted = wanted.selectExpr("gw_node", "~gw_row AS gw_wrow", "gw_id AS gw_wid")
+    found = _keyed(docs).join(wanted, (F.expr("~gw_row") == F.col("gw_wrow")) & (F.col("gw_id") == F.col("gw_wid")))
+    return found.dropDuplicates(["gw_node"]).select("gw_node", "gw_text").mapInArrow(run, "gw_node long, gw_runs array<long>")
+
+
+def alike_pairs(pairs: DataFrame, sets: DataFrame, alike: tuple[int, int] = ALIKE) -> DataFrame:
+    """The (gw_a, gw_b) of ``pairs`` whose sets are alike, by their whole sets."""
+    one = sets.selectExpr("~gw_node AS gw_one", "gw_runs AS gw_first")
+    two = sets.selectExpr("~gw_node AS gw_two", "gw_runs AS gw_second")
+    both = pairs.join(one, F.expr("~gw_a") == F.col("gw_one")).join(two, F.expr("~gw_b") == F.col("gw_two"))
+    both = both.selectExpr("gw_a", "gw_b", "size(gw_first) + size(gw_second) AS gw_all", "size(array_intersect(gw_first, gw_second)) AS gw_both")
+    return both.where(f"gw_both * {alike[1]} >= {alike[0]} * (gw_all - gw_both)").select("gw_a", "gw_b")
+
+
+def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike: tuple[int, int] = ALIKE) -> DataFrame:
+    """(gw_id, gw_row, gw_group): rows in one group are linked by pairs of a Jaccard similarity of ``alike`` or more.
+
+    A cell is a run and the sets that list it. In a round one member of each
+    cell (later, up to PIVOTS) is compared with the members that are not yet
+    linked to it, and then leaves the cell; cells whose members are all linked
+    are done. So every pair that shares a cell ends up compared or linked, and
+    a round makes rows in proportion to the cells, not to their squares.
+    """
+    scratch = Scratch(spark)
+    marks = scratch.keep(mark_documents(docs, common_runs(docs, words), words, alike), "marks")
+    reach = marks.select("gw_node", "gw_n", F.explode("gw_few").alias("gw_h"))
+    live = reach.groupBy("gw_h").agg(F.min("gw_node").alias("gw_low"), F.max("gw_node").alias("gw_high")).where("gw_low <> gw_high")
+    live = scratch.keep(live.selectExpr("~gw_h AS gw_live"), "live")
+    cells = scratch.keep(reach.join(live, F.expr("~gw_h") == F.col("gw_live"), "left_semi").distinct(), "cells0")
+    roots, at = None, 0
+    while True:
+        if roots is None:
+            named = cells.withColumn("gw_root", F.col("gw_node"))
+        else:
+            to = roots.selectExpr("~gw_node AS gw_key", "gw_root")
+            named = cells.join(to, F.expr("~gw_node") == F.col("gw_key"), "left").select(*cells.columns, F.coalesce("gw_root", "gw_node").alias("gw_root"))
+        open_ = named.groupBy("gw_h").agg(F.min("gw_root").alias("gw_low"), F.max("gw_root").alias("gw_high")).where("gw_low <> gw_high")
+        named = named.join(open_.selectExpr("~gw_h AS gw_open"), F.expr("~gw_h") == F.col("gw_open"), "left_semi")
+        named = scratch.keep(named, f"named{at}")
+        scratch.drop(f"cells{at}")
+        if named.isEmpty():
+            break
+        bucket = F.pmod(F.xxhash64("gw_node"), F.lit(PIVOTS if at else 1))
+        pivots = named.groupBy("gw_h", bucket.alias("gw_bucket")).agg(F.min(F.struct("gw_node", "gw_root", "gw_n")).alias("gw_p"))
+        pivots = scratch.keep(pivots.selectExpr("~gw_h AS gw_ph", "gw_p.gw_node AS gw_pnode", "gw_p.gw_root AS gw_proot", "gw_p.gw_n AS gw_pn"), f"pivots{at}")
+        same_cell = F.expr("~gw_h") == F.col("gw_ph")
+        pairs = named.join(pivots, same_cell).where(
+            f"gw_root <> gw_proot AND least(gw_n, gw_pn) * {alike[1]} >= greatest(gw_n, gw_pn) * {alike[0]}"
+        )
+        pairs = scratch.keep(pairs.selectExpr("least(gw_node, gw_pnode) AS gw_a", "greatest(gw_node, gw_pnode) AS gw_b").distinct(), f"pairs{at}")
+        wanted = pairs.selectExpr("gw_a AS gw_w").union(pairs.selectExpr("gw_b")).distinct().selectExpr("~gw_w AS gw_w")
+        wanted = marks.join(wanted, F.expr("~gw_node") == F.col("gw_w"), "left_semi").groupBy("gw_node").agg(F.min(F.struct("gw_id", "gw_row")).alias("gw_p"))
+        sets = scratch.keep(whole_sets(docs, wanted.select("gw_node", "gw_p.gw_id", "gw_p.gw_row"), words), f"sets{at}")
+        edges = alike_pairs(pairs, sets, alike)
+        if roots is not None:
+            edges = edges.union(roots.selectExpr("gw_root", "gw_node"))
+        roots = components(edges, scratch, f"cc{at}_")
+        gone = (F.expr("~gw_h") == F.col("gw_ph")) & (F.col("gw_node") == F.col("gw_pnode"))
+        cells = scratch.keep(named.join(pivots, gone, "left_anti").select("gw_h", "gw_node", "gw_n"), f"cells{at + 1}")
+        for name in ("named", "pivots", "pairs", "sets"):
+            scratch.drop(f"{name}{at}")
+        at += 1
+    out = marks.select("gw_id", "gw_row", "gw_node")
+    if roots is None:
+        return out.withColumnRenamed("gw_node", "gw_group")
+    to = roots.selectExpr("~gw_node AS gw_key", "gw_root")
+    return out.join(to, F.expr("~gw_node") == F.col("gw_key"), "left").select("gw_id", "gw_row", F.coalesce("gw_root", "gw_node").alias("gw_group"))
+
+
+def keep_first(docs: DataFrame, groups: DataFrame) -> DataFrame:
+    """One row of each gw_group of ``groups`` (gw_id, gw_row, gw_group): the smallest id, then the smallest hash of the row."""
+    first = groups.groupBy("gw_group").agg(F.min(F.struct("gw_id", "gw_row")).alias("gw_p"))
+    first = first.selectExpr("gw_p.gw_id AS gw_fid", "gw_p.gw_row AS gw_frow").distinct()
+    keyed = docs.withColumns({"gw_id": id_of(docs), "gw_row": row_mark(docs)})
+    kept = keyed.join(first, (F.col("gw_id") == F.col("gw_fid")) & (F.col("gw_row") == F.col("gw_frow")), "left_semi")
+    return kept.dropDuplicates(["gw_id", "gw_row"]).select(*docs.columns)
+
+
+def drop_alike(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike: tuple[int, int] = ALIKE) -> DataFrame:
+    """``docs`` with one row of each group of near copies."""
+    return keep_first(docs, group_rows(docs, spark, words, alike))

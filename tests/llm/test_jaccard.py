@@ -1,0 +1,69 @@
+"""The Jaccard stage against brute force over all pairs."""
+
+import re
+from collections import defaultdict
+from itertools import combinations
+
+import corpus_pipeline
+from grainwise.llm import jaccard_dedup, simhash_dedup
+
+WORD = re.compile(r"[^\x20\x09-\x0D]+")
+LOWER = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+
+
+def runs(text):
+    w = WORD.findall((text or "").translate(LOWER))
+    return frozenset(tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4)))
+
+
+def kept_by_hand(rows):
+    """Smallest ids of the components of all pairs with 0.8 or more; pairs without a shared run can't be."""
+    sets = {i: runs(t) for i, t in rows}
+    root, at = {i: i for i in sets}, defaultdict(list)
+
+    def find(n):
+        while root[n] != n:
+            n = root[n]
+        return n
+
+    for i, s in sets.items():
+        for r in s:
+            at[r].append(i)
+    for a, b in {p for ids in at.values() for p in combinations(sorted(ids), 2)}:
+        both = len(sets[a] & sets[b])
+        if 5 * both >= 4 * (len(sets[a]) + len(sets[b]) - both):
+            a, b = find(a), find(b)
+            root[max(a, b)] = min(a, b)
+    return sorted({find(i) for i in sets})
+
+
+def test_stage_drops_what_is_alike(spark, medium):
+    docs = spark.read.parquet(f"{medium}/documents.parquet")
+    want = kept_by_hand([(r["doc_id"], r["text"]) for r in docs.collect()])
+    stages = dict(corpus_pipeline.STAGES)
+    got = stages["Jaccard near-dedup"](spark, docs, medium)
+    assert sorted(r["doc_id"] for r in got.collect()) == want and got.columns == docs.columns
+    few = simhash_dedup.drop_near_copies(docs, spark).count()
+    assert len(want) < few  # two bits of three-word runs leave near copies
+
+
+def test_borders_chains_and_shared_rows(spark):
+    w = [f"w{i}" for i in range(400)]
+    rows = [
+        (10, " ".join(w[:94])), (11, " ".join(w[:90] + ["x"])), (12, " ".join(w[:76])), (13, " ".join(w[:75])),
+        (20, " ".join(w[200:310])), (21, " ".join(w[210:320])), (22, " ".join(w[220:330])), (23, " ".join(w[230:340])),
+        (30, ""), (31, None), (32, "a B c"), (33, "A b  c\n"), (34, "a b d"), *((k, f"u{k} " + " ".join(w[100:104])) for k in range(40, 60)),
+    ]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(r[0] for r in jaccard_dedup.drop_alike(df, spark).collect()) == kept_by_hand(rows)
+    same = spark.createDataFrame([(1, w[0] + " a b c d"), (5, w[0] + " a b c d"), (5, "another text of its own"), (None, "p"), (None, "q")], df.schema)
+    assert sorted(r[1] for r in jaccard_dedup.drop_alike(same, spark).collect()) == ["another text of its own", "p", "q", "w0 a b c d"]
+    assert jaccard_dedup.drop_alike(df.where("1 = 0"), spark).count() == 0
+
+
+def test_common_runs_lose_nothing(spark, monkeypatch):
+    monkeypatch.setattr(jaccard_dedup, "SAMPLE", 1)
+    shared = [f"s{i}" for i in range(60)]
+    rows = [(k, " ".join([f"d{k // 3}x{i}" for i in range(40)] + shared + [f"e{k}"])) for k in range(45)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(r[0] for r in jaccard_dedup.drop_alike(df, spark).collect()) == kept_by_hand(rows) == list(range(0, 45, 3))
