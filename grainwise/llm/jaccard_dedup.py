@@ -5,11 +5,11 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
-from .common import Scratch, id_of, text_of
+from .common import Scratch, id_of, keep_first, row_mark, text_of
 from .simhash_dedup import _LOWER, _WORDS, SEED, components
 
 #: Words in a run, and the least similarity as a fraction: exact in integers.
@@ -40,10 +40,6 @@ def needed(n: int, alike: tuple[int, int] = ALIKE) -> int:
     return -(-n * alike[0] // alike[1])
 
 
-def row_mark(docs: DataFrame) -> Column:
-    return F.xxhash64(*[F.col(c) for c, kind in docs.dtypes if "map<" not in kind])
-
-
 def _keyed(docs: DataFrame) -> DataFrame:
     return docs.select(id_of(docs).alias("gw_id"), row_mark(docs).alias("gw_row"), text_of(docs).alias("gw_text"))
 
@@ -186,15 +182,6 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
     return out.join(to, F.expr("~gw_node") == F.col("gw_key"), "left").select("gw_id", "gw_row", F.coalesce("gw_root", "gw_node").alias("gw_group"))
 
 
-def keep_first(docs: DataFrame, groups: DataFrame) -> DataFrame:
-    """One row of each gw_group of ``groups`` (gw_id, gw_row, gw_group): the smallest id, then the smallest hash of the row."""
-    first = groups.groupBy("gw_group").agg(F.min(F.struct("gw_id", "gw_row")).alias("gw_p"))
-    first = first.selectExpr("gw_p.gw_id AS gw_fid", "gw_p.gw_row AS gw_frow").distinct()
-    keyed = docs.withColumns({"gw_id": id_of(docs), "gw_row": row_mark(docs)})
-    kept = keyed.join(first, (F.col("gw_id") == F.col("gw_fid")) & (F.col("gw_row") == F.col("gw_frow")), "left_semi")
-    return kept.dropDuplicates(["gw_id", "gw_row"]).select(*docs.columns)
-
-
 def drop_alike(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike: tuple[int, int] = ALIKE) -> DataFrame:
     """``docs`` with one row of each group of near copies."""
     return keep_first(docs, group_rows(docs, spark, words, alike))

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
-from .common import Scratch, id_of
+from .common import Scratch, id_of, keep_first, row_mark
 
 #: Segments of two bits, and the lower bit of each.
 SEGMENTS = 32
@@ -38,22 +38,23 @@ def simhash(text: str, words: int = 3) -> int:
     return int.from_bytes(np.packbits(2 * counts > n).tobytes(), "big")
 
 
-def fingerprint_documents(docs: DataFrame, words: int = 3) -> DataFrame:
-    """(doc_id, gw_id, gw_fp long) of whole texts."""
+def fingerprint_documents(docs: DataFrame, words: int = 3, marked: bool = False) -> DataFrame:
+    """(doc_id, gw_id, gw_fp long) of whole texts; if ``marked``, gw_row too."""
+    also = ["gw_row"] if marked else []
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
         for batch in batches:
             prints = np.array([simhash(t, words) for t in batch.column("gw_text").to_pylist()], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), batch.column("gw_id"), pa.array(prints, pa.int64())], names=["doc_id", "gw_id", "gw_fp"]
-            )
+            names = ["doc_id", "gw_id", *also]
+            yield pa.RecordBatch.from_arrays([*(batch.column(n) for n in names), pa.array(prints, pa.int64())], names=[*names, "gw_fp"])
 
     light = docs.select(
-        F.col("doc_id").cast("long").alias("doc_id"), id_of(docs).alias("gw_id"), F.coalesce(F.col("text"), F.lit("")).alias("gw_text")
-    )
-    return light.mapInArrow(run, "doc_id long, gw_id long, gw_fp long")
+        F.col("doc_id").cast("long").alias("doc_id"), id_of(docs).alias("gw_id"), *(row_mark(docs).alias(n) for n in also),
+        F.coalesce(F.col("text"), F.lit("")).alias("gw_text"),
+    )
+    return light.mapInArrow(run, ", ".join(f"{n} long" for n in ("doc_id", "gw_id", *also, "gw_fp")))
 
 
 def point_of(fp: str) -> str:
@@ -137,10 +138,13 @@ def components(edges: DataFrame, scratch: Scratch, name: str = "cc") -> DataFram
     return edges.selectExpr("gw_b AS gw_node", "gw_a AS gw_root")
 
 
-def group_documents(docs: DataFrame, spark: SparkSession, words: int = 3) -> DataFrame:
-    """(doc_id, gw_id, gw_fp, gw_component): one row a row; the component is the smallest doc_id reachable."""
+def group_documents(docs: DataFrame, spark: SparkSession, words: int = 3, marked: bool = False) -> DataFrame:
+    """(doc_id, gw_id, gw_fp, gw_component): one row a row; the component is the smallest doc_id reachable.
+
+    If ``marked``, gw_row and gw_root too: components of different texts under one id have different roots.
+    """
     scratch = Scratch(spark)
-    prints = scratch.keep(fingerprint_documents(docs, words), "prints")
+    prints = scratch.keep(fingerprint_documents(docs, words, marked), "prints")
     nodes = prints.groupBy("gw_fp").agg(F.min("gw_id").alias("gw_first"))
     nodes = scratch.keep(nodes, "nodes")
     edges = scratch.keep(link_stars(nodes.select("gw_fp"), scratch), "edges")
@@ -150,8 +154,10 @@ def group_documents(docs: DataFrame, spark: SparkSession, words: int = 3) -> Dat
     )
     # Only linked fingerprints have other nodes beside them.
     smallest = named.groupBy("gw_root").agg(F.min("gw_first").alias("gw_component")).selectExpr("~gw_root AS gw_r", "gw_component")
-    table = named.join(smallest, F.expr("~gw_root") == F.col("gw_r")).select(F.col("gw_fp").alias("gw_key"), "gw_component")
-    return prints.join(table, F.col("gw_fp") == F.col("gw_key")).select("doc_id", "gw_id", "gw_fp", "gw_component")
+    root = ["gw_root"] if marked else []
+    table = named.join(smallest, F.expr("~gw_root") == F.col("gw_r")).select(F.col("gw_fp").alias("gw_key"), "gw_component", *root)
+    also = ["gw_row", "gw_root"] if marked else []
+    return prints.join(table, F.col("gw_fp") == F.col("gw_key")).select("doc_id", "gw_id", "gw_fp", "gw_component", *also)
 
 
 def simhash_report(docs: DataFrame, spark: SparkSession) -> DataFrame:
@@ -163,8 +169,5 @@ def simhash_report(docs: DataFrame, spark: SparkSession) -> DataFrame:
 
 
 def drop_near_copies(docs: DataFrame, spark: SparkSession, words: int = 3) -> DataFrame:
-    """``docs`` without those whose group has a smaller doc_id; of rows with equal ids one stays."""
-    keep = group_documents(docs, spark, words).where("gw_id = gw_component").select(F.col("gw_id").alias("gw_kept")).distinct()
-    keyed = docs.withColumn("gw_id", id_of(docs))
-    kept = keyed.join(keep, F.col("gw_id") == F.col("gw_kept"), "left_semi")
-    return kept.dropDuplicates(["gw_id"]).select(*docs.columns)
+    """``docs`` with one row of each group: the smallest doc_id, then the smallest hash of the row."""
+    return keep_first(docs, group_documents(docs, spark, words, marked=True).select("gw_id", "gw_row", F.col("gw_root").alias("gw_group")))

@@ -67,3 +67,10 @@ def test_common_runs_lose_nothing(spark, monkeypatch):
     rows = [(k, " ".join([f"d{k // 3}x{i}" for i in range(40)] + shared + [f"e{k}"])) for k in range(45)]
     df = spark.createDataFrame(rows, "doc_id long, text string")
     assert sorted(r[0] for r in jaccard_dedup.drop_alike(df, spark).collect()) == kept_by_hand(rows) == list(range(0, 45, 3))
+
+
+def test_rows_under_one_id_keep_their_texts(spark):
+    rows = [(1, "a b c d e"), (5, "a b c d e"), (5, "one text of its own"), (5, "and one more of it"), (None, "x y"), (None, "z"), (None, "z")]
+    df = spark.createDataFrame([(i, t, "s") for i, t in rows], "doc_id long, text string, source string")
+    got = sorted((r[1], r[0]) for r in simhash_dedup.drop_near_copies(df, spark).collect())
+    assert got == [("a b c d e", 1), ("and one more of it", 5), ("one text of its own", 5), ("x y", None), ("z", None)]
