@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from grainwise.llm import bpe, jaccard_dedup, line_dedup, mixing, quality, simhash_dedup
-from grainwise.llm.common import table
+from grainwise.llm.common import Scratch, table
 
 
 def keep_good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -51,7 +51,11 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
-    for _, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
+    """Each stage's result is written as Parquet, and what is read back is the next one's docs."""
+    docs, scratch, before = table(spark, sf_dir, "documents"), Scratch(spark), None
+    for k, (_, stage) in enumerate(STAGES):
+        docs = scratch.keep(stage(spark, docs, sf_dir), f"stage{k}")
+        if before:
+            scratch.drop(before)
+        before = f"stage{k}"
     return docs

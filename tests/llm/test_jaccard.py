@@ -74,3 +74,21 @@ def test_rows_under_one_id_keep_their_texts(spark):
     df = spark.createDataFrame([(i, t, "s") for i, t in rows], "doc_id long, text string, source string")
     got = sorted((r[1], r[0]) for r in simhash_dedup.drop_near_copies(df, spark).collect())
     assert got == [("a b c d e", 1), ("and one more of it", 5), ("one text of its own", 5), ("x y", None), ("z", None)]
+
+
+def test_run_hands_on_what_it_wrote(spark, small, monkeypatch):
+    def stage(name):
+        def run(spark, docs, sf_dir):
+            seen.append((name, docs.inputFiles()))
+            return docs
+
+        return name, run
+
+    seen = []
+    monkeypatch.setattr(corpus_pipeline, "STAGES", [stage("first"), stage("second"), stage("third")])
+    out = corpus_pipeline.run(spark, small)
+    given, *later = [files for _, files in seen]
+    assert all("documents.parquet" in f for f in given) and len(later) == 2
+    for files, k in zip([*later, out.inputFiles()], range(3), strict=True):
+        assert files and all(f"/stage{k}/" in f and "grainwise-" in f for f in files)
+    assert out.count() == spark.read.parquet(f"{small}/documents.parquet").count()
