@@ -131,6 +131,21 @@ def decode(data: bytes) -> np.ndarray:
     return decode_bmp(data) if data[:2] == b"BM" else decode_netpbm(data)
 
 
+def tiled(pixels: np.ndarray, height: int = 64, width: int = 64, side: int = 32) -> tuple[str, list[tuple[int, int, bytes]]]:
+    """The difference hash, and the NPY tiles of the image resized by area."""
+    small = np.rint(area_resize(pixels, height, width)).astype(pixels.dtype)
+    return difference_hash(pixels), list(npy_tiles(small, side))
+
+
+def tiles_digest(tiles: list[tuple[int, int, bytes]]) -> str:
+    """SHA-256 of place, shape and samples of each tile, as read back from its NPY bytes."""
+    found = hashlib.sha256()
+    for row, column, stored in tiles:
+        pixels = np.load(io.BytesIO(stored), allow_pickle=False)
+        found.update(b"%d %d %d %d\n" % (row, column, *pixels.shape[:2]) + pixels.tobytes())
+    return found.hexdigest()
+
+
 def media_tiles(images: DataFrame, height: int = 64, width: int = 64, side: int = 32) -> DataFrame:
     """(media_id, tile_row, tile_column, npy, dhash, error) of images (media_id, content).
 
@@ -143,10 +158,8 @@ def media_tiles(images: DataFrame, height: int = 64, width: int = 64, side: int
             rows: list[tuple] = []
             for key, content in zip(batch["media_id"], batch["content"], strict=True):
                 try:
-                    pixels = decode(bytes(content))
-                    small = np.rint(area_resize(pixels, height, width)).astype(pixels.dtype)
-                    mark = difference_hash(pixels)
-                    rows += [(key, r, c, tile, mark, None) for r, c, tile in npy_tiles(small, side)]
+                    mark, tiles = tiled(decode(bytes(content)), height, width, side)
+                    rows += [(key, r, c, tile, mark, None) for r, c, tile in tiles]
                 except (ValueError, TypeError, IndexError, struct.error) as why:
                     rows.append((key, None, None, None, None, str(why)[:200]))
             yield pd.DataFrame(rows, columns=["media_id", "tile_row", "tile_column", "npy", "dhash", "error"])
@@ -167,9 +180,10 @@ def text_to_media(text: str) -> tuple[int, bytes]:
 def media_report(docs: DataFrame) -> DataFrame:
     """Stores each whole text as an image, and describes what is read back from the stored bytes.
 
-    ``feature`` is the 64-bit difference hash in hex. A null text is empty.
+    ``feature`` is the 64-bit difference hash in hex, ``tiles_sha256`` the digest
+    of the NPY tiles. A null text is empty.
     """
-    schema = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+    schema = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, tiles_sha256 string"
 
     def run(batches):
         import pyarrow as pa
@@ -180,11 +194,12 @@ def media_report(docs: DataFrame) -> DataFrame:
                 n, stored = text_to_media(text)
                 pixels = decode(stored)
                 back = pixels.tobytes()
+                mark, tiles = tiled(pixels)
                 out.append(
-                    (n, len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-16:]), len(stored), hashlib.sha256(stored).hexdigest(), difference_hash(pixels))
+                    (n, len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-16:]), len(stored), hashlib.sha256(stored).hexdigest(), mark, tiles_digest(tiles))
                 )
-            columns = list(zip(*out, strict=True)) if out else [[]] * 7
-            kinds = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
+            columns = list(zip(*out, strict=True)) if out else [[]] * 8
+            kinds = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string()]
             names = [x.split()[0] for x in schema.split(", ")]
             arrays = [batch.column("doc_id"), *(pa.array(c, k) for c, k in zip(columns, kinds, strict=True))]
             yield pa.RecordBatch.from_arrays(arrays, names=names)
