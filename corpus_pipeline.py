@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from grainwise.llm import bpe, jaccard_dedup, line_dedup, mixing, quality, simhash_dedup
+from grainwise.llm import bpe, line_dedup, mixing, near_copies, quality
 from grainwise.llm.common import Scratch, table
 
 
@@ -19,13 +19,8 @@ def drop_shared_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, the smallest doc_id, of each SimHash group."""
-    return simhash_dedup.drop_near_copies(docs, spark)
-
-
-def drop_alike(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, the smallest doc_id, of each group linked by 0.8 or more of Jaccard similarity of runs of five words."""
-    return jaccard_dedup.drop_alike(docs, spark)
+    """One document, the smallest doc_id, of each group of near copies: runs of five words, Jaccard similarity 0.8 or more."""
+    return near_copies.drop_near_copies(docs, spark)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -42,7 +37,6 @@ STAGES = [
     ("quality classifier", keep_good_documents),
     ("line dedup", drop_shared_lines),
     ("SimHash near-dedup", drop_near_copies),
-    ("Jaccard near-dedup", drop_alike),
     ("mixing sources", mix_sources),
     ("BPE encoding", encode),
 ]

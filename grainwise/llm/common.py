@@ -10,7 +10,7 @@ operator returns documents.
 from __future__ import annotations
 
 import atexit
-import gc
+import shutil
 import tempfile
 import uuid
 
@@ -62,12 +62,21 @@ def keep_first(docs: DataFrame, groups: DataFrame) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors see; a temporary one only where none is set."""
+    """The folder that driver and executors share: ``spark.checkpoint.dir``; a temporary one only in a local session without it."""
     found = spark.conf.get("spark.checkpoint.dir", None)
-    if not found:
-        found = tempfile.mkdtemp(prefix="grainwise-")
-        spark.conf.set("spark.checkpoint.dir", found)
-    return found
+    if found:
+        return found
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+    if not _local:
+        _local.append(tempfile.mkdtemp(prefix="grainwise-"))
+        atexit.register(shutil.rmtree, _local[0], ignore_errors=True)
+    return _local[0]
+
+
+_local: list[str] = []
+#: Shuffle files of a written step go with it, as nothing runs the step again.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 class Scratch:
@@ -90,15 +99,13 @@ class Scratch:
             pass
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
-        path = f"{self.root}/{name}"
-        df.write.mode("overwrite").parquet(path)
-        self._free()
+        path, before = f"{self.root}/{name}", self.spark.conf.get(CLEANUP, "false")
+        self.spark.conf.set(CLEANUP, "true")
+        try:
+            df.write.mode("overwrite").parquet(path)
+        finally:
+            self.spark.conf.set(CLEANUP, before)
         return self.spark.read.schema(df.schema).parquet(path)
 
-    def _free(self) -> None:
-        """Shuffle files of steps that are over go once the driver finds nothing that refers to them."""
-        gc.collect()
-        self.spark.sparkContext._jvm.System.gc()
-
     def drop(self, name: str) -> None:
         self._remove(f"{self.root}/{name}")

@@ -1,4 +1,10 @@
-"""Near copies by the exact Jaccard similarity of their sets of word runs, and the groups they form."""
+"""SimHash near-dedup of documents: near copies by runs of five words at a Jaccard similarity of 0.8 or more.
+
+The popcount grid proposes pairs whose fingerprints are within two bits; what
+it proposes is verified by whole sets of runs. Near copies of 0.8 differ in
+about ten bits of 64, which no grid of steps reaches, so an exact pass over
+the rarest runs of each document then finds the links that are left.
+"""
 
 from __future__ import annotations
 
@@ -10,14 +16,14 @@ from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
 from .common import Scratch, id_of, keep_first, row_mark, text_of
-from .simhash_dedup import _LOWER, _WORDS, SEED, components
+from .simhash_dedup import _LOWER, _WORDS, SEED, components, link_stars
 
 #: Words in a run, and the least similarity as a fraction: exact in integers.
 WORDS, ALIKE = 5, (4, 5)
 #: One document of so many is looked at for common runs; runs held by one of COMMON of these are common.
 SAMPLE, COMMON = 8, 2048
-#: Members of a cell that are compared with all others of it in one round, after the first.
-PIVOTS = 32
+#: Members up to which a cell gives all its pairs; of larger cells, those compared with all others in one round, after the first.
+CELL, PIVOTS = 32, 64
 
 
 def runs_of(text: str, words: int = WORDS) -> np.ndarray:
@@ -35,6 +41,15 @@ def runs_of(text: str, words: int = WORDS) -> np.ndarray:
     return np.unique(out)
 
 
+def print_of(runs: np.ndarray) -> int:
+    """The SimHash of a set: of each bit, what over half of the runs' hashes have."""
+    counts = np.zeros(64, np.int64)
+    for at in range(0, len(runs), 65536):
+        part = runs[at : at + 65536].astype(">u8").view(np.uint8).reshape(-1, 8)
+        counts += np.unpackbits(part, axis=1).sum(axis=0, dtype=np.int64)
+    return int.from_bytes(np.packbits(2 * counts > len(runs)).tobytes(), "big")
+
+
 def needed(n: int, alike: tuple[int, int] = ALIKE) -> int:
     """How many of its ``n`` runs a text shares at least with any text that is alike."""
     return -(-n * alike[0] // alike[1])
@@ -69,7 +84,7 @@ def common_runs(docs: DataFrame, words: int = WORDS) -> tuple[np.ndarray, np.nda
 
 
 def mark_documents(docs: DataFrame, common: tuple[np.ndarray, np.ndarray], words: int = WORDS, alike: tuple[int, int] = ALIKE) -> DataFrame:
-    """(gw_id, gw_row, gw_node, gw_n, gw_few): a row's set by its hash, its size, and the rarest of its runs.
+    """(gw_id, gw_row, gw_node, gw_n, gw_fp, gw_few): a row's set by its hash, its size, its SimHash, and the rarest of its runs.
 
     Two sets that are alike share one of these runs: of each, all but so few
     are listed that the others can't hold all that is shared.
@@ -93,12 +108,12 @@ def mark_documents(docs: DataFrame, common: tuple[np.ndarray, np.ndarray], words
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column("gw_id"), batch.column("gw_row"), pa.array(nodes), pa.array([len(s) for s in sets], pa.int64()),
-                    pa.array([few(s) for s in sets], pa.list_(pa.int64())),
+                    pa.array(np.array([print_of(s) for s in sets], np.uint64).view(np.int64)), pa.array([few(s) for s in sets], pa.list_(pa.int64())),
                 ],
-                names=["gw_id", "gw_row", "gw_node", "gw_n", "gw_few"],
+                names=["gw_id", "gw_row", "gw_node", "gw_n", "gw_fp", "gw_few"],
             )
 
-    return _keyed(docs).mapInArrow(run, "gw_id long, gw_row long, gw_node long, gw_n long, gw_few array<long>")
+    return _keyed(docs).mapInArrow(run, "gw_id long, gw_row long, gw_node long, gw_n long, gw_fp long, gw_few array<long>")
 
 
 def whole_sets(docs: DataFrame, wanted: DataFrame, words: int = WORDS) -> DataFrame:
@@ -127,61 +142,84 @@ def alike_pairs(pairs: DataFrame, sets: DataFrame, alike: tuple[int, int] = ALIK
     return both.where(f"gw_both * {alike[1]} >= {alike[0]} * (gw_all - gw_both)").select("gw_a", "gw_b")
 
 
+def grid_pairs(nodes: DataFrame, scratch: Scratch) -> DataFrame:
+    """(gw_node, gw_n, gw_pnode, gw_pn): sets that the popcount grid proposes, by stars over equal fingerprints and over those within two bits."""
+    firsts = scratch.keep(nodes.groupBy("gw_fp").agg(F.min(F.struct("gw_node", "gw_n")).alias("gw_p")), "firsts")
+    links = scratch.keep(link_stars(firsts.select("gw_fp"), scratch), "links")
+    own = firsts.selectExpr("~gw_fp AS gw_key", "gw_p.gw_node AS gw_pnode", "gw_p.gw_n AS gw_pn")
+    equal = nodes.join(own, F.expr("~gw_fp") == F.col("gw_key")).select("gw_node", "gw_n", "gw_pnode", "gw_pn")
+    one = links.join(own, F.expr("~gw_a") == F.col("gw_key")).selectExpr("gw_b", "gw_pnode AS gw_node", "gw_pn AS gw_n")
+    two = one.join(own, F.expr("~gw_b") == F.col("gw_key")).select("gw_node", "gw_n", "gw_pnode", "gw_pn")
+    return equal.union(two).where("gw_node <> gw_pnode")
+
+
 def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike: tuple[int, int] = ALIKE) -> DataFrame:
     """(gw_id, gw_row, gw_group): rows in one group are linked by pairs of a Jaccard similarity of ``alike`` or more.
 
-    A cell is a run and the sets that list it. In a round one member of each
-    cell (later, up to PIVOTS) is compared with the members that are not yet
-    linked to it, and then leaves the cell; cells whose members are all linked
-    are done. So every pair that shares a cell ends up compared or linked, and
-    a round makes rows in proportion to the cells, not to their squares.
+    Equal sets are one node. The SimHash grid proposes pairs of nodes; the
+    exact rest comes from cells, a run and the nodes that list it. Cells of up
+    to CELL members give their pairs. Larger ones go by rounds: some members
+    (one, later up to PIVOTS) are compared with those that are not yet linked
+    to them, and then leave the cell; cells whose members are all linked are
+    done. So every pair that shares a cell ends up compared or linked, and a
+    round makes rows in proportion to the cells, not to their squares.
     """
     scratch = Scratch(spark)
     marks = scratch.keep(mark_documents(docs, common_runs(docs, words), words, alike), "marks")
-    reach = marks.select("gw_node", "gw_n", F.explode("gw_few").alias("gw_h"))
-    live = reach.groupBy("gw_h").agg(F.min("gw_node").alias("gw_low"), F.max("gw_node").alias("gw_high")).where("gw_low <> gw_high")
-    live = scratch.keep(live.selectExpr("~gw_h AS gw_live"), "live")
-    cells = scratch.keep(reach.join(live, F.expr("~gw_h") == F.col("gw_live"), "left_semi").distinct(), "cells0")
-    roots, at = None, 0
+    nodes = marks.groupBy("gw_node").agg(
+        F.min(F.struct("gw_id", "gw_row")).alias("gw_p"), F.first("gw_n").alias("gw_n"), F.first("gw_fp").alias("gw_fp"), F.first("gw_few").alias("gw_few")
+    )
+    nodes = scratch.keep(nodes, "nodes")
+    reach = nodes.select("gw_node", "gw_n", F.explode("gw_few").alias("gw_h"))
+    live = reach.groupBy("gw_h").agg(F.count("*").alias("gw_many")).where("gw_many > 1").selectExpr("~gw_h AS gw_live", "gw_many")
+    cells = scratch.keep(reach.join(live, F.expr("~gw_h") == F.col("gw_live")).select("gw_h", "gw_node", "gw_n", "gw_many"), "all_cells")
+
+    def sized(a: str, b: str) -> str:
+        return f"least({a}, {b}) * {alike[1]} >= greatest({a}, {b}) * {alike[0]}"
+
+    pair = ("least(gw_node, gw_pnode) AS gw_a", "greatest(gw_node, gw_pnode) AS gw_b")
+    grid = grid_pairs(nodes.select("gw_node", "gw_n", "gw_fp"), scratch).where(sized("gw_n", "gw_pn")).selectExpr(*pair)
+    small = cells.where(F.col("gw_many") <= CELL).groupBy("gw_h").agg(F.collect_list(F.struct("gw_node", "gw_n")).alias("gw_all"))
+    close = f"filter(gw_all, y -> y.gw_node > x.gw_node AND {sized('x.gw_n', 'y.gw_n')})"
+    inside = small.selectExpr(f"explode(flatten(transform(gw_all, x -> transform({close}, y -> struct(x.gw_node AS gw_a, y.gw_node AS gw_b))))) AS gw_l")
+    pairs = scratch.keep(grid.union(inside.select("gw_l.*")).distinct(), "pairs")
+    large = scratch.keep(cells.where(F.col("gw_many") > CELL).select("gw_h", "gw_node", "gw_n"), "cells0")
+    # Whole sets of every node that any pair can name.
+    named = pairs.selectExpr("gw_a AS gw_w").union(pairs.selectExpr("gw_b")).union(large.selectExpr("gw_node")).distinct().selectExpr("~gw_w AS gw_w")
+    wanted = nodes.join(named, F.expr("~gw_node") == F.col("gw_w"), "left_semi")
+    sets = scratch.keep(whole_sets(docs, wanted.select("gw_node", "gw_p.gw_id", "gw_p.gw_row"), words), "sets")
+    roots = components(alike_pairs(pairs, sets, alike), scratch, "cc")
+    at = 0
     while True:
-        if roots is None:
-            named = cells.withColumn("gw_root", F.col("gw_node"))
-        else:
-            to = roots.selectExpr("~gw_node AS gw_key", "gw_root")
-            named = cells.join(to, F.expr("~gw_node") == F.col("gw_key"), "left").select(*cells.columns, F.coalesce("gw_root", "gw_node").alias("gw_root"))
-        open_ = named.groupBy("gw_h").agg(F.min("gw_root").alias("gw_low"), F.max("gw_root").alias("gw_high")).where("gw_low <> gw_high")
-        named = named.join(open_.selectExpr("~gw_h AS gw_open"), F.expr("~gw_h") == F.col("gw_open"), "left_semi")
-        named = scratch.keep(named, f"named{at}")
+        to = roots.selectExpr("~gw_node AS gw_key", "gw_root")
+        own = large.join(to, F.expr("~gw_node") == F.col("gw_key"), "left").select(*large.columns, F.coalesce("gw_root", "gw_node").alias("gw_root"))
+        open_ = own.groupBy("gw_h").agg(F.min("gw_root").alias("gw_low"), F.max("gw_root").alias("gw_high")).where("gw_low <> gw_high")
+        own = scratch.keep(own.join(open_.selectExpr("~gw_h AS gw_open"), F.expr("~gw_h") == F.col("gw_open"), "left_semi"), f"own{at}")
         scratch.drop(f"cells{at}")
-        if named.isEmpty():
+        if own.isEmpty():
             break
         bucket = F.pmod(F.xxhash64("gw_node"), F.lit(PIVOTS if at else 1))
-        pivots = named.groupBy("gw_h", bucket.alias("gw_bucket")).agg(F.min(F.struct("gw_node", "gw_root", "gw_n")).alias("gw_p"))
+        pivots = own.groupBy("gw_h", bucket.alias("gw_bucket")).agg(F.min(F.struct("gw_node", "gw_root", "gw_n")).alias("gw_p"))
         pivots = scratch.keep(pivots.selectExpr("~gw_h AS gw_ph", "gw_p.gw_node AS gw_pnode", "gw_p.gw_root AS gw_proot", "gw_p.gw_n AS gw_pn"), f"pivots{at}")
-        same_cell = F.expr("~gw_h") == F.col("gw_ph")
-        pairs = named.join(pivots, same_cell).where(
-            f"gw_root <> gw_proot AND least(gw_n, gw_pn) * {alike[1]} >= greatest(gw_n, gw_pn) * {alike[0]}"
-        )
-        pairs = scratch.keep(pairs.selectExpr("least(gw_node, gw_pnode) AS gw_a", "greatest(gw_node, gw_pnode) AS gw_b").distinct(), f"pairs{at}")
-        wanted = pairs.selectExpr("gw_a AS gw_w").union(pairs.selectExpr("gw_b")).distinct().selectExpr("~gw_w AS gw_w")
-        wanted = marks.join(wanted, F.expr("~gw_node") == F.col("gw_w"), "left_semi").groupBy("gw_node").agg(F.min(F.struct("gw_id", "gw_row")).alias("gw_p"))
-        sets = scratch.keep(whole_sets(docs, wanted.select("gw_node", "gw_p.gw_id", "gw_p.gw_row"), words), f"sets{at}")
-        edges = alike_pairs(pairs, sets, alike)
-        if roots is not None:
-            edges = edges.union(roots.selectExpr("gw_root", "gw_node"))
-        roots = components(edges, scratch, f"cc{at}_")
+        more = own.join(pivots, F.expr("~gw_h") == F.col("gw_ph")).where(f"gw_root <> gw_proot AND {sized('gw_n', 'gw_pn')}")
+        edges = scratch.keep(alike_pairs(more.selectExpr(*pair).distinct(), sets, alike), f"edges{at}")
+        if not edges.isEmpty():
+            roots = components(edges.union(roots.selectExpr("gw_root", "gw_node")), scratch, f"cc{at}_")
         gone = (F.expr("~gw_h") == F.col("gw_ph")) & (F.col("gw_node") == F.col("gw_pnode"))
-        cells = scratch.keep(named.join(pivots, gone, "left_anti").select("gw_h", "gw_node", "gw_n"), f"cells{at + 1}")
-        for name in ("named", "pivots", "pairs", "sets"):
+        large = scratch.keep(own.join(pivots, gone, "left_anti").select("gw_h", "gw_node", "gw_n"), f"cells{at + 1}")
+        for name in ("own", "pivots", "edges"):
             scratch.drop(f"{name}{at}")
         at += 1
-    out = marks.select("gw_id", "gw_row", "gw_node")
-    if roots is None:
-        return out.withColumnRenamed("gw_node", "gw_group")
     to = roots.selectExpr("~gw_node AS gw_key", "gw_root")
-    return out.join(to, F.expr("~gw_node") == F.col("gw_key"), "left").select("gw_id", "gw_row", F.coalesce("gw_root", "gw_node").alias("gw_group"))
+    out = marks.select("gw_id", "gw_row", "gw_node").join(to, F.expr("~gw_node") == F.col("gw_key"), "left")
+    return out.select("gw_id", "gw_row", F.coalesce("gw_root", "gw_node").alias("gw_group"))
+
 
+def drop_near_copies(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike: tuple[int, int] = ALIKE) -> DataFrame:
+    """``docs`` with one row of each group of near copies: the smallest doc_id, then the smallest hash of the row.
 
-def drop_alike(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike: tuple[int, int] = ALIKE) -> DataFrame:
-    """``docs`` with one row of each group of near copies."""
+    Null and empty texts are one set, so one of them stays. Rows under one id
+    (or without one) are grouped by their texts, so unrelated ones all stay.
+    An empty table stays empty; all columns are handed on.
+    """
     return keep_first(docs, group_rows(docs, spark, words, alike))

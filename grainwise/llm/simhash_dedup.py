@@ -6,16 +6,18 @@ import re
 from collections.abc import Iterator
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
-from .common import Scratch, id_of, keep_first, row_mark
+from .common import Scratch, id_of, text_of
 
 #: Segments of two bits, and the lower bit of each.
 SEGMENTS = 32
 LOW_BITS = 0x5555555555555555
 SEED = 42
+#: Differing bits of linked fingerprints; members up to which a cell is compared pair by pair.
+BITS, CELL = 2, 64
 _WORDS = re.compile(rb"[^\x20\x09-\x0D]+")
 _LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 
@@ -38,23 +40,18 @@ def simhash(text: str, words: int = 3) -> int:
     return int.from_bytes(np.packbits(2 * counts > n).tobytes(), "big")
 
 
-def fingerprint_documents(docs: DataFrame, words: int = 3, marked: bool = False) -> DataFrame:
-    """(doc_id, gw_id, gw_fp long) of whole texts; if ``marked``, gw_row too."""
-    also = ["gw_row"] if marked else []
+def fingerprint_documents(docs: DataFrame, words: int = 3) -> DataFrame:
+    """(doc_id, gw_id, gw_fp long) of whole texts."""
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
         for batch in batches:
             prints = np.array([simhash(t, words) for t in batch.column("gw_text").to_pylist()], np.uint64).view(np.int64)
-            names = ["doc_id", "gw_id", *also]
-            yield pa.RecordBatch.from_arrays([*(batch.column(n) for n in names), pa.array(prints, pa.int64())], names=[*names, "gw_fp"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("gw_id"), pa.array(prints, pa.int64())], names=["doc_id", "gw_id", "gw_fp"])
 
-    light = docs.select(
-        F.col("doc_id").cast("long").alias("doc_id"), id_of(docs).alias("gw_id"), *(row_mark(docs).alias(n) for n in also),
-        F.coalesce(F.col("text"), F.lit("")).alias("gw_text"),
-    )
-    return light.mapInArrow(run, ", ".join(f"{n} long" for n in ("doc_id", "gw_id", *also, "gw_fp")))
+    light = docs.select(F.col("doc_id").cast("long").alias("doc_id"), id_of(docs).alias("gw_id"), text_of(docs).alias("gw_text"))
+    return light.mapInArrow(run, "doc_id long, gw_id long, gw_fp long")
 
 
 def point_of(fp: str) -> str:
@@ -71,14 +68,14 @@ def link_stars(prints: DataFrame, scratch: Scratch) -> DataFrame:
 
     One flipped bit of a fingerprint is one step of its point in the grid of
     segment popcounts: the Manhattan distance of two points is at most the
-    Hamming distance, and fingerprints within two bits have a midpoint within
-    one bit, and the midpoint's cell within one step, of both. First the range
-    join on the grid: every fingerprint goes to the cell of its point and
-    those one step away, and cells that only one fingerprint reaches are
-    dropped. Then the exact check inside the cells that are left: the
-    midpoints that lie in the cell. Fingerprints that share a midpoint are
-    within two bits of each other, and a midpoint has at most 65 of them, so
-    a star replaces their pairs. Nothing grows with the square of a cell.
+    Hamming distance, and points within two steps have a cell within one step
+    of both. So the range join: every fingerprint goes to the cell of its point
+    and those one step away, and cells that only one reaches are dropped. What
+    meets in a cell is then verified by its differing bits. A cell of more
+    than CELL fingerprints isn't compared pair by pair: there, fingerprints
+    that share a midpoint (one bit from both) are within two bits of each
+    other, and a star over each midpoint, which at most 65 have, replaces
+    their pairs. Nothing grows with the square of a cell.
     """
     fp = "gw_fp"
     steps = []
@@ -86,22 +83,21 @@ def link_stars(prints: DataFrame, scratch: Scratch) -> DataFrame:
         low, high = f"shiftleft(1L, {2 * k})", f"shiftleft(1L, {2 * k + 1})"
         steps.append(f"if((gw_point & {high}) = 0, gw_point ^ {low}, NULL)")  # between 0 and 1
         steps.append(f"if((gw_point & {low}) <> 0, gw_point ^ {high}, NULL)")  # between 1 and 2
-    placed = prints.selectExpr(fp, f"{point_of(fp)} AS gw_point")
+    parts = int(scratch.spark.conf.get("spark.sql.shuffle.partitions"))  # a fingerprint becomes some 48 rows, so its bytes say little
+    placed = prints.repartition(parts, fp).selectExpr(fp, f"{point_of(fp)} AS gw_point")
     reach = placed.selectExpr(fp, f"explode(array_compact(array(gw_point, {', '.join(steps)}))) AS gw_cell")
-    live = (
-        reach.groupBy("gw_cell")
-        .agg(F.min(fp).alias("gw_low"), F.max(fp).alias("gw_high"))
-        .where("gw_low <> gw_high")
-        .select(F.col("gw_cell").alias("gw_live"))
-    )
+    live = reach.groupBy("gw_cell").agg(F.count("*").alias("gw_many")).where("gw_many > 1").withColumnRenamed("gw_cell", "gw_live")
     live = scratch.keep(live, "live")
-    near = reach.join(live, F.col("gw_cell") == F.col("gw_live"), "left_semi").select(fp).distinct()
-    near = scratch.keep(near, "near")
+    meet = scratch.keep(reach.join(live, F.col("gw_cell") == F.col("gw_live")).select(fp, "gw_cell", "gw_many"), "meet")
+    few = meet.where(F.col("gw_many") <= CELL).groupBy("gw_cell").agg(F.collect_list(fp).alias("gw_all"))
+    close = f"filter(gw_all, y -> y > x AND bit_count(x ^ y) <= {BITS})"
+    links = few.selectExpr(f"explode(flatten(transform(gw_all, x -> transform({close}, y -> struct(x AS gw_a, y AS gw_b))))) AS gw_l")
+    full = meet.where(F.col("gw_many") > CELL)
     flips = ", ".join(f"{fp} ^ shiftleft(1L, {i})" for i in range(64))
-    mids = near.selectExpr(fp, f"explode(array({fp}, {flips})) AS gw_mid").selectExpr(fp, "gw_mid", f"{point_of('gw_mid')} AS gw_cell")
-    found = mids.join(live, F.col("gw_cell") == F.col("gw_live"), "left_semi").groupBy("gw_mid").agg(F.collect_list(fp).alias("gw_all"))
+    mids = full.select(fp).distinct().selectExpr(fp, f"explode(array({fp}, {flips})) AS gw_mid").selectExpr(fp, "gw_mid", f"{point_of('gw_mid')} AS gw_cell")
+    found = mids.join(full.select("gw_cell").distinct(), "gw_cell", "left_semi").groupBy("gw_mid").agg(F.collect_list(fp).alias("gw_all"))
     stars = found.where(F.size("gw_all") > 1).select(F.array_min("gw_all").alias("gw_a"), F.explode("gw_all").alias("gw_b"))
-    return stars.where("gw_a <> gw_b").distinct()
+    return links.select("gw_l.*").union(stars.where("gw_a <> gw_b")).distinct()
 
 
 def components(edges: DataFrame, scratch: Scratch, name: str = "cc") -> DataFrame:
@@ -116,11 +112,6 @@ def components(edges: DataFrame, scratch: Scratch, name: str = "cc") -> DataFram
     """
     edges = scratch.keep(edges.selectExpr("least(gw_a, gw_b) AS gw_a", "greatest(gw_a, gw_b) AS gw_b").distinct(), f"{name}0")
     mark, at = None, 0
-
-    def signature(df: DataFrame) -> tuple:
-        row = df.agg(F.count("*"), F.sum(F.shiftright(F.xxhash64("gw_a", "gw_b"), 20))).first()
-        return tuple(row)
-
     while True:
         both = edges.union(edges.selectExpr("gw_b", "gw_a"))
         low = both.groupBy("gw_a").agg(F.min("gw_b").alias("gw_m")).selectExpr("~gw_a AS gw_n", "least(gw_a, gw_m) AS gw_m")
@@ -129,22 +120,21 @@ def components(edges: DataFrame, scratch: Scratch, name: str = "cc") -> DataFram
         least = down.groupBy("gw_n").agg(F.min("gw_s").alias("gw_m")).selectExpr("~gw_n AS gw_l", "gw_m")
         small = down.join(least, F.expr("~gw_n") == F.col("gw_l")).selectExpr("gw_m AS gw_a", "explode(array(gw_n, gw_s)) AS gw_b").where("gw_a <> gw_b").distinct()
         at += 1
-        edges = scratch.keep(small, f"{name}{at}")
+        seen = Observation()
+        summed = small.observe(seen, F.count("*").alias("n"), F.sum(F.shiftright(F.xxhash64("gw_a", "gw_b"), 20)).alias("s"))
+        edges = scratch.keep(summed, f"{name}{at}")
         scratch.drop(f"{name}{at - 1}")
-        now = signature(edges)
+        now = tuple(seen.get.values())
         if now == mark:
             break
         mark = now
     return edges.selectExpr("gw_b AS gw_node", "gw_a AS gw_root")
 
 
-def group_documents(docs: DataFrame, spark: SparkSession, words: int = 3, marked: bool = False) -> DataFrame:
-    """(doc_id, gw_id, gw_fp, gw_component): one row a row; the component is the smallest doc_id reachable.
-
-    If ``marked``, gw_row and gw_root too: components of different texts under one id have different roots.
-    """
+def group_documents(docs: DataFrame, spark: SparkSession, words: int = 3) -> DataFrame:
+    """(doc_id, gw_fp, gw_component): one row a row; the component is the smallest doc_id reachable over links of two bits."""
     scratch = Scratch(spark)
-    prints = scratch.keep(fingerprint_documents(docs, words, marked), "prints")
+    prints = scratch.keep(fingerprint_documents(docs, words), "prints")
     nodes = prints.groupBy("gw_fp").agg(F.min("gw_id").alias("gw_first"))
     nodes = scratch.keep(nodes, "nodes")
     edges = scratch.keep(link_stars(nodes.select("gw_fp"), scratch), "edges")
@@ -154,20 +144,21 @@ def group_documents(docs: DataFrame, spark: SparkSession, words: int = 3, marked
     )
     # Only linked fingerprints have other nodes beside them.
     smallest = named.groupBy("gw_root").agg(F.min("gw_first").alias("gw_component")).selectExpr("~gw_root AS gw_r", "gw_component")
-    root = ["gw_root"] if marked else []
-    table = named.join(smallest, F.expr("~gw_root") == F.col("gw_r")).select(F.col("gw_fp").alias("gw_key"), "gw_component", *root)
-    also = ["gw_row", "gw_root"] if marked else []
-    return prints.join(table, F.col("gw_fp") == F.col("gw_key")).select("doc_id", "gw_id", "gw_fp", "gw_component", *also)
+    table = named.join(smallest, F.expr("~gw_root") == F.col("gw_r")).select(F.col("gw_fp").alias("gw_key"), "gw_component")
+    return prints.join(table, F.col("gw_fp") == F.col("gw_key")).select("doc_id", "gw_fp", "gw_component")
 
 
 def simhash_report(docs: DataFrame, spark: SparkSession) -> DataFrame:
+    """(doc_id, fingerprint, component_id), one row a row of ``docs``.
+
+    Null and empty texts have the fingerprint zero and are linked like any
+    others; rows that repeat an id each get their own fingerprint, and share
+    their component where their texts are linked; a null id counts as the
+    largest, so a component of null ids alone is named by it. An empty table
+    gives no rows; other columns are not read.
+    """
     return group_documents(docs, spark).select(
         "doc_id",
         F.lpad(F.lower(F.hex("gw_fp")), 16, "0").alias("fingerprint"),
         F.col("gw_component").alias("component_id"),
     )
-
-
-def drop_near_copies(docs: DataFrame, spark: SparkSession, words: int = 3) -> DataFrame:
-    """``docs`` with one row of each group: the smallest doc_id, then the smallest hash of the row."""
-    return keep_first(docs, group_documents(docs, spark, words, marked=True).select("gw_id", "gw_row", F.col("gw_root").alias("gw_group")))

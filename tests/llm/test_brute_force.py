@@ -11,7 +11,7 @@ import pyarrow.parquet as pq
 import pytest
 import xxhash
 
-from grainwise.llm import bpe, chat_format, fingerprints, line_dedup, media, mixing, quality, queries, sharding, simhash_dedup, substring_dedup
+from grainwise.llm import bpe, chat_format, fingerprints, line_dedup, media, mixing, near_copies, quality, queries, sharding, simhash_dedup, substring_dedup
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 WHITE = " \t\n\x0b\x0c\r"
@@ -148,7 +148,9 @@ def test_simhash(spark, hard, nothing, corpus, texts):
     assert simhash_dedup.simhash_report(nothing, spark).count() == 0
 
 
-def test_simhash_links_are_complete(spark):
+@pytest.mark.parametrize("cell", [0, 3, 64])
+def test_simhash_links_are_complete(spark, monkeypatch, cell):
+    monkeypatch.setattr(simhash_dedup, "CELL", cell)
     rng = np.random.default_rng(1)
     base = [int(x) for x in rng.integers(0, 2**63, 40)]
     prints = set(base)
@@ -178,9 +180,10 @@ def test_simhash_links_are_complete(spark):
 
 
 def test_near_copies_leave_one(spark, hard):
-    kept = simhash_dedup.drop_near_copies(hard, spark)
+    kept = near_copies.drop_near_copies(hard, spark)
     ids = [r["doc_id"] for r in kept.collect()]
-    assert kept.columns == hard.columns and len(ids) == len(set(ids)) and 14 not in ids and 13 in ids and 1 in ids and 2 not in ids
+    assert kept.columns == hard.columns and len(ids) == len(set(ids)) and 14 not in ids and 13 in ids and 1 in ids and not {2, 8} & set(ids)
+    assert near_copies.drop_near_copies(hard.where("1 = 0"), spark).count() == 0
 
 
 def repeats_by_hand(rows, w=50):

@@ -5,10 +5,12 @@ from collections import Counter, defaultdict
 import corpus_pipeline
 from grainwise.llm import bpe
 
-from .test_brute_force import WORD, groups_by_hand, lines_by_hand, plain, sha
+from .test_brute_force import WORD, lines_by_hand, plain, sha
+from .test_near_copies import kept_by_hand
 
 
 def test_stages(spark, medium, tmp_path):
+    assert [n for n, _ in corpus_pipeline.STAGES] == ["quality classifier", "line dedup", "SimHash near-dedup", "mixing sources", "BPE encoding"]
     docs = spark.read.parquet(f"{medium}/documents.parquet")
     columns, seen = docs.columns, {"start": docs}
     for name, stage in corpus_pipeline.STAGES:
@@ -23,8 +25,7 @@ def test_stages(spark, medium, tmp_path):
     assert sum(i in kept for i in good) > 0.98 * len(good) and sum(i in kept for i in bad) < 0.2 * len(bad)
     lines = {(r[0], r[3]) for r in lines_by_hand(plain(seen["quality classifier"]))}
     assert {(i, sha(t)) for i, t in plain(seen["line dedup"])} == lines
-    groups = groups_by_hand(plain(seen["line dedup"]))
-    assert sorted(ids["SimHash near-dedup"]) == sorted({g[2] for g in groups})
+    assert sorted(ids["SimHash near-dedup"]) == kept_by_hand(plain(seen["line dedup"]))
     source = {r["doc_id"]: (r["source"], len(WORD.findall(r["text"] or ""))) for r in seen["SimHash near-dedup"].collect()}
     size, taken = Counter(), Counter()
     for s, n in source.values():
