@@ -1,14 +1,15 @@
 """BPE by a tokenization automaton: merges become gadgets, words become paths.
 
 The automaton reads tokens. Before any merge it has one state and an arc for
-each base symbol. Compiling the merge of a and b into c puts a gadget wherever
-an a-arc leads to a state with a b-arc: the b-arc goes from the state that the
-a-arc then leads to, and a c-arc spans the two. After all merges the accepted
-token sequences are exactly the tokenizations, so a word has one path.
-
-States are told apart by the token read last, so the table of transitions is
-"may x follow s". Rows of the table are filled when first asked for, by
-undoing gadgets from the latest to the earliest; they are then looked up.
+each base symbol. Compiling the merge of a and b into c puts a gadget behind
+every a-arc: the a-arcs get a state of their own, like the one they led to but
+without its b-arc, and a c-arc beside each of them leads to where the b-arc
+went. After all merges the accepted token sequences are exactly the
+tokenizations, so a word, and every prefix of it, has one path.
+
+Where an arc leads depends on its token alone, so the table of transitions is
+one array of next states by token, and a bit for each token and state: whether
+the state has the arc.
 """
 
 from __future__ import annotations
@@ -21,7 +22,6 @@ from collections.abc import Iterator
 from pathlib import Path
 
 import numpy as np
-import pandas as pd
 import regex
 from pyspark.sql import DataFrame
 
@@ -46,74 +46,75 @@ def byte_symbols() -> dict[str, str]:
 
 
 class Automaton:
-    """Encodes pre-split words by transitions between last-read tokens."""
+    """Encodes pre-split words by transitions of the compiled automaton."""
 
     def __init__(self, vocab: dict[str, int], merges: list[tuple[str, str]], suffix: str = END) -> None:
         to_byte = byte_symbols()
         plain = lambda s: "".join(to_byte[c] for c in s)
-        self.labels = [""] * len(vocab)
+        self.labels = [""] * (max(vocab.values(), default=-1) + 1)
+        for label, i in vocab.items():
+            self.labels[i] = label
+        self.suffix = suffix
+        self.compile([(vocab[a], vocab[b], vocab[a + b]) for a, b in merges])
         self.inner: dict[str, int] = {}
         self.final: dict[str, int] = {}
         for label, i in vocab.items():
-            self.labels[i] = label
+            if not self.table[i].any():
+                continue  # no path reaches it
             if suffix and label.endswith(suffix) and label != suffix:
                 self.final[plain(label[: -len(suffix)])] = i
             else:
                 self.inner[plain(label)] = i
-        self.suffix = suffix
-        self.stage = [-1] * len(vocab)  # when the token's arcs appear; -1: from the start
-        self.parts: list[tuple[int, int] | None] = [None] * len(vocab)
-        self.cut: dict[tuple[int, int], int] = {}  # (a, b) -> when b is cut off behind a
-        for at, (a, b) in enumerate(merges):
-            left, right, joined = vocab[a], vocab[b], vocab[a + b]
-            self.stage[joined], self.parts[joined] = at, (left, right)
-            self.cut[left, right] = at
-        self.may: dict[tuple[int, int], bool] = {}
-        dead: set[int] = set()  # tokens that no path reaches
-        for t in sorted((t for t, p in enumerate(self.parts) if p), key=self.stage.__getitem__):
-            left, right = self.parts[t]
-            if left in dead or right in dead or not self.has_arc(left, right, self.stage[t]):
-                dead.add(t)
-        self.inner = {s: t for s, t in self.inner.items() if t not in dead}
-        self.final = {s: t for s, t in self.final.items() if t not in dead}
-        self.longest = max(map(len, [*self.inner, *self.final]))
-
-    def has_arc(self, state: int, token: int, when: int) -> bool:
-        """Has the state behind ``state`` an arc ``token``, once the merges before ``when`` are compiled?"""
-        stage, parts, cut = self.stage, self.parts, self.cut
-        while True:
-            gone = cut.get((state, token))
-            if gone is not None and gone < when:
-                return False
-            if stage[state] > stage[token]:  # its state was taken over from its right part, with the arcs of that time
-                when = stage[state]
-                state = parts[state][1]
-            elif parts[token] is None:
-                return True
-            else:  # the arc spans a gadget, entered by its left part; the gadget's own cut counts here
-                when = stage[token] + 1
-                token = parts[token][0]
-
-    def follows(self, state: int, token: int) -> bool:
-        key = (state, token)
-        known = self.may.get(key)
-        if known is None:
-            if len(self.may) > 4_000_000:
-                self.may.clear()
-            known = self.may[key] = self.has_arc(state, token, len(self.cut) + 1)
-        return known
+        self.longest = max(map(len, [*self.inner, *self.final]), default=1)
+        self.after = self.after.tolist()
+        self.bits, self.stride = memoryview(self.table).cast("B"), self.table.shape[1]
+
+    def compile(self, merges: list[tuple[int, int, int]]) -> None:
+        """One gadget a merge, in order. A state that only a's arcs enter is changed in place, others are copied."""
+        count, made = len(self.labels), {c for _, _, c in merges}
+        base = [t for t in range(count) if t not in made]
+        places = np.zeros(count, np.int64)  # tokens by age, so that a copied state touches only those that are there yet
+        places[[*base, *dict.fromkeys(c for _, _, c in merges)]] = np.arange(count)
+        table = np.zeros((1, count), np.uint64)  # 64 states a row: a state and a token are a bit
+        table[0, : len(base)] = 1
+        after = np.zeros(count, np.int32)
+        entered, there = [len(base) + 1], len(base)  # how many tokens lead to a state (and the start, to the first); tokens so far
+        one = [np.uint64(1 << k) for k in range(64)]
+        for a, b, c in merges:
+            left, right, new = places[a], places[b], places[c]
+            there, old, to = max(there, new + 1), int(after[a]), int(after[b])
+            if not table[old >> 6, right] & one[old & 63] or not table[:, left].any():
+                continue  # no path has b behind a
+            entered[to] += 1
+            after[c] = to
+            if entered[old] > 1:
+                own = len(entered)
+                if own >> 6 >= len(table):
+                    table = np.concatenate([table, np.zeros_like(table)])
+                held = (table[old >> 6, :there] >> np.uint64(old & 63)) & one[0]
+                table[own >> 6, :there] |= held << np.uint64(own & 63)
+                entered[old] -= 1
+                entered.append(1)
+                after[a] = own
+            own = int(after[a])
+            table[own >> 6, right] &= ~one[own & 63]
+            table[:, new] = table[:, left]
+        used = table[: len(entered) // 64 + 1, places].T.astype("<u8")
+        self.table, self.after, self.states = np.ascontiguousarray(used).view(np.uint8), after, len(entered)
+
+    def has_arc(self, state: int, token: int) -> bool:
+        return bool(self.bits[token * self.stride + (state >> 3)] >> (state & 7) & 1)
 
     def encode_word(self, word: str) -> list[int]:
-        """``word``: one code point a byte. Its one path, by the last token of every prefix."""
-        n, longest, inner, follows = len(word), self.longest, self.inner, self.follows
-        last: list[int] = [-1] * (n + 1)
-        came: list[int] = [0] * (n + 1)
+        """``word``: one code point a byte. Every prefix has one path: its last token and the state behind it are kept."""
+        n, longest, inner, after, bits, stride = len(word), self.longest, self.inner, self.after, self.bits, self.stride
+        state, last, came = [0] * (n + 1), [-1] * (n + 1), [0] * (n + 1)
         for end in range(1, n + 1):
             arcs = self.final if end == n and self.suffix else inner
             for start in range(max(0, end - longest), end):
                 token = arcs.get(word[start:end])
-                if token is not None and (not start or (last[start] >= 0 and follows(last[start], token))):
-                    last[end], came[end] = token, start
+                if token is not None and bits[token * stride + (state[start] >> 3)] >> (state[start] & 7) & 1:
+                    state[end], last[end], came[end] = after[token], token, start
                     break
         path, at = [], n
         while at:
@@ -125,8 +126,8 @@ class Automaton:
 class Tokenizer:
     """Normalisation, pre-split, automaton and labels of a word-end BPE vocabulary file."""
 
-    def __init__(self, path: str) -> None:
-        told = json.loads(Path(path).read_text(encoding="utf-8"))
+    def __init__(self, stored: bytes) -> None:
+        told = json.loads(stored)
         model = told["model"]
         merges = [tuple(m) if isinstance(m, list) else tuple(m.split(" ")) for m in model["merges"]]
         self.automaton = Automaton(model["vocab"], merges, model.get("end_of_word_suffix") or "")
@@ -172,32 +173,29 @@ class Tokenizer:
 _loaded: dict[str, Tokenizer] = {}
 
 
-def tokenizer(path: str) -> Tokenizer:
-    if path not in _loaded:
-        _loaded[path] = Tokenizer(path)
-    return _loaded[path]
-
-
-def encode_documents(docs: DataFrame, path: str) -> DataFrame:
-    """(doc_id, ids array<int>, decoded) for every whole text; null texts are empty."""
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        coder = tokenizer(path)
-        for batch in batches:
-            ids = [coder.encode(t or "") for t in batch["text"]]
-            yield pd.DataFrame({"doc_id": batch["doc_id"], "ids": ids, "decoded": [coder.decode(i) for i in ids]})
-
-    return docs.selectExpr("doc_id", "coalesce(text, '') AS text").mapInPandas(run, "doc_id long, ids array<int>, decoded string")
+def tokenizer(stored: bytes) -> Tokenizer:
+    """The tokenizer of a vocabulary file's content, compiled once in a process."""
+    name = hashlib.sha256(stored).hexdigest()
+    if name not in _loaded:
+        _loaded[name] = Tokenizer(stored)
+    return _loaded[name]
 
 
 def encode_rows(docs: DataFrame, path: str, with_ids: bool = True) -> DataFrame:
-    """(doc_id, n_tokens, ids, ids_sha256, decoded_sha256); digests are made where the ids are."""
+    """(doc_id, n_tokens, ids, ids_sha256, decoded_sha256), one row a row; digests are made where the ids are.
+
+    The vocabulary file is read by the driver and sent to the executors; its
+    size has nothing to do with the corpus. A null text is empty and has no
+    tokens; a null or repeated id is handed through; an empty table gives no
+    rows; other columns are not read.
+    """
     schema = f"doc_id long, n_tokens long, {'ids array<int>, ' if with_ids else ''}ids_sha256 string, decoded_sha256 string"
+    stored = docs.sparkSession.sparkContext.broadcast(Path(path).read_bytes())
 
     def run(batches):
         import pyarrow as pa
 
-        coder = tokenizer(path)
+        coder = tokenizer(stored.value)
         for whole in batches:
             for at in range(0, whole.num_rows, 1000):  # ids take more room than texts
                 batch = whole.slice(at, 1000)
@@ -223,6 +221,7 @@ def encode_rows(docs: DataFrame, path: str, with_ids: bool = True) -> DataFrame:
 
 
 def token_report(docs: DataFrame, path: str) -> DataFrame:
+    """As ``encode_rows``, without the ids themselves."""
     return encode_rows(docs, path, with_ids=False)
 
 
@@ -234,4 +233,4 @@ def public_path(name: str = "word_bpe_49k.json") -> str:
 
 
 if __name__ == "__main__":
-    print(tokenizer(public_path()).encode(" ".join(sys.argv[1:])))
+    print(tokenizer(Path(public_path()).read_bytes()).encode(" ".join(sys.argv[1:])))
