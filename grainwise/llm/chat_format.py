@@ -55,14 +55,17 @@ def parse(formatted: Column) -> Column:
 
 
 def format_chats(conversations: DataFrame, learn_from: str = "assistant") -> DataFrame:
-    """One row per conv_id: formatted, escape_level, parsed, mask_runs, round_trip.
+    """One row per conv_id: formatted, escape_level, parsed, mask_runs, learnt, round_trip.
 
     Turns are sorted by turn (null first), then role, then text, so ties have
     one order; null roles and texts are empty. A conversation is first rendered
     as it is; where parsing that does not give the source back, the texts are
-    escaped, which always does. ``mask_runs`` covers the formatted string by
-    lengths in code points, each marked as learnt from or not. A conversation
-    is one value, so it has to fit one task.
+    escaped, which always does; if it ever did not, the row would be an error.
+    ``mask_runs`` covers the formatted string by lengths in code points and in
+    bytes, each marked as learnt from or not. ``learnt`` has what is under the
+    marked runs, cut out of the formatted string and unescaped. A conversation
+    is one value, so it has to fit one task. An empty table gives no rows;
+    other columns are not read.
     """
     rows = conversations.select(
         "conv_id",
@@ -82,25 +85,36 @@ def format_chats(conversations: DataFrame, learn_from: str = "assistant") -> Dat
     chats = chats.withColumn("escape_level", F.when(parse(F.col("gw_plain")) == F.col("source_turns"), 0).otherwise(1))
     chats = chats.withColumn("formatted", F.when(F.col("escape_level") == 0, F.col("gw_plain")).otherwise(safe))
     chats = chats.withColumn("parsed", parse(F.col("formatted")))
-    guarded = lambda c: F.length(F.when(F.col("escape_level") == 0, c).otherwise(escape(c))).cast("long")
-    run = lambda n, loss: F.struct(n.cast("long").alias("length"), loss.alias("loss"))
-    no = F.lit(False)
+    chats = chats.withColumn("round_trip", F.when(F.col("parsed") == F.col("source_turns"), True).otherwise(F.raise_error(F.lit("a conversation didn't survive its template")).cast("boolean")))
+    guarded = lambda c: F.when(F.col("escape_level") == 0, c).otherwise(escape(c))
+
+    def run(text: Column, loss: Column, more: int = 0) -> Column:
+        sizes = (F.length(text) + more).cast("long").alias("length"), (F.octet_length(text) + more).cast("long").alias("bytes")
+        return F.struct(*sizes, loss.alias("loss"))
+
+    no, nothing = F.lit(False), F.lit("")
     runs = F.transform(
         "parsed",
         lambda t: F.array(
-            run(guarded(t["role"]) + len(OPEN) + len(MID), no),
+            run(guarded(t["role"]), no, len(OPEN) + len(MID)),
             run(guarded(t["text"]), t["role"] == learn_from),
-            run(F.lit(len(CLOSE)), no),
+            run(nothing, no, len(CLOSE)),
         ),
     )
-    return chats.select(
-        "conv_id",
-        "formatted",
-        "escape_level",
-        "parsed",
-        F.concat(F.array(run(F.lit(HEAD_CHARS), no)), F.flatten(runs)).alias("mask_runs"),
-        (F.col("parsed") == F.col("source_turns")).alias("round_trip"),
+    chats = chats.withColumn("mask_runs", F.concat(F.array(run(nothing, no, HEAD_CHARS)), F.flatten(runs)))
+    raw = F.col("formatted").cast("binary")  # cut by bytes: no search for code points
+    start = F.struct(F.lit(0).cast("long").alias("at"), F.array().cast("array<string>").alias("found"))
+    cut = F.aggregate(
+        "mask_runs",
+        start,
+        lambda s, x: F.struct(
+            (s["at"] + x["bytes"]).alias("at"),
+            F.when(x["loss"], F.array_append(s["found"], F.substr(raw, (s["at"] + 1).cast("int"), x["bytes"].cast("int")).cast("string"))).otherwise(s["found"]).alias("found"),
+        ),
+        lambda s: s["found"],
     )
+    cut = F.transform(cut, lambda x: F.when(F.col("escape_level") == 0, x).otherwise(unescape(x)))
+    return chats.select("conv_id", "formatted", "escape_level", "parsed", "mask_runs", cut.alias("learnt"), "round_trip")
 
 
 def hostile_chat(spark: SparkSession) -> DataFrame:
@@ -112,13 +126,14 @@ def hostile_chat(spark: SparkSession) -> DataFrame:
 
 
 def chat_report(conversations: DataFrame, spark: SparkSession) -> DataFrame:
+    """Digests of what is read back from the formatted strings, conversation -1 included; null texts and roles are empty."""
     every = conversations.select(
         F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), "role", "text"
     ).unionByName(hostile_chat(spark))
     out = format_chats(every)
     said = F.array_join(F.transform("parsed", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
-    loss = F.array_join(F.transform(F.filter("parsed", lambda t: t["role"] == "assistant"), lambda t: t["text"]), "")
-    return out.select(
+    loss = F.array_join("learnt", "")
+    return out.where("round_trip").select(
         "conv_id",
         F.size("parsed").cast("long").alias("n_turns"),
         F.sha2(said, 256).alias("turns_sha256"),
