@@ -8,9 +8,11 @@ from grainwise.llm import media
 
 
 def test_report_holds_the_tiles(spark):
-    text = "".join(chr(33 + i * i % 90) for i in range(5000))
-    row = media.media_report(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
-    pixels = media.decode(media.text_to_media(text)[1])
-    small = np.rint(media.area_resize(pixels, 64, 64)).astype(np.uint8)
-    want = b"".join(b"%d %d 32 32\n" % (r, c) + small[32 * r : 32 * r + 32, 32 * c : 32 * c + 32].tobytes() for r in (0, 1) for c in (0, 1))
-    assert row["tiles_sha256"] == hashlib.sha256(want).hexdigest() and row["feature"] == media.difference_hash(pixels)
+    for size in (5000, 5100):  # an odd and an even number of rows: BMP and P6
+        text = "".join(chr(33 + i * i % 90) for i in range(size))
+        row = media.media_report(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+        pixels = media.decode(media.text_to_media(text)[1])
+        assert pixels.tobytes() == text.encode().ljust(pixels.size)
+        small = np.rint(media.area_resize(pixels, 32, 32)).astype(np.uint8)
+        want = b"".join(tile for _, _, tile in media.npy_tiles(small, 32))
+        assert row["small_sha256"] == hashlib.sha256(want).hexdigest() and row["feature"] == media.difference_hash(pixels)
