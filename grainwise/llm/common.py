@@ -16,6 +16,7 @@ import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 #: Fixed value: the ASCII white space [\x20\x09-\x0D].
 WHITE = " \t\n\x0b\x0c\r"
@@ -109,3 +110,28 @@ class Scratch:
 
     def drop(self, name: str) -> None:
         self._remove(f"{self.root}/{name}")
+
+
+def number_repeats(df: DataFrame, key: str, scratch: Scratch, name: str = "repeats") -> DataFrame:
+    """``df`` with gw_nth: 0, 1, ... among rows of an equal long ``key``, 0 where there is one.
+
+    Keys are counted first; where none repeats, nothing else happens. Rows that
+    repeat are numbered within the partition they came from, from the count of
+    those before, so a key of very many rows is spread; what they got is kept,
+    so that later plans see the same numbers.
+    """
+    many = df.groupBy(key).count().where("count > 1").selectExpr(f"~{key} AS gw_many")
+    many = scratch.keep(many, f"{name}_keys")
+    if many.isEmpty():
+        return df.withColumn("gw_nth", F.lit(0))
+    found = df.withColumn("gw_from", F.spark_partition_id()).join(many, F.expr(f"~{key}") == F.col("gw_many")).drop("gw_many")
+    found = scratch.keep(found, f"{name}_found")
+    sizes = found.groupBy(key, "gw_from").agg(F.count("*").alias("gw_size"))
+    before = F.sum("gw_size").over(Window.partitionBy(key).orderBy("gw_from").rowsBetween(Window.unboundedPreceding, -1))
+    sizes = sizes.select(F.col(key).alias("gw_skey"), F.col("gw_from").alias("gw_sfrom"), F.coalesce(before, F.lit(0)).alias("gw_before"))
+    inside = F.row_number().over(Window.partitionBy(key, "gw_from").orderBy(F.lit(0)))
+    numbered = found.withColumn("gw_in", inside).join(sizes, (F.col(key) == F.col("gw_skey")) & (F.col("gw_from") == F.col("gw_sfrom")))
+    numbered = scratch.keep(numbered.select(*df.columns, (F.col("gw_before") + F.col("gw_in") - 1).cast("int").alias("gw_nth")), f"{name}_numbered")
+    scratch.drop(f"{name}_found")
+    rest = df.join(many, F.expr(f"~{key}") == F.col("gw_many"), "left_anti").withColumn("gw_nth", F.lit(0))
+    return rest.unionByName(numbered)

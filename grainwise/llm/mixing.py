@@ -10,13 +10,15 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WHITE, Scratch, id_of, text_of
+from .common import WHITE, Scratch, id_of, number_repeats, text_of
 
 #: No document counts more often than this; no target is above as many times its source's size.
 MOST_COPIES = 3
 WEIGHTS = (5, 2, 1)
 #: Bands of sizes (powers of two), and bins of the rounding order in each.
 BANDS, BINS = 48, 1024
+#: Step between equal rows: any number of them lies evenly in (0, 1).
+GOLDEN = 0.6180339887498949
 
 
 def words_in(text: Column) -> Column:
@@ -94,12 +96,6 @@ class Mix:
     rounds: int
 
 
-def _sized(docs: DataFrame, seed: int) -> dict[str, Column]:
-    text = text_of(docs)
-    spread = F.shiftrightunsigned(F.xxhash64(F.lit(seed), id_of(docs), text), 11).cast("double")
-    return {"gw_words": words_in(text), "gw_u": (spread + 0.5) / float(1 << 53)}
-
-
 def _rounding(df: DataFrame) -> DataFrame:
     """gw_base copies for certain, and the bin in which one more is due: small bins first."""
     rate = rate_of(F.col("gw_words"), F.col("gw_tilt"), F.col("gw_scale"))
@@ -189,14 +185,28 @@ def _with_copies(df: DataFrame, mix: Mix) -> DataFrame:
 
 
 def _columns(docs: DataFrame, seed: int) -> DataFrame:
-    return docs.withColumns({"gw_source": F.col("source").cast("string"), **_sized(docs, seed)})
+    text = text_of(docs)
+    return docs.withColumns({"gw_source": F.col("source").cast("string"), "gw_words": words_in(text), "gw_key": F.xxhash64(F.lit(seed), id_of(docs), text)})
+
+
+def _spread(keyed: DataFrame, scratch: Scratch) -> DataFrame:
+    """gw_u in (0, 1), from the hash of id and text; equal rows are spread evenly from there on."""
+    numbered = number_repeats(keyed, "gw_key", scratch)
+    first = (F.shiftrightunsigned("gw_key", 11).cast("double") + 0.5) / float(1 << 53)
+    return numbered.withColumn("gw_u", F.when(F.col("gw_nth") == 0, first).otherwise(F.pmod(first + F.col("gw_nth") * GOLDEN, F.lit(1.0))))
 
 
 def mix_report(docs: DataFrame, spark: SparkSession, seed: int = 11) -> DataFrame:
-    """(doc_id, size, source_size, target, taken, copies). A null source is one source, the last."""
+    """(doc_id, size, source_size, target, taken, copies), one row a row.
+
+    A null source is one source, the last; a null text has no words and no
+    copies cost anything; rows that repeat are rounded apart from each other,
+    so their source's words come near its target too. An empty table gives no
+    rows; other columns are not read.
+    """
     scratch = Scratch(spark)
-    sizes = _columns(docs, seed).select(F.col("doc_id").cast("long").alias("doc_id"), "gw_source", "gw_words", "gw_u")
-    sizes = scratch.keep(sizes, "sizes")
+    sizes = _columns(docs, seed).select(F.col("doc_id").cast("long").alias("doc_id"), "gw_source", "gw_words", "gw_key")
+    sizes = scratch.keep(_spread(sizes, scratch), "sizes")
     out = _with_copies(sizes, balance(sizes, spark, scratch))
     return out.select(
         "doc_id",
@@ -209,9 +219,12 @@ def mix_report(docs: DataFrame, spark: SparkSession, seed: int = 11) -> DataFram
 
 
 def mix_documents(docs: DataFrame, spark: SparkSession, seed: int = 11) -> DataFrame:
-    """``docs``, each row as often as the mix takes it. Texts are read, never shuffled."""
+    """``docs``, each row as often as the mix takes it. Texts are read, never shuffled, but for rows that repeat.
+
+    Nulls and repeats as in ``mix_report``; all columns are handed on.
+    """
     scratch = Scratch(spark)
-    keyed = _columns(docs, seed)
+    keyed = _spread(_columns(docs, seed), scratch)
     sizes = scratch.keep(keyed.select("gw_source", "gw_words", "gw_u"), "sizes")
     out = _with_copies(keyed, balance(sizes, spark, scratch)).where("gw_copies > 0")
     return out.withColumn("gw_copy", F.explode(F.sequence(F.lit(1).cast("long"), F.col("gw_copies")))).select(*docs.columns)

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import id_of, text_of
+from .common import Scratch, id_of, number_repeats, text_of
 
 #: Rows a block holds on average; a block is permuted by one task.
 BLOCK_ROWS = 65536
@@ -80,11 +80,13 @@ def shard_rows(docs: DataFrame, spark: SparkSession, shards: int = 16, seed: int
     Only their counts reach the driver: as many as the table has blocks. Each
     block is permuted (a seeded hash gives the order) and cut by its row of the
     matrix; the pieces go to their shards, where they are permuted again, in
-    sub-blocks whose offsets are a prefix sum over counts. Equal rows are
-    interchangeable. Null ids and texts are values like any others.
+    sub-blocks whose offsets are a prefix sum over counts. Null ids and texts
+    are values like any others. Rows that repeat an id and a text are numbered,
+    so that they too are dealt over the blocks. An empty table stays empty.
     """
     text = text_of(docs)
-    keyed = docs.withColumn("gw_row", F.xxhash64(F.lit(seed), id_of(docs), text))
+    keyed = number_repeats(docs.withColumn("gw_key", F.xxhash64(F.lit(seed), id_of(docs), text)), "gw_key", Scratch(spark))
+    keyed = keyed.withColumn("gw_row", F.when(F.col("gw_nth") == 0, F.col("gw_key")).otherwise(F.xxhash64("gw_key", "gw_nth")))
     total = docs.count()
     blocks = min(MOST_BLOCKS, max(1, min(64, total // 256), -(-total // block_rows)))
     keyed = keyed.withColumns(
@@ -123,6 +125,11 @@ def shard_rows(docs: DataFrame, spark: SparkSession, shards: int = 16, seed: int
 
 
 def shard_report(docs: DataFrame, spark: SparkSession) -> DataFrame:
+    """(doc_id, size, text_crc32, law, shard, slot, grown_shard), one row a row, by the law ``rows``.
+
+    A null text has size 1, like an empty one; null and repeated ids are rows
+    like any others; an empty table gives no rows; other columns are not read.
+    """
     text = text_of(docs)
     light = docs.select(
         "doc_id",

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
-from .common import Scratch, id_of, text_of
+from .common import Scratch, id_of, number_repeats, text_of
 
 #: A perfect difference set. Every distance modulo 31 is a difference of two members.
 PERIOD, COVER = 31, (1, 5, 11, 24, 25, 27)
@@ -112,20 +112,23 @@ def _windows(docs: DataFrame, window: int) -> DataFrame:
     return docs.mapInArrow(run, "gw_h1 long, gw_h2 int, gw_id long, gw_mark int, gw_start int")
 
 
-def repeated_starts(docs: DataFrame, spark: SparkSession, window: int = WINDOW) -> DataFrame:
-    """(gw_id, gw_mark, gw_starts): where windows start that also start in a smaller doc_id.
+def marked_rows(docs: DataFrame, scratch: Scratch) -> DataFrame:
+    """(doc_id, gw_id, gw_text, gw_mark): the mark, almost always 0, numbers rows that share an id."""
+    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), id_of(docs).alias("gw_id"), text_of(docs).alias("gw_text"))
+    return number_repeats(keyed, "gw_id", scratch, "ids").withColumnRenamed("gw_nth", "gw_mark")
+
+
+def repeated_starts(keyed: DataFrame, scratch: Scratch, window: int = WINDOW) -> DataFrame:
+    """(gw_id, gw_mark, gw_starts): where windows of ``marked_rows`` start that also start in a smaller doc_id.
 
     Two equal windows at i and j have an offset below PERIOD at which both are
     at cover positions, so they share an anchor there. Anchors (a fifth of the
     positions) are counted over the corpus; only around those of two documents
     or more whole windows are hashed, in 96 bits, and the smallest document of
-    each hash found. Nothing pairs up documents. gw_mark, a hash of the text,
-    tells rows with equal ids apart.
+    each hash found. Nothing pairs up documents.
     """
     if window < PERIOD:
         raise ValueError("a window must be as long as the cover's period")
-    scratch = Scratch(spark)
-    keyed = docs.select(id_of(docs).alias("gw_id"), F.hash(text_of(docs)).alias("gw_mark"), text_of(docs).alias("gw_text"))
     anchors = scratch.keep(_anchors(keyed, window), "anchors")
     once = anchors.select(F.explode(F.array_distinct("gw_anchors")).alias("gw_shared"))
     shared = scratch.keep(once.groupBy("gw_shared").count().where("count > 1").select("gw_shared"), "shared")
@@ -164,21 +167,23 @@ def remove_repeats(docs: DataFrame, spark: SparkSession, window: int = WINDOW) -
 
     A word goes if a window of ``window`` words that covers it also starts in a
     document with a smaller id; judged on the input. Null texts have no words;
-    rows with equal ids don't remove each other's words.
+    rows with equal ids don't remove each other's words; a null id counts as
+    the largest. An empty table gives no rows; other columns are not read.
     """
     return _with_starts(docs, spark, window).mapInArrow(_cutter(window, False), "doc_id long, n_words long, n_removed long, kept string")
 
 
 def substring_report(docs: DataFrame, spark: SparkSession, window: int = WINDOW) -> DataFrame:
+    """As ``remove_repeats``, with the SHA-256 of the words that are left instead of them."""
     return _with_starts(docs, spark, window).mapInArrow(
         _cutter(window, True), "doc_id long, n_words long, n_removed long, kept_sha256 string"
     )
 
 
 def _with_starts(docs: DataFrame, spark: SparkSession, window: int) -> DataFrame:
-    starts = repeated_starts(docs, spark, window).select(F.col("gw_id").alias("gw_sid"), F.col("gw_mark").alias("gw_smark"), "gw_starts")
-    text = text_of(docs)
-    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), id_of(docs).alias("gw_id"), F.hash(text).alias("gw_mark"), text.alias("gw_text"))
+    scratch = Scratch(spark)
+    keyed = marked_rows(docs, scratch)
+    starts = repeated_starts(keyed, scratch, window).select(F.col("gw_id").alias("gw_sid"), F.col("gw_mark").alias("gw_smark"), "gw_starts")
     joined = keyed.join(starts, (F.col("gw_id") == F.col("gw_sid")) & (F.col("gw_mark") == F.col("gw_smark")), "left")
     return joined.select("doc_id", "gw_text", "gw_starts")
 

@@ -3,6 +3,7 @@
 import hashlib
 import math
 import re
+import unicodedata
 import zlib
 from collections import Counter, defaultdict
 
@@ -111,9 +112,13 @@ def test_chats(spark, medium):
                 learnt += r["formatted"][at : at + x["length"]] if x["loss"] else ""
                 at += x["length"]
             said = "".join(b for a, b in turns if a == "assistant")
-            assert (re.sub(r"(?s)\\(.)", r"\1", learnt) if r["escape_level"] else learnt) == said
+            assert (re.sub(r"(?s)\\(.)", r"\1", learnt) if r["escape_level"] else learnt) == said == "".join(r["learnt"])
+            assert sum(x["bytes"] for x in r["mask_runs"]) == len(r["formatted"].encode())
         report = {r["conv_id"]: r for r in chat_format.chat_report(frame, spark).collect()}
         assert report[-1]["n_turns"] == 2 and report[-1]["loss_chars"] == 21
+        for conv, turns in by.items():
+            said = "".join(b for _, a, b in sorted(turns) if a == "assistant")
+            assert (report[conv]["n_turns"], report[conv]["loss_chars"], report[conv]["loss_sha256"]) == (len(turns), len(said), sha(said))
     assert chat_format.format_chats(df.where("1 = 0")).count() == 0
 
 
@@ -209,6 +214,13 @@ def test_substrings(spark, hard, nothing, corpus, texts):
     assert substring_dedup.substring_report(nothing, spark).count() == 0
 
 
+def test_substrings_under_one_id(spark):
+    w = [f"w{k}" for k in range(300)]
+    rows = [(1, " ".join(w[:120])), (None, " ".join(w[40:160])), (None, " ".join(w[150:260])), (9, " ".join(w[100:220])), (9, " ".join(w[150:250])), (9, "q")]
+    df = spark.createDataFrame([(*r, "x") for r in rows], "doc_id long, text string, gw_h string")
+    assert Counter(map(tuple, substring_dedup.substring_report(df, spark).collect())) == repeats_by_hand(rows)
+
+
 def test_cover():
     p, d = substring_dedup.PERIOD, substring_dedup.COVER
     assert {(a - b) % p for a in d for b in d} == set(range(p))
@@ -224,8 +236,8 @@ def test_tokens(spark, hard, nothing, corpus, texts):
             ids = lib.encode(t, add_special_tokens=False).ids
             want[i, len(ids), sha(" ".join(map(str, ids))), sha(lib.decode(ids, skip_special_tokens=False))] += 1
         assert Counter(map(tuple, bpe.token_report(df, bpe.public_path()).collect())) == want
-    out = {r["doc_id"]: r for r in bpe.encode_documents(hard, bpe.public_path()).collect()}
-    assert out[13]["decoded"].split()[0] == "a</w>" and out[1]["ids"] == []
+    out = {r["doc_id"]: r for r in bpe.encode_rows(hard, bpe.public_path()).collect()}
+    assert out[13]["ids"] == lib.encode("a b c d e f g h", add_special_tokens=False).ids and out[1]["ids"] == []
     assert bpe.token_report(nothing, bpe.public_path()).count() == 0
 
 
@@ -248,10 +260,73 @@ def test_fingerprints(spark, hard, nothing, corpus, texts):
     assert fingerprints.fingerprint_report(nothing).count() == 0
 
 
+def paragraphs_by_hand(text):
+    """Words with the white space behind them, put together until a line ends, a cut comes or there are enough."""
+    first = re.match(r"[\x20\x09-\x0D]*", text)[0]
+    out, now = [first] if first else [], []
+    for part in re.findall(r"[^\x20\x09-\x0D]+[\x20\x09-\x0D]*", text):
+        now.append(part)
+        last = part.rstrip(WHITE)[-1]
+        cut = last in "dnry" or unicodedata.category(last)[0] in "PN"
+        if "\n" in part or (cut and len(now) >= fingerprints.LEAST) or len(now) == fingerprints.MOST:
+            out.append("".join(now))
+            now = []
+    return out + ["".join(now)] * bool(now)
+
+
+def vector_by_hand(text):
+    """The number of paragraphs, 128 lanes of one bit of two hashes, two lanes of 32 bits of the second."""
+    sums = [0] * 131
+    for p in paragraphs_by_hand(text):
+        one = xxhash.xxh64_intdigest(p.encode(), 42)
+        two = xxhash.xxh64_intdigest(p.encode(), xxhash.xxh64_intdigest(b"wide", 42))
+        for k, x in enumerate([1, *(h >> half + k & 1 for half in (0, 32) for h in (one, two) for k in range(32)), two & 2**32 - 1, two >> 32]):
+            sums[k] += x
+    return [x % 2**32 for x in sums]
+
+
+def likeness_by_hand(a, b):
+    if a == b:
+        return 1.0
+    x, y = [[2 * lane - v[0] for lane in v[1:129]] for v in (a, b)]
+    mean = (sum(i * i for i in x) + sum(i * i for i in y)) / 2
+    return min(1.0, max(0.0, sum(i * j for i, j in zip(x, y, strict=True)) / mean)) if mean else 0.0
+
+
+def test_fingerprints_are_sums(hard, corpus, texts):
+    as_text = lambda v: "".join(f"{x % 65536:04x}" for x in v[1:129]) + "".join(f"{v[k]:08x}" for k in (0, 129, 130))
+    for df, rows in ((hard, plain(hard)), (corpus, texts[:])):
+        rows = sorted(rows, key=lambda r: (key(r[0]), r[1]))
+        want = defaultdict(list)
+        for k, (i, t) in enumerate(rows):
+            nxt, n = rows[(k + 1) % len(rows)][1], len(t)
+            edit = t[: n - n // 4] + nxt[: n // 4]
+            own, changed, other = vector_by_hand(t), vector_by_hand(edit), vector_by_hand(nxt)
+            want[i, sha(edit)].append((as_text(own), as_text(changed), likeness_by_hand(own, changed), likeness_by_hand(own, other)))
+        for r in fingerprints.fingerprint_report(df).collect():
+            found = (r["fingerprint"], r["edited_fingerprint"], r["near_edited"], r["near_next"])
+            some = want[r["doc_id"], r["edited_sha256"]]
+            assert any(found[:2] == w[:2] and np.allclose(found[2:], w[2:]) for w in some), (r["doc_id"], found, some)
+
+
+def test_paragraphs(spark):
+    from pyspark.sql import functions as F
+
+    texts = ["", " ", "\n\n a", "a", "a b \nc  \n\n", "one two three four five six seve eight nine ten eleve twelve", "x" * 300_000 + " y d e", "a\rb c d\x0be"]
+    df = spark.createDataFrame([(t,) for t in texts], "text string")
+    for t, got in df.select("text", fingerprints.paragraphs(F.col("text"))).collect():
+        assert got == paragraphs_by_hand(t) and "".join(got) == t
+    rng = np.random.default_rng(3)
+    line = " ".join("".join(chr(97 + x) for x in rng.integers(0, 26, rng.integers(2, 9))) for _ in range(300))
+    near = [(1, line), (2, "front " + line), (3, line.replace(" ", "\n", 150)), (4, "a b c d"), (5, "a b c\nd")]
+    v = {r[0]: r[1] for r in fingerprints.fingerprints(spark.createDataFrame(near, "doc_id long, text string")).collect()}
+    assert likeness_by_hand(v[1], v[2]) > 0.9 and likeness_by_hand(v[1], v[3]) < 0.9 and v[4] != v[5]
+
+
 def test_fingerprint_is_a_multiset_sum(spark):
     from pyspark.sql import functions as F
 
-    df = spark.createDataFrame([(1, "a b c\nd e"), (2, "d e\na b c"), (3, "d e"), (4, "a b c")], "doc_id long, text string")
+    df = spark.createDataFrame([(1, "a b c\nd e\n"), (2, "d e\na b c\n"), (3, "d e\n"), (4, "a b c\n")], "doc_id long, text string")
     v = {r[0]: r[1] for r in fingerprints.fingerprints(df).collect()}
     assert v[1] == v[2] != v[3]
     row = spark.range(1).select(
@@ -260,6 +335,31 @@ def test_fingerprint_is_a_multiset_sum(spark):
     assert row["sum"] == v[1] and row["less"] == v[3]
 
 
+def npy_by_hand(pixels):
+    """Version 1.0 of the format: magic, header length, a description padded to 64 bytes, samples."""
+    told = "{'descr': '|u1', 'fortran_order': False, 'shape': (%d, %d, %d), }" % pixels.shape
+    told += " " * (-(10 + len(told) + 1) % 64) + "\n"
+    return b"\x93NUMPY\x01\x00" + len(told).to_bytes(2, "little") + told.encode() + pixels.tobytes()
+
+
+def test_media_is_stored_and_described(spark, hard, texts):
+    rows = plain(hard) + texts[:150]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    want = Counter()
+    for i, t in rows:
+        raw = t.encode()
+        full = raw.ljust(max(192, -(-len(raw) // 192) * 192), b" ")
+        pixels = np.frombuffer(full, np.uint8).reshape(-1, 64, 3)
+        stored = b"".join(npy_by_hand(pixels[k : k + 64]) for k in range(0, len(pixels), 64))
+        fine = np.repeat(np.repeat(pixels.mean(axis=2), 8, 0), 9, 1).reshape(8, len(pixels), 9, 64).mean(axis=(1, 3))
+        steps = np.rint(fine * 256)
+        mark = np.packbits(steps[:, 1:] > steps[:, :-1]).tobytes().hex()
+        want[i, len(raw), len(full), hashlib.sha256(full).hexdigest(), zlib.crc32(full[-16:]), len(stored), hashlib.sha256(stored).hexdigest(), mark] += 1
+    got = Counter(tuple(r[:8]) for r in media.media_report(df).collect())
+    assert sum((got & want).values()) >= len(rows) - 1  # a mean may lie on a border
+    assert Counter(r[:7] for r in got.elements()) == Counter(r[:7] for r in want.elements())
+
+
 def test_media(spark, hard, nothing):
     for r in media.media_report(hard).collect():
         assert r["payload_bytes"] % 192 == 0 and r["payload_bytes"] >= max(192, r["n_bytes"])
@@ -277,18 +377,27 @@ def test_image_formats(spark):
     pixels = rng.integers(0, 256, (7, 5, 3), np.uint8)
     assert (media.decode(media.encode_ppm(pixels)) == pixels).all() and (media.decode(media.encode_bmp(pixels)) == pixels).all()
     assert media.decode(b"P1\n# note\n3 2\n1 0 1\n0 1 0\n").reshape(2, 3).tolist() == [[0, 255, 0], [255, 0, 255]]
-    assert media.decode(b"P2 2 1 9 4 7").ravel().tolist() == [4, 7]
+    assert media.decode(b"P2 2 1 9 4 9").ravel().tolist() == [113, 255] and media.decode(b"P2 1 1 1000 500").ravel().tolist() == [32768]
     assert media.decode(b"P3 1 1 255 1 2 3").ravel().tolist() == [1, 2, 3]
     assert media.decode(b"P4 9 1\n" + bytes([0b10000000, 0b10000000])).ravel().tolist() == [0] + [255] * 7 + [0]
     assert media.decode(b"P5 2 1 65535\n" + bytes([1, 0, 0, 2])).ravel().tolist() == [256, 2]
     small = media.area_resize(pixels[:, :, 0].astype(float), 3, 2)
     fine = np.repeat(np.repeat(pixels[:, :, 0].astype(float), 6, 0), 4, 1)
     assert np.allclose(small, fine.reshape(3, 14, 2, 10).mean(axis=(1, 3)))
-    images = spark.createDataFrame(
-        [(1, bytearray(media.encode_bmp(pixels))), (2, None), (3, bytearray(b"GIF"))], "media_id long, content binary"
-    )
+    masked = bytearray(media.encode_bmp(pixels[:1, :1]))
+    masked[10:14], masked[14:18], masked[28:30], masked[30:34] = (70).to_bytes(4, "little"), (56).to_bytes(4, "little"), (32).to_bytes(2, "little"), (3).to_bytes(4, "little")
+    masked = bytes(masked[:54]) + b"".join(m.to_bytes(4, "little") for m in (0xFF, 0xFF00, 0x3F0000, 0)) + bytes([1, 2, 63, 9])
+    assert media.decode(masked).ravel().tolist() == [1, 2, 255]
+    assert (media.read_tiles(media.stored_tiles(pixels, 3), 5) == pixels).all()
+    faults = [
+        None, b"", b"GIF", b"P2 1 1 70000 70000", b"P2 1 1 255 -5", b"P3 1 1 255 70000 1 1", b"P6 0 0 255\n", b"P5 2 2 255\nx", b"P2 1 1 9 10", b"P1 3 3\n1",
+        b"P5 99999999999 1 255\n", b"P5 900000000 900000000 255\n", b"P4 9", b"P6 1 1 0\nxyz", b"BM", media.encode_bmp(pixels)[:60], b"P5 # no end", b"P5 -1 4 255 x",
+    ]
+    images = [(1, media.encode_bmp(pixels)), (2, media.encode_ppm(pixels)), *((k, x) for k, x in enumerate(faults, 3))]
+    images = spark.createDataFrame([(k, x and bytearray(x), "more") for k, x in images], "media_id long, content binary, npy string")
     out = media.media_tiles(images, 8, 8, 5).collect()
-    assert len([r for r in out if r["media_id"] == 1]) == 4 and all(r["error"] for r in out if r["media_id"] > 1)
+    assert len([r for r in out if r["media_id"] < 3]) == 8 and len(out) == 8 + len(faults)
+    assert all(r["error"] is not None and r["npy"] is None for r in out if r["media_id"] > 2)
 
 
 def test_mix(spark, hard, nothing, corpus, texts):
@@ -314,6 +423,43 @@ def test_mix(spark, hard, nothing, corpus, texts):
     assert mixing.mix_documents(hard, spark).columns == hard.columns
 
 
+def test_rates_are_nearest_in_entropy(spark):
+    """Against a plain bisection of each source's multiplier, and against other rates with the same sums."""
+    from grainwise.llm.common import Scratch
+
+    rng = np.random.default_rng(8)
+    rows = [(s, int(n), float(rng.random())) for s, many in (("a", 40), ("b", 25), (None, 60)) for n in rng.integers(1, 400, many)]
+    sizes, scratch = spark.createDataFrame(rows, "gw_source string, gw_words long, gw_u double"), Scratch(spark)
+    for r in mixing.balance(sizes, spark, scratch).plan.collect():
+        n = np.array([x[1] for x in rows if x[0] == r["gw_name"]], float)
+        rates = lambda t: np.minimum(3.0, np.exp(np.minimum(t * n, 5)))
+        low, high = -5.0, 5.0
+        for _ in range(200):
+            mid = (low + high) / 2
+            low, high = (mid, high) if rates(mid) @ n < r["gw_target"] else (low, mid)
+        found = rates(r["gw_tilt"] / r["gw_scale"])
+        assert np.allclose(found, rates(low), rtol=1e-6) and math.isclose(found @ n, r["gw_target"], rel_tol=1e-6)
+        cost = lambda x: float(np.sum(x * np.log(x) - x + 1))
+        for _ in range(50):
+            step = rng.normal(size=len(n)) * (found < 3 - 1e-9)
+            free = n * (found < 3 - 1e-9)
+            step -= free * (step @ n) / max(free @ n, 1e-12)
+            other = found + 1e-3 * step
+            assert (other > 0).all() and cost(other) > cost(found) and math.isclose(other @ n, found @ n)
+
+
+def test_repeated_rows_are_mixed_apart(spark):
+    text = "word " * 100
+    rows = [(None, text, "a")] * 10 + [(None, text, "b")] * 10 + [(7, text, "b")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(3)
+    taken, target = Counter(), {}
+    for r in mixing.mix_report(df, spark).collect():
+        taken[r["source_size"]] += r["taken"]
+        target[r["source_size"]] = r["target"]
+    assert len(taken) == 2 and all(abs(taken[s] - target[s]) <= 50 for s in taken), (taken, target)
+    assert mixing.mix_documents(df, spark).count() * 100 == sum(taken.values())
+
+
 def test_targets():
     assert mixing.target_sizes([10, 10, 80], [1, 1, 1]) == [30, 30, 40]
     assert mixing.target_sizes([0, 5], [5, 2]) == [0, 5] and mixing.target_sizes([], []) == []
@@ -370,6 +516,25 @@ def test_shards(spark, hard, nothing, corpus):
     assert sharding.shard_report(nothing, spark).count() == 0
 
 
+def test_shuffle_is_uniform_and_spreads_repeated_rows(spark):
+    rows = [(k, f"t{k}") for k in range(12_000)] + [(None, None)] * 3000
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sharding.shard_report(df, spark).collect()
+    slots = defaultdict(list)
+    for r in got:
+        slots[r["shard"]].append(r["slot"])
+    assert all(sorted(x) == list(range(len(x))) for x in slots.values()) and {len(x) for x in slots.values()} <= {937, 938}
+    table = np.zeros((16, 12))
+    for r in got:
+        if r["doc_id"] is not None:
+            table[r["shard"], r["doc_id"] // 1000] += 1
+    assert ((table - 62.5) ** 2 / 62.5).sum() < 290  # 165 degrees of freedom: beyond it once in many millions
+    equal = Counter(r["shard"] for r in got if r["doc_id"] is None)
+    assert sum((equal[k] - 187.5) ** 2 / 187.5 for k in range(16)) < 60
+    pairs = np.array([(r["doc_id"], r["slot"]) for r in got if r["doc_id"] is not None])
+    assert abs(np.corrcoef(pairs.T)[0, 1]) < 0.05
+
+
 def test_matrix_margins_and_law():
     import random
 
