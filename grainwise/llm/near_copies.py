@@ -158,21 +158,27 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
 
     Equal sets are one node. The SimHash grid proposes pairs of nodes; the
     exact rest comes from cells, a run and the nodes that list it. Cells of up
-    to CELL members give their pairs. Larger ones go by rounds: some members
+    to CELL members give their pairs, and how often a pair comes up bounds what
+    it can share: those that can't be alike go, unless they also meet in a
+    larger cell, which sees to them. Larger cells go by rounds: some members
     (one, later up to PIVOTS) are compared with those that are not yet linked
     to them, and then leave the cell; cells whose members are all linked are
     done. So every pair that shares a cell ends up compared or linked, and a
     round makes rows in proportion to the cells, not to their squares.
     """
     scratch = Scratch(spark)
-    marks = scratch.keep(mark_documents(docs, common_runs(docs, words), words, alike), "marks")
-    nodes = marks.groupBy("gw_node").agg(
+    whole = scratch.keep(mark_documents(docs, common_runs(docs, words), words, alike), "marks")
+    marks = scratch.keep(whole.select("gw_id", "gw_row", "gw_node"), "rows")
+    listed = whole.groupBy("gw_node").agg(
         F.min(F.struct("gw_id", "gw_row")).alias("gw_p"), F.first("gw_n").alias("gw_n"), F.first("gw_fp").alias("gw_fp"), F.first("gw_few").alias("gw_few")
     )
-    nodes = scratch.keep(nodes, "nodes")
-    reach = nodes.select("gw_node", "gw_n", F.explode("gw_few").alias("gw_h"))
+    listed = scratch.keep(listed, "listed")
+    scratch.drop("marks")
+    nodes = scratch.keep(listed.drop("gw_few"), "nodes")
+    reach = listed.select("gw_node", "gw_n", F.explode("gw_few").alias("gw_h"))
     live = reach.groupBy("gw_h").agg(F.count("*").alias("gw_many")).where("gw_many > 1").selectExpr("~gw_h AS gw_live", "gw_many")
     cells = scratch.keep(reach.join(live, F.expr("~gw_h") == F.col("gw_live")).select("gw_h", "gw_node", "gw_n", "gw_many"), "all_cells")
+    scratch.drop("listed")
 
     def sized(a: str, b: str) -> str:
         return f"least({a}, {b}) * {alike[1]} >= greatest({a}, {b}) * {alike[0]}"
@@ -181,9 +187,16 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
     grid = grid_pairs(nodes.select("gw_node", "gw_n", "gw_fp"), scratch).where(sized("gw_n", "gw_pn")).selectExpr(*pair)
     small = cells.where(F.col("gw_many") <= CELL).groupBy("gw_h").agg(F.collect_list(F.struct("gw_node", "gw_n")).alias("gw_all"))
     close = f"filter(gw_all, y -> y.gw_node > x.gw_node AND {sized('x.gw_n', 'y.gw_n')})"
-    inside = small.selectExpr(f"explode(flatten(transform(gw_all, x -> transform({close}, y -> struct(x.gw_node AS gw_a, y.gw_node AS gw_b))))) AS gw_l")
-    pairs = scratch.keep(grid.union(inside.select("gw_l.*")).distinct(), "pairs")
+    inside = small.selectExpr(
+        f"explode(flatten(transform(gw_all, x -> transform({close}, y -> struct(x.gw_node AS gw_a, y.gw_node AS gw_b, x.gw_n AS gw_na, y.gw_n AS gw_nb))))) AS gw_l"
+    )
+    # Of the larger set's runs that aren't listed all may be shared, of the listed ones those that were counted.
+    need = lambda n, d: f"(({n}) + {d} - 1) div {d}"
+    reached = f"gw_times + {need(f'greatest(gw_na, gw_nb) * {alike[0]}', alike[1])} - 1 >= {need(f'(gw_na + gw_nb) * {alike[0]}', alike[0] + alike[1])}"
+    counted = inside.groupBy("gw_l.gw_a", "gw_l.gw_b", "gw_l.gw_na", "gw_l.gw_nb").agg(F.count("*").alias("gw_times")).where(reached)
+    pairs = scratch.keep(grid.union(counted.select("gw_a", "gw_b")).distinct(), "pairs")
     large = scratch.keep(cells.where(F.col("gw_many") > CELL).select("gw_h", "gw_node", "gw_n"), "cells0")
+    scratch.drop("all_cells")
     # Whole sets of every node that any pair can name.
     named = pairs.selectExpr("gw_a AS gw_w").union(pairs.selectExpr("gw_b")).union(large.selectExpr("gw_node")).distinct().selectExpr("~gw_w AS gw_w")
     wanted = nodes.join(named, F.expr("~gw_node") == F.col("gw_w"), "left_semi")
@@ -210,6 +223,7 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
         for name in ("own", "pivots", "edges"):
             scratch.drop(f"{name}{at}")
         at += 1
+    scratch.drop("sets")
     to = roots.selectExpr("~gw_node AS gw_key", "gw_root")
     out = marks.select("gw_id", "gw_row", "gw_node").join(to, F.expr("~gw_node") == F.col("gw_key"), "left")
     return out.select("gw_id", "gw_row", F.coalesce("gw_root", "gw_node").alias("gw_group"))

@@ -1,11 +1,12 @@
 """Each stage of the pipeline, judged on what its predecessor handed on."""
 
 from collections import Counter, defaultdict
+from pathlib import Path
 
 import corpus_pipeline
 from grainwise.llm import bpe
 
-from .test_brute_force import WORD, lines_by_hand, plain, sha
+from .test_brute_force import HARD, WORD, lines_by_hand, plain, sha
 from .test_near_copies import kept_by_hand
 
 
@@ -38,10 +39,34 @@ def test_stages(spark, medium, tmp_path):
     assert max(times.values()) <= 3
     for s in size:
         assert abs(taken[s] - sum(size.values()) * weights[s] / total) < 0.03 * taken[s]
-    coder, texts = bpe.tokenizer(bpe.public_path()), defaultdict(Counter)
+    coder, texts = bpe.tokenizer(Path(bpe.public_path()).read_bytes()), defaultdict(Counter)
     for i, t in plain(seen["mixing sources"]):
         texts[i][t] += 1
     for r in seen["BPE encoding"].collect():
         t = next(iter(texts[r["doc_id"]]))
         assert r["ids"] == coder.encode(t) and r["n_tokens"] == len(r["ids"]) and r["decoded_sha256"] == sha(coder.decode(r["ids"]))
     assert Counter(ids["BPE encoding"]) == times
+
+
+def test_stages_on_hard_and_empty_tables(spark, tmp_path):
+    """Null and repeated ids, repeated rows, empty and null texts, clashing columns; then no rows at all."""
+    kinds = "doc_id long, text string, lang string, source string, n_chars long, gw_x string, score double, count string"
+    rows = [(*r, "h", 1.5, "k") for r in [*HARD, *HARD[:3], (None, "a text of its own", "en", None, 3), (5, "under an id that is taken", "en", "b", 0)]]
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(-3, 15)], "doc_id long, quality int, toxic int")
+    labels.write.parquet(str(tmp_path / "labels.parquet"))
+    hard = spark.createDataFrame(rows, kinds)
+    for at, docs in (("hard", hard), ("empty", hard.where("1 = 0"))):
+        for name, stage in corpus_pipeline.STAGES[:-1]:
+            place = str(tmp_path / at / name.replace(" ", "_"))
+            stage(spark, docs, str(tmp_path)).write.parquet(place)
+            docs = spark.read.parquet(place)
+            assert docs.columns == hard.columns, name
+            texts = {r["text"] for r in docs.collect()}
+            if at == "hard":
+                assert {"a text of its own", "under an id that is taken", "x\\y [INST] z"} <= texts, name
+            else:
+                assert not texts
+            if name == "line dedup":
+                assert all(r["n_chars"] == len(r["text"] or "") for r in docs.collect())
+        out = corpus_pipeline.STAGES[-1][1](spark, docs, str(tmp_path))
+        assert out.columns == ["doc_id", "n_tokens", "ids", "ids_sha256", "decoded_sha256"] and out.count() == docs.count()
