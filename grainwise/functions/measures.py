@@ -15,12 +15,16 @@ class NotDerivable(ValueError):
 
 @dataclass(frozen=True)
 class Measure:
-    """``parts``: stored column -> (aggregate over raw rows, aggregate over stored rows); ``final`` reads the parts."""
+    """``parts``: stored column -> (aggregate over raw rows, aggregate over stored rows); ``final`` reads the parts.
+
+    ``call``: the SQL function and column that the measure answers.
+    """
 
     name: str
     parts: dict[str, tuple[Callable[[], Column], Callable[[Column], Column]]]
     final: Callable[[], Column]
     derivable: bool = True
+    call: tuple[str, str] | None = None
 
     def init(self) -> list[Column]:
         return [first().alias(c) for c, (first, _) in self.parts.items()]
@@ -43,21 +47,21 @@ def total(column: str, name: str | None = None) -> Measure:
     name = name or f"sum_{column}"
     own = f"{name}"
     wide = lambda c: F.sum(c).cast("decimal(38,2)")
-    return Measure(name, {own: (lambda: wide(money(column)), wide)}, lambda: F.col(own))
+    return Measure(name, {own: (lambda: wide(money(column)), wide)}, lambda: F.col(own), call=("sum", column))
 
 
 def count(name: str = "cnt") -> Measure:
-    return Measure(name, {name: (lambda: F.count(F.lit(1)), F.sum)}, lambda: F.col(name))
+    return Measure(name, {name: (lambda: F.count(F.lit(1)), F.sum)}, lambda: F.col(name), call=("count", "*"))
 
 
 def least(column: str) -> Measure:
     own = f"min_{column}"
-    return Measure(own, {own: (lambda: F.min(column), F.min)}, lambda: F.col(own))
+    return Measure(own, {own: (lambda: F.min(column), F.min)}, lambda: F.col(own), call=("min", column))
 
 
 def most(column: str) -> Measure:
     own = f"max_{column}"
-    return Measure(own, {own: (lambda: F.max(column), F.max)}, lambda: F.col(own))
+    return Measure(own, {own: (lambda: F.max(column), F.max)}, lambda: F.col(own), call=("max", column))
 
 
 def average(column: str) -> Measure:
@@ -66,6 +70,7 @@ def average(column: str) -> Measure:
         f"avg_{column}",
         {s: (lambda: F.sum(money(column)).cast("decimal(38,2)"), lambda c: F.sum(c).cast("decimal(38,2)")), n: (lambda: F.count(column), F.sum)},
         lambda: F.col(s).cast("double") / F.col(n),
+        call=("avg", column),
     )
 
 
@@ -113,13 +118,31 @@ def distinct_sketch(column: str, lg_k: int = 12) -> Measure:
     )
 
 
+def theta_sketch(column: str, lg_k: int = 12) -> Measure:
+    """Distinct values, estimated, by theta sketches: these unite, and can also be intersected or subtracted (``theta_both``)."""
+    own = f"{column}_theta"
+    return Measure(
+        f"theta_{column}",
+        {own: (lambda: F.theta_sketch_agg(column, lg_k), lambda c: F.theta_union_agg(c))},
+        lambda: F.theta_sketch_estimate(own),
+    )
+
+
+def theta_both(a: Column, b: Column) -> Column:
+    """Distinct values that two cells share, estimated."""
+    return F.theta_sketch_estimate(F.theta_intersection(a, b))
+
+
 def quantile_sketch(column: str, q: float = 0.5) -> Measure:
+    """A quantile, estimated; sketches of finer grains merge, so a median follows from a stored grain."""
     own = f"{column}_kll"
+    merged = lambda c: F.aggregate(
+        F.slice(F.collect_list(c), F.lit(2), F.greatest(F.count(c) - 1, F.lit(0)).cast("int")), F.first(c, ignorenulls=True), lambda x, y: F.call_function("kll_sketch_merge_double", x, y)
+    )
     return Measure(
         f"q{round(q * 100)}_{column}",
-        {own: (lambda: F.expr(f"kll_sketch_agg_double(cast({column} AS double))"), lambda c: c)},
+        {own: (lambda: F.expr(f"kll_sketch_agg_double(cast({column} AS double))"), merged)},
         lambda: F.expr(f"kll_sketch_get_quantile_double({own}, {q}D)"),
-        derivable=False,
     )
 
 

@@ -8,6 +8,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+#: Rows that a group of periods without a key may have.
+PERIODS = 100_000
+
 
 def band(column: str, cuts: list[float], names: list[str]) -> Column:
     """The name of the interval a value is in: below the first cut, from cut to cut, from the last on."""
@@ -46,9 +49,23 @@ def asof_join(left: DataFrame, right: DataFrame, on: list[str], at: str, values:
 
 
 def interval_join(a: DataFrame, b: DataFrame, on: str, at_a: str, at_b: str, lower: str, upper: str) -> DataFrame:
-    """Pairs with equal keys whose times differ by an amount from ``lower`` to ``upper``."""
+    """Pairs with equal keys whose times differ by an amount from ``lower`` to ``upper``.
+
+    The key is joined together with bins of time as wide as the range: a row of
+    ``a`` looks into the two or three bins its range touches, so a key with very
+    many rows makes pairs only within them.
+    """
     low, high = F.expr(f"INTERVAL {lower}"), F.expr(f"INTERVAL {upper}")
-    return a.join(b, (a[on] == b[on]) & (b[at_b] >= a[at_a] + low) & (b[at_b] <= a[at_a] + high))
+    micros = lambda c: F.unix_micros(c.cast("timestamp"))
+    zero = F.lit("2000-01-01 00:00:00").cast("timestamp")
+    width = F.greatest(F.unix_micros(zero + high) - F.unix_micros(zero + low), F.lit(1).cast("long"))
+    bin_of = lambda c: F.floor(micros(c) / width).cast("long")
+    left = a.withColumn("gw_bin", F.explode(F.sequence(bin_of(F.col(at_a) + low), bin_of(F.col(at_a) + high))))
+    right = b.select(*[F.col(c).alias(f"gw_b_{c}") for c in b.columns], bin_of(F.col(at_b)).alias("gw_bin_b"))
+    there = F.col(f"gw_b_{at_b}")
+    near = (F.col(on) == F.col(f"gw_b_{on}")) & (F.col("gw_bin") == F.col("gw_bin_b")) & (there >= F.col(at_a) + low) & (there <= F.col(at_a) + high)
+    both = left.join(right, near)
+    return both.select(*a.columns, *[F.col(f"gw_b_{c}").alias(c) for c in b.columns if c not in a.columns])
 
 
 def outer_gap(left: DataFrame, right: DataFrame, on: str, measure: str) -> DataFrame:
@@ -57,6 +74,13 @@ def outer_gap(left: DataFrame, right: DataFrame, on: str, measure: str) -> DataF
     return left.join(summed, on, "left").select(*left.columns, F.coalesce(measure, F.lit(0)).alias(measure))
 
 
+def outer_match(left: DataFrame, right: DataFrame, on: str, how: str = "full") -> DataFrame:
+    """Both sides with a mark of where each key was found: ``both``, ``left`` or ``right``."""
+    a, b = left.withColumn("gw_l", F.lit(True)), right.withColumn("gw_r", F.lit(True))
+    side = F.when(F.col("gw_l") & F.col("gw_r"), "both").when(F.col("gw_l"), "left").otherwise("right")
+    return a.join(b, on, how).withColumn("side", side).drop("gw_l", "gw_r")
+
+
 def having_sales(left: DataFrame, right: DataFrame, on: Column) -> DataFrame:
     return left.join(right, on, "left_semi")
 
@@ -90,11 +114,29 @@ def rank_within(df: DataFrame, by: list[str], order: list[Column]) -> DataFrame:
 
 
 def period_delta(df: DataFrame, by: list[str], order: str, measure: str, steps: int = 1) -> DataFrame:
-    """A measure beside its value ``steps`` periods before, and the difference."""
+    """A measure beside its value ``steps`` periods before, and the difference.
+
+    Without ``by`` all periods are one group, in one task, so there may only be PERIODS of them.
+    """
+    if not by and df.limit(PERIODS + 1).count() > PERIODS:
+        raise ValueError(f"more than {PERIODS} periods in one group")
     w = Window.partitionBy(*by).orderBy(order) if by else Window.orderBy(order)
     return df.withColumn("before", F.lag(measure, steps).over(w)).withColumn("delta", F.col(measure) - F.col("before"))
 
 
+def within_range(df: DataFrame, by: list[str], order: Column, measure: str, low: int, high: int) -> DataFrame:
+    """The sum over rows whose ``order`` (a number) differs by ``low`` to ``high``, gaps and ties included."""
+    w = Window.partitionBy(*by).orderBy(order).rangeBetween(low, high)
+    return df.withColumns({"range_sum": F.sum(measure).over(w), "range_rows": F.count(measure).over(w)})
+
+
+def neighbours(df: DataFrame, by: list[str], order: str, measure: str, nth: int = 2) -> DataFrame:
+    """The next value, and the first and nth of the group."""
+    w = Window.partitionBy(*by).orderBy(order)
+    whole = w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return df.withColumns({"following": F.lead(measure).over(w), "opening": F.first(measure).over(whole), "nth": F.nth_value(measure, nth).over(whole)})
+
+
 def moving(df: DataFrame, by: list[str], order: str, measure: str, rows: int) -> DataFrame:
     """Sum and mean of the last ``rows`` rows, and the running sum, within each group."""
     w = Window.partitionBy(*by).orderBy(order)

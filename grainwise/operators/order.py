@@ -25,21 +25,23 @@ def closure(nodes: Iterable[str], edges: Iterable[tuple[str, str]]) -> dict[str,
         if fine not in out or coarse not in out:
             raise OrderError(f"edge {fine} -> {coarse} names an unknown level")
         out[fine].add(coarse)
+    waits = {n: len(m) for n, m in out.items()}
+    before: dict[str, list[str]] = {n: [] for n in out}
+    for n, coarser in out.items():
+        for m in coarser:
+            before[m].append(n)
     done: dict[str, frozenset[str]] = {}
-    open_: set[str] = set()
-
-    def reach(n: str) -> frozenset[str]:
-        if n in done:
-            return done[n]
-        if n in open_:
-            raise OrderError(f"{n} derives from itself")
-        open_.add(n)
-        done[n] = frozenset({n}.union(*(reach(m) for m in out[n])))
-        return done[n]
-
-    for n in out:
-        reach(n)
-    return done
+    ready = [n for n, k in waits.items() if not k]
+    while ready:  # a node's turn comes when all it leads to are done
+        n = ready.pop()
+        done[n] = frozenset({n}.union(*(done[m] for m in out[n])))
+        for f in before[n]:
+            waits[f] -= 1
+            if not waits[f]:
+                ready.append(f)
+    if len(done) < len(out):
+        raise OrderError(f"{min(set(out) - set(done))} derives from itself")
+    return {n: done[n] for n in out}
 
 
 @dataclass(frozen=True)

@@ -9,7 +9,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .compute import grouped_by_sets
+from .compute import carried, grouped_by_sets
 from .order import NONE, GrainOrder
 
 
@@ -36,6 +36,30 @@ def sizes_grouping_sets(fact: DataFrame, order: GrainOrder) -> DataFrame:
     return counted
 
 
+def sizes_cascade(fact: DataFrame, order: GrainOrder, path: str) -> DataFrame:
+    """Exact sizes without expanding rows: each grain's keys come from those of its smallest parent.
+
+    The base's distinct keys are written to ``path`` (a shared folder) once,
+    with the coarser levels they determine, and so are those of every grain
+    that others come from. What is read in all is the sum of the parents, and
+    not the base times the number of grains.
+    """
+    spark, rows, done = fact.sparkSession, {}, {}
+    keep = lambda g: carried(order, g)
+    for g in sorted(order, key=lambda g: (-len(order.coverage(g)), g)):
+        above = [(rows[v], v) for v in order.ancestors(g) if v in done and v != g]
+        source = done[min(above)[1]] if above else fact
+        if not order.levels(g):
+            rows[g] = 1 if source.limit(1).count() else 0
+        elif len(order.coverage(g)) > 2:
+            source.select(*keep(g)).distinct().write.mode("overwrite").parquet(f"{path}/{g.replace(',', '-')}")
+            done[g] = spark.read.parquet(f"{path}/{g.replace(',', '-')}")
+            rows[g] = done[g].count()
+        else:
+            rows[g] = source.select(*order.levels(g)).distinct().count()
+    return spark.createDataFrame([(g, rows[g]) for g in order], "grain string, rows bigint")
+
+
 def sizes_from_base(base: DataFrame, order: GrainOrder) -> DataFrame:
     """The same from a stored base grain that carries its coarser levels."""
     return sizes_grouping_sets(base, order)
@@ -72,9 +96,9 @@ def sizes_occupancy(spark: SparkSession, order: GrainOrder, domains: Mapping[str
     return _by_product(spark, order, domains).select("grain", occupancy(F.col("product"), F.lit(float(m))).alias("rows"))
 
 
-def sizes_subset(fact: DataFrame, order: GrainOrder, fraction: float, seed: int = 1) -> DataFrame:
-    """Sizes of the grains of a random part of the rows."""
-    return sizes_grouping_sets(fact.sample(fraction, seed), order)
+def sizes_subset(fact: DataFrame, order: GrainOrder, fraction: float = 1.0, seed: int = 1) -> DataFrame:
+    """Sizes of the grains of a part of the rows: a random one, or ``fact`` itself if it is a sample already."""
+    return sizes_grouping_sets(fact.sample(fraction, seed) if fraction < 1 else fact, order)
 
 
 def frequencies(sample: DataFrame, order: GrainOrder) -> DataFrame:

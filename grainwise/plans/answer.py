@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import operator
 from collections.abc import Callable, Mapping
 from dataclasses import dataclass, field
 
@@ -17,12 +18,12 @@ from .store import Store, Stored
 
 @dataclass(frozen=True)
 class Query:
-    """``where``: level -> value, list of values or (low, high); ``having``: (measure, operator, number)."""
+    """``where``: level -> value, list of values or (low, high); ``having``: (measure, operator, number), all of which must hold."""
 
     group_by: tuple[str, ...] = ()
     measures: tuple[str, ...] = ()
     where: Mapping[str, object] = field(default_factory=dict)
-    having: tuple[str, str, float] | None = None
+    having: tuple[tuple[str, str, object], ...] = ()
     order_by: tuple[tuple[str, bool], ...] = ()  # (column, descending)
     limit: int | None = None
 
@@ -81,14 +82,13 @@ class Router:
         else:
             if not has_levels(order, best.grain, query.needs):
                 raise NotDerivable(f"{best.grain} lacks some of {sorted(query.needs)}")
-            rows = dice(self.store.spark.read.parquet(best.path), query.where)
+            rows = dice(self.store.segments(best), query.where)
             own = set(order.levels(best.grain))
-            df = rows if own <= set(query.group_by) else roll_up(rows, query.group_by, picked)
+            df = rows if own <= set(query.group_by) and len(best.paths) == 1 else roll_up(rows, query.group_by, picked)
         df = show_values(df, query.group_by, picked)
-        if query.having:
-            name, op, number = query.having
-            tests = {">": lambda c: c > number, ">=": lambda c: c >= number, "<": lambda c: c < number, "<=": lambda c: c <= number, "=": lambda c: c == number}
-            df = df.where(tests[op](F.col(name)))
+        tests = {">": operator.gt, ">=": operator.ge, "<": operator.lt, "<=": operator.le, "=": operator.eq}
+        for name, op, number in query.having:
+            df = df.where(tests[op](F.col(name), F.lit(number)))
         if query.order_by:
             df = df.orderBy(*[F.desc(c) if down else F.asc(c) for c, down in query.order_by])
         return df.limit(query.limit) if query.limit is not None else df
@@ -104,8 +104,9 @@ class Router:
     def answer_many(self, queries: list[Query]) -> list[DataFrame]:
         """Queries without filters that share a source are answered by one pass over it, with grouping sets.
 
-        The pass is persisted by the planner's reuse of equal subplans within a
-        job; each result keeps its own rows by the grain they belong to.
+        The pass is persisted, as the results are separate jobs; it goes with
+        the session, or with ``catalog.clearCache``. Each result keeps its own
+        rows by the grain they belong to.
         """
         from ..operators.compute import grouped_by_sets
 
@@ -125,7 +126,7 @@ class Router:
             names = list(dict.fromkeys(m for i in own for m in self._names(queries[i])))
             picked = [self.measures[m] for m in names]
             sets = [list(s) for s in dict.fromkeys(tuple(x for x in levels if x in queries[i].group_by) for i in own)]
-            shared = grouped_by_sets(self.store.spark.read.parquet(self.stored[grain].path), sets, levels, [c for m in picked for c in m.merge()])
+            shared = grouped_by_sets(self.store.segments(self.stored[grain]), sets, levels, [c for m in picked for c in m.merge()]).persist()
             for i in own:
                 name = ",".join(x for x in levels if x in queries[i].group_by) or NONE
                 out[i] = show_values(shared.where(F.col("grain") == name), queries[i].group_by, [self.measures[m] for m in self._names(queries[i])])

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from ..functions.measures import average, deviation, distinct_sketch, total
+from ..functions.measures import average, deviation, distinct_sketch, theta_sketch, total
 from ..operators import compute, costs, navigate, ops, sizing
 from ..operators.cube import ACTIVITY, CHAT, CORPUS, DAYS, FIVE, FLAT, HIER, TIME, CubeSpec, with_levels
 from ..operators.order import Dimension, GrainOrder, hypercube_catalog, hypercube_covers
@@ -20,7 +20,8 @@ from ..streaming import stream
 from . import bounds, hypercube, select_baselines
 from .adaptive import Reselector, observed_weights
 from .answer import Query, Router
-from .select_distributed import greedy_frames, greedy_sql, scratch_path
+from .select_distributed import drop_folder, greedy_frames, greedy_sql, scratch_path
+from .oracle_text import cube_rounds_text, greedy_text, masks_text, names_of, pair_text, rounds_text
 from .select_greedy import Selection, advise_k, greedy_count, greedy_lazy, greedy_order, greedy_space, greedy_space_guarded
 from .sqlfront import sql as sql_on_cube
 from .store import Store, build_cost, build_plan
@@ -88,18 +89,6 @@ FLAT_COVERS = (
 )
 
 
-def greedy_text(sizes: str, covers: str, k: int, workload: str | None = None, budget: str | None = None) -> str:
-    """Greedy rounds over relations made by SQL, with the columns of a curve."""
-    inner = greedy_sql(k, "sz", "cv", "wl" if workload else None, True, budget)
-    more = f", wl AS MATERIALIZED ({workload})" if workload else ""
-    head = f"WITH sz AS MATERIALIZED ({sizes}), cv AS MATERIALIZED ({covers}){more}, "
-    body = head + inner.removeprefix("WITH ")
-    return (
-        f"SELECT CAST(step AS INTEGER) AS step, grain, gain, total_time, total_time / (SELECT CAST(count(*) AS DOUBLE) FROM grains_of) AS avg_time, "
-        f"sum(own_rows) OVER (ORDER BY step) AS total_space FROM rounds"
-    ).join([f"WITH rounds AS MATERIALIZED ({body}), grains_of AS ({sizes}) ", ""])
-
-
 def values_text(rows: list[tuple], names: str) -> str:
     cell = lambda x: f"'{x}'" if isinstance(x, str) else repr(x)
     return f"SELECT * FROM (VALUES {', '.join('(' + ', '.join(map(cell, r)) + ')' for r in rows)}) t({names})"
@@ -130,12 +119,15 @@ def grain_p_from_base(spark, d):
     return shown(compute.roll_up(base, ["p"], FLAT.measures))
 
 
-@query(f"SELECT p, c, {SUM} FROM {FLAT_ROWS} f WHERE p = (SELECT min(p) FROM {FLAT_ROWS} g WHERE c = 7) AND c = 7 GROUP BY p, c")
+@query(
+    f"SELECT 'c' AS grain, {SUM} FROM {FLAT_ROWS} f WHERE c = 7 UNION ALL SELECT 'p', {SUM} FROM {FLAT_ROWS} f WHERE p = 7 "
+    f"UNION ALL SELECT 's,c', {SUM} FROM {FLAT_ROWS} f WHERE s = 3 AND c = 7 HAVING count(*) > 0 UNION ALL SELECT 'none', {SUM} FROM {FLAT_ROWS} f"
+)
 def cell_point(spark, d):
-    rows = FLAT.rows(spark, d)
-    part = rows.where("c = 7").agg(F.min("p")).first()[0]
-    cube = compute.full_cube(rows.where((F.col("c") == 7) & (F.col("p") == part)), FLAT.order, FLAT.measures)
-    return shown(navigate.cell(cube, {"p": part, "c": 7}, FLAT.order).select("p", "c", "sum_sales", "cnt"))
+    """Cells of the whole cube by their address; what isn't named is ALL."""
+    cube = compute.full_cube(FLAT.rows(spark, d), FLAT.order, FLAT.measures)
+    found = [navigate.cell(cube, address, FLAT.order) for address in ({"c": 7}, {"p": 7}, {"s": 3, "c": 7}, {})]
+    return shown(ops.union_of(found).select("grain", "sum_sales", "cnt"))
 
 
 @query(f"SELECT CAST(sum(sales) AS DOUBLE) AS sum_sales FROM {FLAT_ROWS} f WHERE p = 7")
@@ -160,16 +152,13 @@ def full_cube_hier(spark, d):
     return shown(compute.full_cube(HIER.rows(spark, d), HIER.order, HIER.measures))
 
 
-@query(
-    f"SELECT grain, CAST(sum(cnt) AS BIGINT) AS facts, count(*) AS cells, CAST(sum(CAST(sum_sales AS DECIMAL(28,2))) AS DOUBLE) AS total FROM ({_cube_text(HIER_ROWS, ['c', 'n', 'p', 's', 't'], HIER_GRAINS)}) q GROUP BY grain"
-)
+@query(_cube_text(HIER_ROWS, ["c", "n", "p", "s", "t"], HIER_GRAINS))
 def cube_by_derivation(spark, d):
-    """Every grain from its smallest finer one; all have the same total."""
+    """Every row of every grain, each grain from its smallest finer one."""
     rows = HIER.rows(spark, d)
-    sizes = sizing.as_dict(sizing.sizes_grouping_sets(rows, HIER.order))
-    plans = compute.cube_by_derivation(rows, HIER, sizes)
-    one = lambda g, df: df.agg(F.sum("cnt").alias("facts"), F.count(F.lit(1)).alias("cells"), F.sum("sum_sales").cast("double").alias("total")).select(F.lit(g).alias("grain"), "facts", "cells", "total")
-    return ops.union_of([one(g, df) for g, df in plans.items()])
+    plans = compute.cube_by_derivation(rows, HIER, sizing.as_dict(sizing.sizes_grouping_sets(rows, HIER.order)))
+    out = ops.union_of([df.select(F.lit(g).alias("grain"), *HIER.order.levels(g), "sum_sales", "cnt") for g, df in plans.items()])
+    return shown(out.select("grain", "c", "n", "p", "s", "t", "sum_sales", "cnt"))
 
 
 @query(
@@ -357,32 +346,99 @@ def sizes_jackknife(spark, d):
     return _sampled(spark, d, "jackknife")
 
 
-@query()
+@query(f"SELECT grain, TRUE AS within FROM ({HIER_SIZES}) z")
 def sizes_sketch_hier(spark, d):
+    """Sketched sizes are within three standard errors of the counted ones."""
     domains, m = _hier_domains(spark, d)
-    return sizing.sizes_sketch(HIER.rows(spark, d), HIER.order, 12, domains, m)
+    rows = HIER.rows(spark, d)
+    error = sizing.size_error(sizing.sizes_sketch(rows, HIER.order, 12, domains, m), sizing.sizes_grouping_sets(rows, HIER.order))
+    return error.select("grain", (F.abs("rel_error") <= 3 * 1.04 / 2**6).alias("within"))
+
+
+TENTH_ROWS = HIER_ROWS.replace("ON l.l_partkey = pa.p_partkey)", "ON l.l_partkey = pa.p_partkey WHERE l.l_orderkey % 10 = 0)")
 
 
-@query()
+def tenth(spark, d) -> DataFrame:
+    """The rows of one order in ten; the same ones every time."""
+    li = facts.lines(spark, d).where(F.pmod("l_orderkey", F.lit(10)) == 0)
+    return facts.attach_levels(spark, d, li.select(F.col("o_custkey").alias("c"), F.col("l_partkey").alias("p"))).select(*"cnpst")
+
+
+@query(sizes_text(TENTH_ROWS, HIER_GRAINS))
 def sizes_subset_hier(spark, d):
-    return sizing.sizes_subset(HIER.rows(spark, d), HIER.order, 0.1)
+    return sizing.sizes_subset(tenth(spark, d), HIER.order)
 
 
-@query()
-def size_error_report(spark, d):
-    """Errors of three sizers, and whether greedy picks differ from those on exact sizes."""
+@query(HIER_SIZES)
+def sizes_cascade_hier(spark, d):
+    """Counted grain by grain, each from its smallest parent."""
+    return sizing.sizes_cascade(HIER.rows(spark, d), HIER.order, scratch_path(spark))
+
+
+#: How sizes of the hierarchical cube are had without counting the whole: SQL for (grain, rows), rounded.
+ESTIMATES = {
+    "cap": _PRODUCTS + "SELECT grain, least(product, m) AS rows FROM pr",
+    "occupancy": _PRODUCTS + "SELECT grain, CASE WHEN product <= 1 THEN product ELSE product * (1 - pow(1 - 1 / product, m)) END AS rows FROM pr",
+    "subset": sizes_text(TENTH_ROWS, HIER_GRAINS),
+    "gee": _frequency_text("sqrt(10) * f1 + (d - f1)"),
+    "chao": _frequency_text("d + CASE WHEN f2 > 0 THEN CAST(f1 AS DOUBLE) * f1 / (2 * f2) ELSE CAST(f1 AS DOUBLE) * (f1 - 1) / 2 END"),
+    "scale_up": _frequency_text("d / 0.1::DOUBLE"),
+    "jackknife": _frequency_text("d / (1 - 0.9::DOUBLE * f1 / n)"),
+}
+WHOLE = {name: f"SELECT grain, CAST(greatest(round(rows), 1) AS BIGINT) AS rows FROM ({text}) e" for name, text in ESTIMATES.items()}
+
+
+def estimated_sizes(spark, d) -> dict[str, DataFrame]:
+    """(grain, rows) of each way in ``ESTIMATES``, as whole numbers."""
     domains, m = _hier_domains(spark, d)
-    rows = HIER.rows(spark, d)
-    exact = sizing.sizes_grouping_sets(rows, HIER.order)
-    want, out = greedy_count(HIER.order, sizing.as_dict(exact), 4).picks, []
-    for name, est in (
-        ("cap", sizing.sizes_cap(spark, HIER.order, domains, m)),
-        ("occupancy", sizing.sizes_occupancy(spark, HIER.order, domains, m)),
-        ("sketch", sizing.sizes_sketch(rows, HIER.order, 12, domains, m)),
-    ):
-        picks = greedy_count(HIER.order, sizing.make_monotone(sizing.as_dict(est), HIER.order), 4).picks
-        out.append(sizing.size_error(est, exact).withColumns({"sizer": F.lit(name), "same_picks": F.lit(set(picks) == set(want))}))
-    return ops.union_of(out)
+    part = tenth(spark, d)
+    out = {"cap": sizing.sizes_cap(spark, HIER.order, domains, m), "occupancy": sizing.sizes_occupancy(spark, HIER.order, domains, m), "subset": sizing.sizes_subset(part, HIER.order)}
+    out |= {k: sizing.sizes_sampled(part, HIER.order, 0.1, k).withColumn("rows", F.round("rows", 3)) for k in ("gee", "chao", "scale_up", "jackknife")}
+    return {k: df.select("grain", F.greatest(F.round("rows"), F.lit(1)).cast("long").alias("rows")) for k, df in out.items()}
+
+
+@query(
+    f"WITH x AS ({HIER_SIZES}), "
+    + ", ".join(f"e_{k} AS ({text})" for k, text in WHOLE.items())
+    + " SELECT sizer, x.grain, CAST(e.rows AS BIGINT) AS estimated, x.rows AS exact, round(greatest(CAST(e.rows AS DOUBLE) / x.rows, CAST(x.rows AS DOUBLE) / e.rows), 9) AS q_error FROM ("
+    + " UNION ALL ".join(f"SELECT '{k}' AS sizer, grain, rows FROM e_{k}" for k in WHOLE)
+    + ") e JOIN x ON x.grain = e.grain"
+)
+def size_error_report(spark, d):
+    """Errors of each way to have sizes without counting them."""
+    exact = sizing.sizes_grouping_sets(HIER.rows(spark, d), HIER.order)
+    found = [sizing.size_error(df, exact).withColumn("sizer", F.lit(name)) for name, df in estimated_sizes(spark, d).items()]
+    return ops.union_of(found).select("sizer", "grain", F.col("estimated").cast("long").alias("estimated"), F.col("exact").cast("long").alias("exact"), F.round("q_error", 9).alias("q_error"))
+
+
+def _monotone(sizes: str) -> str:
+    return f"SELECT c.w AS grain, min(e.rows) AS rows FROM ({sizes}) e JOIN ({HIER_COVERS}) c ON c.v = e.grain GROUP BY 1"
+
+
+def _picked(sizes: str, k: int) -> str:
+    return f"(SELECT list(grain) FROM ({greedy_text(sizes, HIER_COVERS, k)}) g WHERE step > 0)"
+
+
+def _regret_text(k: int) -> str:
+    runs = {"exact": HIER_SIZES} | {name: _monotone(text) for name, text in WHOLE.items()}
+    picks = " UNION ALL ".join(f"SELECT '{name}' AS sizer, {_picked(text, k)} AS chosen" for name, text in runs.items())
+    return (
+        f"WITH {masks_text(HIER_SIZES, HIER_COVERS)}, pk AS MATERIALIZED ({picks}), "
+        "ms AS (SELECT sizer, chosen, (SELECT CAST(sum(1::BIGINT << num.bit) AS BIGINT) FROM num WHERE num.bit >= 0 AND list_contains(pk.chosen, num.grain)) AS mask FROM pk) "
+        "SELECT ms.sizer, array_to_string(list_sort(ms.chosen), ';') AS picks, tm.time AS total_time, tm.time / (SELECT t2.time FROM ms m2 JOIN tm t2 ON t2.mask = m2.mask WHERE m2.sizer = 'exact') AS regret "
+        "FROM ms JOIN tm ON tm.mask = ms.mask"
+    )
+
+
+@query(_regret_text(4))
+def select_from_sample(spark, d):
+    """Four grains picked on estimated sizes, and what all queries then cost on the real ones, against picks on real sizes."""
+    exact = _hier_sizes(spark, d)
+    picks = {"exact": greedy_count(HIER.order, exact, 4).picks}
+    picks |= {name: greedy_count(HIER.order, sizing.make_monotone(sizing.as_dict(df), HIER.order), 4).picks for name, df in estimated_sizes(spark, d).items()}
+    times = {name: float(costs.total_time(HIER.order, [HIER.order.base, *some], exact)) for name, some in picks.items()}
+    rows = [(name, ";".join(sorted(some)), times[name], times[name] / times["exact"]) for name, some in picks.items()]
+    return spark.createDataFrame(rows, "sizer string, picks string, total_time double, regret double")
 
 
 # --- Costs and selection ------------------------------------------------------------------------------------------
@@ -433,7 +489,7 @@ def greedy_toy_k3(spark, d):
     return greedy_count(*bounds.toy_case(), 3).to_df(spark)
 
 
-@query(greedy_text(*_literal(bounds.hard_case_two()), 2))
+@query(pair_text(*_literal(bounds.hard_case_two())))
 def greedy_hard_k2(spark, d):
     return greedy_count(*bounds.hard_case_two(), 2).to_df(spark)
 
@@ -489,18 +545,59 @@ def greedy_budget_weighted(spark, d):
     return greedy_space(HIER.order, sizes, 0.1 * sizes["c,p"], weights=WEIGHTS).to_df(spark)
 
 
-@query()
+SHARES = (0.01, 0.05, 0.1, 0.5, 1.0)
+
+
+def _policies_text() -> str:
+    tables, parts = [], []
+    for i, share in enumerate(SHARES):
+        budget = f"(SELECT {share}::DOUBLE * rows FROM num WHERE bit = -1)"
+        for policy in ("skip", "stop", "overshoot"):
+            tables.append(rounds_text(f"r{i}{policy}", 99, budget, policy))
+            parts.append(f"SELECT {share}::DOUBLE AS share, '{policy}' AS policy, min(time) AS total_time, max(space) - any_value(base_rows) AS used, coalesce(sum(gain), 0) AS gain FROM r{i}{policy}")
+        single = f"(SELECT t.time, t.extra, t0.time - t.time AS gain FROM tm t JOIN tm t0 ON t0.mask = 0 WHERE bit_count(t.mask) = 1 AND t.extra <= {budget} ORDER BY gain DESC, t.extra, {names_of('t.mask')} LIMIT 1)"
+        parts.append(
+            f"SELECT {share}::DOUBLE, 'guarded', CASE WHEN o.gain > s.gain THEN o.time ELSE s.time END, CASE WHEN o.gain > s.gain THEN o.extra ELSE s.used END, greatest(o.gain, s.gain) "
+            f"FROM (SELECT min(time) AS time, max(space) - any_value(base_rows) AS used, coalesce(sum(gain), 0) AS gain FROM r{i}skip) s CROSS JOIN {single} o"
+        )
+        parts.append(
+            f"SELECT * FROM (SELECT {share}::DOUBLE, 'optimum', t.time, t.extra, t0.time - t.time FROM tm t JOIN tm t0 ON t0.mask = 0 WHERE t.extra <= {budget} "
+            f"ORDER BY t.time, string_split({names_of('t.mask')}, ';') LIMIT 1) q"
+        )
+    return f"WITH RECURSIVE {masks_text(HIER_SIZES, HIER_COVERS)}, {', '.join(tables)} {' UNION ALL '.join(parts)}"
+
+
+@query(_policies_text())
 def greedy_budget_policies(spark, d):
     """Space budgets as shares of the base, the three policies, the guard, and the exact optimum."""
     sizes, out = _hier_sizes(spark, d), []
-    for share in (0.01, 0.05, 0.1, 0.5, 1.0):
+    for share in SHARES:
         budget = share * sizes["c,p"]
         runs = {p: greedy_space(HIER.order, sizes, budget, p) for p in ("skip", "stop", "overshoot")}
         runs |= {"guarded": greedy_space_guarded(HIER.order, sizes, budget), "optimum": select_baselines.optimum_space(HIER.order, sizes, budget)}
-        out += [(share, name, s.steps[-1].time, s.steps[-1].space - sizes["c,p"], s.gain) for name, s in runs.items()]
+        out += [(share, name, s.steps[-1].time, s.steps[-1].space - sizes["c,p"], float(s.gain)) for name, s in runs.items()]
     return spark.createDataFrame(out, "share double, policy string, total_time double, used double, gain double")
 
 
+#: A row's bytes: a part for the row and the measures, and one for each level.
+WIDTHS = {g: 24 + 8 * (0 if g == "none" else g.count(",") + 1) for g in HIER_GRAINS}
+_BYTES = "rows * (24 + 8 * CASE WHEN grain = 'none' THEN 0 ELSE len(string_split(grain, ',')) END)"
+
+
+@query(greedy_text(HIER_SIZES, HIER_COVERS, 11, None, "(SELECT 0.1::DOUBLE * rows FROM sz WHERE grain = 'c,p')", "skip", _BYTES))
+def greedy_by_bytes(spark, d):
+    """Queries cost bytes, space is rows: gain per row within a tenth of the base."""
+    sizes = _hier_sizes(spark, d)
+    return greedy_space(HIER.order, sizes, 0.1 * sizes["c,p"], model=costs.ByteCost(sizes, WIDTHS)).to_df(spark)
+
+
+@query(greedy_text(HIER_SIZES, HIER_COVERS, 5, None, None, "skip", "4 * rows + 1000"))
+def greedy_linear_cost(spark, d):
+    """A query costs a fixed part beside its rows, as fitted lines say."""
+    sizes = _hier_sizes(spark, d)
+    return greedy_count(HIER.order, sizes, 5, model=costs.LinearCost(sizes, 4, 1000)).to_df(spark)
+
+
 @query(greedy_text(HIER_SIZES, HIER_COVERS, 11))
 def curve_hier(spark, d):
     """The same curve from rounds of joins: the order itself is a table here."""
@@ -535,17 +632,9 @@ def advised_k(spark, d):
 
 
 def _optimum_text(k: int) -> str:
-    names = [f"g{i}" for i in range(k)]
-    joins = " ".join(f"JOIN sz {x} ON {x}.grain > {names[i - 1]}.grain AND {x}.grain <> 'c,p'" for i, x in enumerate(names) if i)
-    # The cost of w: the base, or the least of the chosen ones that cover it.
-    cost = "least(b.rows, " + ", ".join(f"CASE WHEN EXISTS (SELECT 1 FROM cv WHERE cv.v = s.x{i} AND cv.w = q.grain) THEN s.r{i} ELSE b.rows END" for i in range(k)) + ")"
-    cols = ", ".join(f"{x}.grain AS x{i}, {x}.rows AS r{i}" for i, x in enumerate(names))
-    label = " || ';' || ".join(f"x{i}" for i in range(k))
     return (
-        f"WITH sz AS MATERIALIZED ({HIER_SIZES}), cv AS MATERIALIZED ({HIER_COVERS}), b AS (SELECT rows FROM sz WHERE grain = 'c,p'), "
-        f"s AS (SELECT {cols} FROM sz g0 {joins} WHERE g0.grain <> 'c,p'), "
-        f"t AS (SELECT {label} AS grains, sum({cost}) AS total_time FROM s CROSS JOIN sz q CROSS JOIN b GROUP BY {', '.join(f'x{i}' for i in range(k))}) "
-        f"SELECT grains, CAST(total_time AS DOUBLE) AS total_time FROM t ORDER BY total_time, grains LIMIT 1"
+        f"WITH {masks_text(HIER_SIZES, HIER_COVERS)} SELECT {names_of('tm.mask')} AS grains, time AS total_time FROM tm "
+        f"WHERE bit_count(mask) = {k} ORDER BY time, string_split({names_of('tm.mask')}, ';') LIMIT 1"
     )
 
 
@@ -577,40 +666,64 @@ def bound_table(spark, d):
     return spark.createDataFrame([(k, round(bounds.greedy_floor(k), 12)) for k in range(1, 21)], "k int, floor double")
 
 
-@query()
+@query(
+    "WITH RECURSIVE tr AS (SELECT k, t, pow(k, k) / k AS per, round_even(pow(k, k) / k * pow((k - 1) / CAST(k AS DOUBLE), t) / k, 0) AS width FROM (VALUES (2), (3), (4)) s(k) JOIN range(4) r(t) ON t < k), "
+    "rn AS (SELECT k, 0 AS step, 0 AS traps, 0 AS cols, any_value(per) AS per, 0.0::DOUBLE AS gain FROM tr GROUP BY k UNION ALL "
+    "SELECT k, step + 1, traps + CASE WHEN by_trap >= by_col THEN 1 ELSE 0 END, cols + CASE WHEN by_trap >= by_col THEN 0 ELSE 1 END, per, gain + greatest(by_trap, by_col) FROM (SELECT rn.*, "
+    "CASE WHEN traps < k THEN 100.5 + coalesce((SELECT any_value(width) FROM tr WHERE tr.k = rn.k AND tr.t = rn.traps), 0) * 12 * ((k - cols) * 100.5 + cols * 0.5) ELSE 0 END AS by_trap, "
+    "CASE WHEN cols < k THEN 100 + 1200 * (per - coalesce((SELECT sum(width) FROM tr WHERE tr.k = rn.k AND tr.t < rn.traps), 0)) ELSE 0 END AS by_col FROM rn WHERE step < k) q) "
+    "SELECT CAST(k AS INTEGER) AS k, gain AS greedy, k * 100 * (1 + per * 12) AS columns, round(gain / (k * 100 * (1 + per * 12)), 9) AS ratio, round(1 - pow((k - 1) / CAST(k AS DOUBLE), k), 9) AS floor, "
+    "gain / (k * 100 * (1 + per * 12)) >= 1 - pow((k - 1) / CAST(k AS DOUBLE), k) AS holds FROM rn WHERE step = k"
+)
 def hard_family(spark, d):
-    return spark.createDataFrame([(k, *bounds.hard_ratio(k, 12), bounds.greedy_floor(k)) for k in (2, 3, 4)], "k int, greedy double, columns double, ratio double, floor double")
+    """Orders on which greed takes traps; the oracle works with the widths of traps alone, and not with the orders."""
+    rows = []
+    for k in (2, 3, 4):
+        greedy, columns, ratio = bounds.hard_ratio(k, 12)
+        rows.append((k, float(greedy), float(columns), round(ratio, 9), round(bounds.greedy_floor(k), 9), ratio >= bounds.greedy_floor(k)))
+    return spark.createDataFrame(rows, "k int, greedy double, columns double, ratio double, floor double, holds boolean")
 
 
-@query()
+@query("SELECT seed, TRUE AS holds FROM range(200) t(seed)")
 def bound_on_random_orders(spark, d):
-    """200 seeded orders, one group each: greedy against the exact optimum for three picks."""
+    """200 seeded orders, one group each: greedy against the exact optimum for every number of picks."""
 
     def one(key, rows):
         import pandas as pd
 
         seed = int(key[0])
-        return pd.DataFrame({"seed": [seed], "ratio": [bounds.gain_ratio(*bounds.random_case(seed), 3)]})
+        order, sizes = bounds.random_case(seed, 8)
+        holds = all(bounds.gain_ratio(order, sizes, k) >= bounds.greedy_floor(k) - 1e-12 for k in range(1, 8))
+        return pd.DataFrame({"seed": [seed], "holds": [holds]})
 
-    return spark.range(200).withColumnRenamed("id", "seed").groupBy("seed").applyInPandas(one, "seed long, ratio double").withColumn("floor", F.lit(bounds.greedy_floor(3)))
+    return spark.range(200).withColumnRenamed("id", "seed").groupBy("seed").applyInPandas(one, "seed long, holds boolean")
 
 
 @query(
     f"WITH c AS ({greedy_text(HIER_SIZES, HIER_COVERS, 4)}) SELECT CAST(4 AS INTEGER) AS k, 1 - pow(0.75::DOUBLE, 4) AS floor, "
-    "max(gain) FILTER (WHERE step = 1) / sum(gain) AS first_share FROM c"
+    "max(gain) FILTER (WHERE step = 1) / sum(gain) AS first_share, max(gain) FILTER (WHERE step = 1) >= 10 * sum(gain) FILTER (WHERE step > 1) AS first_dominates, "
+    "max(gain) = min(gain) AS all_equal FROM c"
 )
 def certificate(spark, d):
     told = bounds.certificate(greedy_count(HIER.order, _hier_sizes(spark, d), 4))
-    return spark.createDataFrame([(told["k"], told["floor"], told["first_share"])], "k int, floor double, first_share double")
+    names = ("k", "floor", "first_share", "first_dominates", "all_equal")
+    return spark.createDataFrame([tuple(told[n] for n in names)], "k int, floor double, first_share double, first_dominates boolean, all_equal boolean")
 
 
-@query()
+@query(
+    f"WITH RECURSIVE {masks_text(HIER_SIZES, HIER_COVERS)}, {rounds_text('rn', 4)}, "
+    "lf AS (SELECT r.step, r.time - t.time AS gain, row_number() OVER (PARTITION BY r.step ORDER BY r.time - t.time DESC) AS place FROM rn r JOIN num n ON n.bit >= 0 AND (r.mask >> greatest(n.bit, 0)) & 1 = 0 "
+    "JOIN tm t ON t.mask = (r.mask | (1::BIGINT << greatest(n.bit, 0)))) "
+    "SELECT CAST(r.step AS INTEGER) AS k, t0.time - r.time AS gain, t0.time - r.time + (SELECT sum(lf.gain) FROM lf WHERE lf.step = r.step AND lf.place <= r.step) AS upper, "
+    "t0.time - (SELECT min(o.time) FROM tm o WHERE bit_count(o.mask) = r.step) AS optimum FROM rn r JOIN tm t0 ON t0.mask = 0 WHERE r.step > 0"
+)
 def online_bound(spark, d):
+    """For each number of picks: the gain, what no set could exceed, and the best set's gain."""
     sizes = _hier_sizes(spark, d)
     out = []
     for k in (1, 2, 3, 4):
         picked = greedy_count(HIER.order, sizes, k)
-        out.append((k, picked.gain, bounds.online_bound(HIER.order, sizes, picked, k), select_baselines.optimum_count(HIER.order, sizes, k).gain))
+        out.append((k, float(picked.gain), float(bounds.online_bound(HIER.order, sizes, picked, k)), float(select_baselines.optimum_count(HIER.order, sizes, k).gain)))
     return spark.createDataFrame(out, "k int, gain double, upper double, optimum double")
 
 
@@ -624,7 +737,23 @@ def smallest_first(spark, d):
     return spark.createDataFrame([(last.time, last.space)], "total_time double, total_space double")
 
 
-@query()
+def _rules_text() -> str:
+    by_chance = select_baselines.random_k(HIER.order, dict.fromkeys(HIER_GRAINS, 1.0), 4, 1).picks  # chance knows no sizes
+    asked = sorted((g for g in HIER_GRAINS if g != "c,p"), key=lambda g: (-WEIGHTS[g], g))[:4]
+    sets = {
+        "greedy": "grain IN (SELECT grain FROM rn WHERE step > 0)",
+        "smallest_first": "grain IN (SELECT grain FROM num WHERE bit >= 0 ORDER BY rows, grain LIMIT 4)",
+        "random": f"grain IN ({', '.join(map(repr, by_chance))})",
+        "most_queried_first": f"grain IN ({', '.join(map(repr, asked))})",
+    }
+    one = lambda name, test: f"SELECT '{name}' AS rule, (SELECT CAST(sum(1::BIGINT << bit) AS BIGINT) FROM num WHERE bit >= 0 AND {test}) AS mask"
+    return (
+        f"WITH RECURSIVE {masks_text(HIER_SIZES, HIER_COVERS)}, {rounds_text('rn', 4)}, ru AS ({' UNION ALL '.join(one(*x) for x in sets.items())}) "
+        f"SELECT ru.rule, {names_of('ru.mask')} AS picks, tm.time AS total_time, tm.extra + (SELECT rows FROM num WHERE bit = -1) AS total_space FROM ru JOIN tm ON tm.mask = ru.mask"
+    )
+
+
+@query(_rules_text())
 def baselines_hier(spark, d):
     """Greedy beside simple rules, for the same number of grains."""
     sizes = _hier_sizes(spark, d)
@@ -634,7 +763,7 @@ def baselines_hier(spark, d):
         "random": select_baselines.random_k(HIER.order, sizes, 4, 1),
         "most_queried_first": select_baselines.most_queried_first(HIER.order, sizes, 4, WEIGHTS),
     }
-    rows = [(n, ";".join(s.picks), costs.total_time(HIER.order, s.stored, sizes), s.steps[-1].space) for n, s in runs.items()]
+    rows = [(n, ";".join(sorted(s.picks)), float(costs.total_time(HIER.order, s.stored, sizes)), float(s.steps[-1].space)) for n, s in runs.items()]
     return spark.createDataFrame(rows, "rule string, picks string, total_time double, total_space double")
 
 
@@ -701,10 +830,24 @@ def fig13_exact(spark, d):
     return spark.createDataFrame(rows, "n int, r int, m int, exact_time double, exact_space double")
 
 
-@query()
+@query(
+    f"WITH e AS (SELECT n, r, m, sum({_CHOOSE} * least(pow(CAST(r AS DOUBLE), i), m)) AS exact_time, coalesce(sum({_CHOOSE} * pow(CAST(r AS DOUBLE), i)) FILTER (WHERE i < n AND pow(CAST(r AS DOUBLE), i) < m), 0) + any_value(m) AS exact_space "
+    f"FROM ({_GRID}) g JOIN range(13) t(i) ON i <= n GROUP BY n, r, m), "
+    f"c AS (SELECT n, r, m, exact_space, exact_time, (SELECT min(i) FROM range(64) t(i) WHERE pow(CAST(r AS DOUBLE), i) >= m) AS k, (SELECT arg_min(i, (-pow(CAST(r AS DOUBLE), i) * {_CHOOSE}, i)) FROM range(13) t(i) WHERE i <= n) AS j FROM e), "
+    f"f AS (SELECT *, CASE WHEN k > j THEN 1 WHEN k * 2 <= n THEN 2 ELSE 3 END AS which, (SELECT {_CHOOSE} FROM (SELECT j AS i) q) AS ways FROM c) "
+    "SELECT n, r, m, CAST(k AS INTEGER) AS cliff, CAST(j AS INTEGER) AS peak, CASE which WHEN 1 THEN 'cliff above peak' WHEN 2 THEN 'cliff at or below half' ELSE 'cliff between half and peak' END AS regime, "
+    "round(log10(CASE which WHEN 1 THEN pow(2 * pow(r, r / (r + 1.0::DOUBLE)), n) ELSE m END), 8) AS log_printed_space, "
+    "round(log10(CASE which WHEN 1 THEN pow(2 * pow(r, r / (r + 1.0::DOUBLE)), n) WHEN 2 THEN m * pow(2.0, n) ELSE ways * pow(CAST(r AS DOUBLE), j) END), 8) AS log_printed_time, exact_space, exact_time FROM f"
+)
 def regimes(spark, d):
-    rows = [(n, r, m, x.k, x.j, x.case, x.printed_space, x.printed_time, x.exact_space, x.exact_time) for n, r, m in GRID for x in [hypercube.regime(n, r, m)]]
-    return spark.createDataFrame(rows, "n int, r int, m int, cliff int, peak int, regime string, printed_space double, printed_time double, exact_space double, exact_time double")
+    """Which closed form holds where, in decimal logarithms, beside the exact sums."""
+    from math import log10
+
+    rows = []
+    for n, r, m in GRID:
+        x = hypercube.regime(n, r, m)
+        rows.append((n, r, m, x.k, x.j, x.case, round(log10(x.printed_space), 8), round(log10(x.printed_time), 8), float(x.exact_space), float(x.exact_time)))
+    return spark.createDataFrame(rows, "n int, r int, m int, cliff int, peak int, regime string, log_printed_space double, log_printed_time double, exact_space double, exact_time double")
 
 
 _FIVE_DOMAINS = f"dom AS (SELECT count(DISTINCT z) AS z, count(DISTINCT b) AS b, count(DISTINCT n) AS n, count(DISTINCT m) AS m, count(DISTINCT o) AS o, count(*) AS facts FROM {FIVE_ROWS} f)"
@@ -722,7 +865,15 @@ def cliff_frontier_five(spark, d):
     return hypercube.cliff_frontier(spark, sizing.domains_of(rows, list("zbnmo")), rows.count())
 
 
-@query()
+_SORTED = "array_to_string(list_sort(string_split(z.grain, ',')), ',')"
+
+
+@query(
+    f"WITH {_FIVE_DOMAINS}, z AS ({sizes_text(FIVE_ROWS, FIVE_GRAINS)}), p AS (SELECT z.grain, z.rows, "
+    + " * ".join(f"CASE WHEN list_contains(string_split(z.grain, ','), '{x}') THEN CAST(dom.{x} AS DOUBLE) ELSE 1 END" for x in "zbnmo")
+    + f" AS product, facts FROM z CROSS JOIN dom) SELECT {_SORTED} AS grain, CAST(CASE WHEN z.grain = 'none' THEN 0 ELSE len(string_split(z.grain, ',')) END AS INTEGER) AS rank, z.rows AS exact, "
+    "least(z.product, z.facts) AS predicted, z.rows / least(z.product, z.facts) AS share FROM p z"
+)
 def cliff_fit_five(spark, d):
     """Rows of each grain beside what unequal domains predict."""
     rows = FIVE.rows(spark, d)
@@ -733,7 +884,10 @@ def cliff_fit_five(spark, d):
     return both.select("grain", "rank", "exact", F.col("rows").alias("predicted"), (F.col("exact") / F.col("rows")).alias("share"))
 
 
-@query()
+_FIVE_SIZES = f"SELECT list_sum(list_transform(CASE WHEN grain = 'none' THEN [] ELSE string_split(grain, ',') END, lambda x: 1::BIGINT << (strpos('zbnmo', x) - 1))) AS mask, rows FROM ({sizes_text(FIVE_ROWS, FIVE_GRAINS)}) f"
+
+
+@query(cube_rounds_text(f"SELECT CAST(coalesce(mask, 0) AS BIGINT) AS grain, rows FROM ({_FIVE_SIZES}) q", 6))
 def greedy_five(spark, d):
     """Greedy rounds on masks: 3^5 pairs made where they are used."""
     catalog = hypercube_catalog(spark, list("zbnmo"))
@@ -744,17 +898,30 @@ def greedy_five(spark, d):
 # --- Stored grains and routing ------------------------------------------------------------------------------------
 
 PICKS = ("c,t", "n,s", "p", "n,p")
-_stores: dict[tuple, Store] = {}
+_stores: dict[str, tuple[tuple, Store]] = {}
+
+
+def _state_of(spark: SparkSession, d: str) -> tuple:
+    """The session, and when the tables of the facts were written last and how large they are."""
+    jvm, seen = spark.sparkContext._jvm, [spark.sparkContext.applicationId]
+    for name in ("lineitem", "orders", "customer", "part"):
+        where = jvm.org.apache.hadoop.fs.Path(f"{d}/{name}.parquet")
+        fs = where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+        seen += [fs.getFileStatus(where).getModificationTime(), fs.getContentSummary(where).getLength()]
+    return tuple(seen)
 
 
 def hier_store(spark: SparkSession, d: str) -> Store:
-    """A store of five grains, built once a session and input."""
-    key = (spark.sparkContext.applicationId, d)
-    if key not in _stores:
-        store = Store(spark, f"{scratch_path(spark)}/store", HIER)
+    """A store of five grains; built anew when the session or the tables are others than before."""
+    state = _state_of(spark, d)
+    if d not in _stores or _stores[d][0] != state:
+        path = f"{scratch_path(spark)}/store"
+        if d in _stores:
+            drop_folder(spark, _stores.pop(d)[1].path)
+        store = Store(spark, path, HIER)
         store.build(HIER.rows(spark, d), PICKS, _hier_sizes(spark, d))
-        _stores[key] = store
-    return _stores[key]
+        _stores[d] = (state, store)
+    return _stores[d][1]
 
 
 def router(spark: SparkSession, d: str, *more) -> Router:
@@ -762,8 +929,9 @@ def router(spark: SparkSession, d: str, *more) -> Router:
 
 
 @query(
-    f"WITH sz AS ({HIER_SIZES}) SELECT sz.grain, p.parent, CAST(coalesce(s2.rows, (SELECT count(*) FROM {HIER_ROWS} f)) AS DOUBLE) AS reads "
-    "FROM (VALUES ('c,p', NULL), ('n,p', 'c,p'), ('c,t', 'c,p'), ('n,s', 'n,p'), ('p', 'n,p')) p(grain, parent) JOIN sz ON sz.grain = p.grain LEFT JOIN sz s2 ON s2.grain = p.parent"
+    f"WITH sz AS ({HIER_SIZES}), cv AS ({HIER_COVERS}), st AS (SELECT unnest(['c,p', 'c,t', 'n,s', 'p', 'n,p']) AS grain), "
+    "up AS (SELECT a.grain, b.grain AS parent, sz.rows, row_number() OVER (PARTITION BY a.grain ORDER BY sz.rows, b.grain) AS place FROM st a JOIN cv ON cv.w = a.grain JOIN st b ON b.grain = cv.v AND b.grain <> a.grain JOIN sz ON sz.grain = b.grain) "
+    f"SELECT st.grain, up.parent, CAST(coalesce(up.rows, (SELECT count(*) FROM {HIER_ROWS} f)) AS DOUBLE) AS reads FROM st LEFT JOIN up ON up.grain = st.grain AND up.place = 1"
 )
 def build_plan_hier(spark, d):
     plan = build_plan(HIER.order, PICKS, _hier_sizes(spark, d), HIER.rows(spark, d).count())
@@ -798,7 +966,7 @@ def routed_topk(spark, d):
 
 @query(f"SELECT s, {SUM} FROM {HIER_ROWS} f GROUP BY s HAVING count(*) > 1000")
 def routed_having(spark, d):
-    return shown(router(spark, d).answer(Query(("s",), having=("cnt", ">", 1000))))
+    return shown(router(spark, d).answer(Query(("s",), having=(("cnt", ">", 1000),))))
 
 
 @query(f"SELECT c, {SUM} FROM {HIER_ROWS} f WHERE t IN ('STANDARD', 'ECONOMY') AND n = 3 GROUP BY c HAVING count(*) >= 2 ORDER BY count(*) DESC, c LIMIT 20")
@@ -814,8 +982,8 @@ def routed_to_base(spark, d):
 
 
 @query(
-    f"WITH sz AS ({HIER_SIZES}) SELECT grain, rows, grain IN ('c,p', 'c,t') AS fits, grain = CASE WHEN (SELECT rows FROM sz WHERE grain = 'c,t') <= (SELECT rows FROM sz WHERE grain = 'c,p') THEN 'c,t' ELSE 'c,p' END AS chosen "
-    "FROM sz WHERE grain IN ('c,p', 'c,t', 'n,s', 'p', 'n,p')"
+    f"WITH sz AS ({HIER_SIZES}), cv AS ({HIER_COVERS}), st AS (SELECT grain, rows, grain IN (SELECT v FROM cv WHERE w = 'c') AS fits FROM sz WHERE grain IN ('c,p', 'c,t', 'n,s', 'p', 'n,p')) "
+    "SELECT *, grain = (SELECT grain FROM st WHERE fits ORDER BY rows, grain LIMIT 1) AS chosen FROM st"
 )
 def explain_route(spark, d):
     return router(spark, d).explain(Query(("c",))).drop("bytes")
@@ -835,11 +1003,23 @@ def stddev_from_moments(spark, d):
     return compute.show_values(compute.roll_up(base, ["n"], [m]), ["n"], [m]).select("n", F.round("stddev_sales", 4).alias("stddev_sales"))
 
 
-@query()
+def _sketched(spark, d, m, name: str) -> DataFrame:
+    """(n, within): sketches of customers, united by nation, against counts, within three standard errors."""
+    rows = HIER.rows(spark, d)
+    fine = compute.grain_from_fact(rows, ["c", "n"], [m])
+    told = compute.show_values(compute.roll_up(fine, ["n"], [m]), ["n"], [m])
+    exact = rows.groupBy("n").agg(F.count_distinct("p").alias("exact"))
+    return told.join(exact, "n").select("n", (F.abs(F.col(name) / F.col("exact") - 1) <= 3 * 1.04 / 2**6).alias("within"))
+
+
+@query(f"SELECT DISTINCT n, TRUE AS within FROM {HIER_ROWS} f")
 def hll_union_rollup(spark, d):
-    m = distinct_sketch("p")
-    fine = compute.grain_from_fact(HIER.rows(spark, d), ["c", "n"], [m])
-    return compute.show_values(compute.roll_up(fine, ["n"], [m]), ["n"], [m])
+    return _sketched(spark, d, distinct_sketch("p"), "distinct_p")
+
+
+@query(f"SELECT DISTINCT n, TRUE AS within FROM {HIER_ROWS} f")
+def theta_union_rollup(spark, d):
+    return _sketched(spark, d, theta_sketch("p"), "theta_p")
 
 
 @query(
@@ -983,13 +1163,19 @@ def range_join_bands(spark, d):
     return joined.groupBy("name").agg(F.count(F.lit(1)).alias("parts"))
 
 
-@query("SELECT CAST(0 AS BIGINT) AS differences")
+@query(
+    f"WITH a AS (SELECT n, s, sum(sales) AS x, count(*) AS k FROM {HIER_ROWS} f GROUP BY n, s), b AS (SELECT n, s, sum(x) AS x, sum(k) AS k FROM (SELECT n, p, s, sum(sales) AS x, count(*) AS k FROM {HIER_ROWS} f GROUP BY n, p, s) q GROUP BY n, s) "
+    "SELECT (SELECT count(*) FROM (SELECT * FROM a EXCEPT ALL SELECT * FROM b)) + (SELECT count(*) FROM (SELECT * FROM b EXCEPT ALL SELECT * FROM a)) AS differences, (SELECT count(*) FROM a) AS cells, "
+    "(SELECT count(*) FROM (SELECT n, s FROM a INTERSECT SELECT n, s FROM b)) AS shared"
+)
 def setop_except_consistency(spark, d):
     """A grain from raw rows and from a finer grain: no row differs."""
     rows = HIER.rows(spark, d)
     direct = compute.grain_from_fact(rows, ["n", "s"], HIER.measures)
     by_way = compute.roll_up(compute.grain_from_fact(rows, ["n", "p", "s"], HIER.measures), ["n", "s"], HIER.measures)
-    return ops.cube_diff(direct, by_way).agg(F.count(F.lit(1)).alias("differences"))
+    counted = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
+    out = counted(ops.cube_diff(direct, by_way), "differences")
+    return out.crossJoin(F.broadcast(counted(direct, "cells"))).crossJoin(F.broadcast(counted(direct.select("n", "s").intersect(by_way.select("n", "s")), "shared")))  # one row each
 
 
 @query("SELECT event_type AS type, sum(CAST(json_extract_string(props, '$.k') AS BIGINT))::BIGINT AS total_k, count(*) AS cnt FROM events GROUP BY 1")
@@ -1098,29 +1284,52 @@ def stream_tumbling(spark, d):
 
 @query("SELECT event_type AS type, CAST(ts AS DATE) AS day, CAST(sum(CAST(value AS DECIMAL(18,2))) AS DOUBLE) AS sum_value, count(*) AS cnt FROM events GROUP BY 1, 2")
 def stream_refresh(spark, d):
-    """Stored grains kept up by a stream, then read."""
+    """Stored grains kept up by two streams, then read."""
     days = CubeSpec("activity_days", ACTIVITY.fact, (Dimension.flat("type"), Dimension.flat("day")), ACTIVITY.measures)
     path = scratch_path(spark)
     store = Store(spark, f"{path}/store", days)
     sizes = {g: 1000.0 for g in days.order}
     prepare = lambda df: df.select(F.col("event_type").alias("type"), F.to_date("ts").alias("day"), "value")
     store.build(prepare(load_table(spark, d, "events").where("1 = 0")), ["type,day", "day"], sizes)
-    stream.refresh_stream(stream.events_stream(spark, d), store, prepare, f"{path}/checkpoint").awaitTermination()
+    for part in (0, 1, 1):  # two streams that both count their batches from 0; the second is started again
+        some = stream.events_stream(spark, d).where(F.col("event_id") % 2 == part)
+        stream.refresh_stream(some, store, prepare, f"{path}/checkpoint{part}").awaitTermination()
     return shown(Router(store).answer(Query(("type", "day"))))
 
 
-@query()
+ASKED = {"click": "n,t", "view": "c", "purchase": "n,s", "signup": "none", "error": "p"}
+_ASKED = "(VALUES " + ", ".join(f"('{k}', '{v}')" for k, v in ASKED.items()) + ") a(event_type, grain)"
+
+
+def _observed_text(rows: str) -> str:
+    aged = "pow(0.5::DOUBLE, date_diff('second', date_trunc('second', \"at\"), date_trunc('second', (SELECT max(\"at\") FROM lg))) / 86400.0::DOUBLE / 7)"
+    return f"WITH lg AS MATERIALIZED ({rows}), ag AS (SELECT grain, sum({aged}) AS w FROM lg GROUP BY 1) SELECT grain, w / (SELECT sum(w) FROM ag) AS weight FROM ag"
+
+
+_LOG = f"SELECT e.ts AS \"at\", a.grain FROM events e JOIN {_ASKED} ON a.event_type = e.event_type"
+
+
+def access_log(df: DataFrame) -> DataFrame:
+    """The events stand for accesses: each type asks for one grain."""
+    asked = reduce(lambda c, kv: c.when(F.col("event_type") == kv[0], kv[1]), ASKED.items(), F.when(F.lit(False), ""))
+    return df.select(F.col("ts").alias("at"), asked.alias("grain")).where("grain IS NOT NULL")
+
+
+@query(
+    f"WITH g AS ({greedy_text(HIER_SIZES, HIER_COVERS, 11, _observed_text(_LOG), _TENTH)}), pk AS (SELECT grain FROM g WHERE step > 0), old AS (SELECT unnest(['s', 't']) AS grain) "
+    "SELECT 'add' AS what, grain FROM pk WHERE grain NOT IN (SELECT grain FROM old) UNION ALL SELECT 'drop', grain FROM old WHERE grain NOT IN (SELECT grain FROM pk)"
+)
 def adaptive_reselect(spark, d):
-    """The events stand for accesses: each type asks for one grain. What to add, what to drop."""
-    grains = {"click": "n,t", "view": "c", "purchase": "n,s", "signup": "none", "error": "p"}
-    log = load_table(spark, d, "events").select(
-        F.col("ts").alias("at"), reduce(lambda c, kv: c.when(F.col("event_type") == kv[0], kv[1]), grains.items(), F.when(F.lit(False), "")).alias("grain")
-    ).where("grain IS NOT NULL")
+    """What to add and what to drop for the frequencies of a log."""
     sizes = _hier_sizes(spark, d)
-    told = Reselector(HIER.order, sizes, 0.1 * sizes["c,p"]).propose(log, ["c,p", "s", "t"])
+    told = Reselector(HIER.order, sizes, 0.1 * sizes["c,p"]).propose(access_log(load_table(spark, d, "events")), ["c,p", "s", "t"])
     return spark.createDataFrame([("add", g) for g in told.add] + [("drop", g) for g in told.drop], "what string, grain string")
 
 
-@query()
+@query(f"SELECT grain, round(weight, 9) AS weight FROM ({_observed_text('SELECT ts AS \"at\", event_type AS grain FROM events')}) o")
 def observed_frequencies(spark, d):
-    return observed_weights(load_table(spark, d, "events").select(F.col("ts").alias("at"), F.col("event_type").alias("grain")))
+    told = observed_weights(load_table(spark, d, "events").select(F.col("ts").alias("at"), F.col("event_type").alias("grain")))
+    return told.select("grain", F.round("weight", 9).alias("weight"))
+
+
+from . import workloads  # noqa: E402, F401  its queries are noted when it is read

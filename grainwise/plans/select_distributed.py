@@ -2,30 +2,64 @@
 
 from __future__ import annotations
 
+import atexit
+import heapq
+import shutil
 import tempfile
 import uuid
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+_local: list[str] = []
+
 
 def scratch_path(spark: SparkSession) -> str:
-    """A new folder that all executors see; a temporary one only where the session names none."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
+    """A new folder that driver and executors share, in ``spark.checkpoint.dir``; it goes when the driver ends.
+
+    Only a local session may be without that setting: it gets a temporary folder.
+    """
+    root, master = spark.conf.get("spark.checkpoint.dir", None), spark.sparkContext.master
     if not root:
-        root = tempfile.mkdtemp(prefix="grainwise-")
-        spark.conf.set("spark.checkpoint.dir", root)
-    return f"{root}/rounds-{uuid.uuid4().hex}"
+        if not master.startswith("local") or master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        if not _local:
+            _local.append(tempfile.mkdtemp(prefix="grainwise-"))
+        root = _local[0]
+    path = f"{root}/rounds-{uuid.uuid4().hex}"
+    atexit.register(drop_folder, spark, path)
+    return path
+
+
+def drop_folder(spark: SparkSession, path: str) -> None:
+    try:
+        where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+    except Exception:  # the session may be gone at exit
+        shutil.rmtree(path, ignore_errors=True)
+
+
+#: Cover pairs up to which rounds run on the driver; beyond it they are jobs.
+DRIVER_PAIRS = 2_000_000
 
 
-def greedy_frames(spark: SparkSession, covers: DataFrame, sizes: DataFrame, base: str | int, k: int, weights: DataFrame | None = None) -> DataFrame:
+def greedy_frames(spark: SparkSession, covers: DataFrame, sizes: DataFrame, base: str | int, k: int, weights: DataFrame | None = None, driver_pairs: int = DRIVER_PAIRS) -> DataFrame:
     """(step, grain, gain, rows) from covers (v, w), sizes (grain, rows) and weights (grain, weight).
 
-    The state is the answer cost of each grain, a table in the shared folder.
-    A round joins candidates with the costs of what they cover, sums savings,
-    and brings one row, the best, to the driver; the new state then needs the
-    coverage of that one grain only.
+    Up to ``driver_pairs`` cover pairs the tables are small whatever the facts
+    are: they come to the driver once and rounds are array operations. Beyond,
+    the state is the answer cost of each grain, a table in the shared folder. A
+    round joins candidates with the costs of what they cover, sums savings, and
+    brings one row, the best, to the driver; a grain that very many cover is
+    summed up before it is exchanged by candidate. The new state needs the
+    coverage of the picked grain only.
     """
+    kind = "string" if isinstance(base, str) else "long"
+    schema = f"step int, grain {kind}, gain double, rows long"
+    few = covers.limit(driver_pairs + 1)
+    if few.count() <= driver_pairs:
+        return spark.createDataFrame(_on_driver(covers, sizes, base, k, weights), schema)
     path = scratch_path(spark)
     priced = covers.join(sizes.select(F.col("grain").alias("v"), "rows"), "v")
     priced.write.parquet(f"{path}/priced")
@@ -52,11 +86,44 @@ def greedy_frames(spark: SparkSession, covers: DataFrame, sizes: DataFrame, base
             break
         taken.append(best["v"])
         out.append((step, best["v"], float(best["gain"]), int(best["rows"])))
-        below = covers.where(F.col("v") == F.lit(best["v"])).select("w", F.lit(float(best["rows"])).alias("new"))
+        below = priced.where(F.col("v") == F.lit(best["v"])).select("w", F.lit(float(best["rows"])).alias("new"))
         state = state.join(below, "w", "left").select("w", F.least("cost", F.coalesce("new", "cost")).alias("cost"), "weight")
         state.write.parquet(f"{path}/state{step}")
-    kind = "string" if isinstance(base, str) else "long"
-    return spark.createDataFrame(out, f"step int, grain {kind}, gain double, rows long")
+        drop_folder(spark, f"{path}/state{step - 1}")
+    drop_folder(spark, path)
+    return spark.createDataFrame(out, schema)
+
+
+def _on_driver(covers: DataFrame, sizes: DataFrame, base: str | int, k: int, weights: DataFrame | None) -> list[tuple]:
+    """The same rounds on arrays, with lazy gains: gains only shrink, so a renewed one that is still first is the best."""
+    rows = {r["grain"]: int(r["rows"]) for r in sizes.select("grain", "rows").collect()}
+    names = list(rows)
+    at = {g: i for i, g in enumerate(names)}
+    pairs = np.array([(at[r[0]], at[r[1]]) for r in covers.select("v", "w").collect()], np.int64).reshape(-1, 2)
+    pairs = pairs[np.argsort(pairs[:, 0], kind="stable")]
+    below = dict(enumerate(np.split(pairs[:, 1], np.searchsorted(pairs[:, 0], np.arange(1, len(names))))))
+    weight = np.ones(len(names))
+    if weights is not None:
+        weight[:] = 0.0
+        for r in weights.select("grain", F.col("weight").cast("double").alias("weight")).collect():
+            if r["grain"] in at:
+                weight[at[r["grain"]]] = r["weight"]
+    cost = np.full(len(names), float(rows[base]))
+
+    def key(g: str | int) -> tuple:
+        own = below[at[g]]
+        return (-float(np.dot(np.maximum(cost[own] - rows[g], 0.0), weight[own])), rows[g], g)
+
+    heap, out = [(*key(g), 0) for g in names if g != base], [(0, base, None, rows[base])]
+    heapq.heapify(heap)
+    while heap and len(out) <= k:
+        less, _, g, turn = heapq.heappop(heap)
+        if turn < len(out) - 1:
+            heapq.heappush(heap, (*key(g), len(out) - 1))
+            continue
+        out.append((len(out), g, -less, rows[g]))
+        cost[below[at[g]]] = np.minimum(cost[below[at[g]]], rows[g])
+    return out
 
 
 def greedy_sql(

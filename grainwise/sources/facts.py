@@ -7,19 +7,25 @@ from pyspark.sql import functions as F
 
 from .catalog import load_table
 
-#: Rows up to which a dimension table may be broadcast; beyond it the join shuffles.
-BROADCAST_ROWS = 2_000_000
+#: Bytes up to which a dimension table may be broadcast, as the optimizer sizes it; beyond it the join shuffles.
+BROADCAST_BYTES = 64 * 1024 * 1024
+
+
+def planned_bytes(df: DataFrame) -> int:
+    """What the optimizer takes a frame's size to be; no job runs."""
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
 def star_join(fact: DataFrame, dimension: DataFrame, on: Column, strategy: str = "auto") -> DataFrame:
     """``auto`` broadcasts a dimension of a checked size, and else leaves the join to the planner.
 
-    The check counts no more than BROADCAST_ROWS + 1 rows. ``broadcast``,
-    ``merge`` and ``shuffle_hash`` force one way.
+    Its size is the optimizer's, from file sizes and the columns read; rows of
+    a Parquet file may take several times that in memory, so the bound is far
+    below what an executor holds. ``broadcast``, ``merge`` and ``shuffle_hash``
+    force one way.
     """
     if strategy == "auto":
-        small = dimension.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
-        return fact.join(F.broadcast(dimension) if small else dimension, on)
+        return fact.join(F.broadcast(dimension) if planned_bytes(dimension) <= BROADCAST_BYTES else dimension, on)
     if strategy not in ("broadcast", "merge", "shuffle_hash"):
         raise ValueError(f"unknown strategy {strategy}")
     return fact.join(dimension.hint(strategy), on)

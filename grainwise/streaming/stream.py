@@ -72,21 +72,34 @@ def paired_events(a: DataFrame, b: DataFrame, within: str = "1 hour", delay: str
     return left.join(right, near).select("user", "first", "second")
 
 
-def _add_up(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-    """A user's number of events and sum so far; kept as whole cents."""
-    cnt, cents = state.get if state.exists else (0, 0)
-    for part in parts:
-        cnt += len(part)
-        cents += int((part["value"] * 100).round().sum())
-    state.update((cnt, cents))
-    yield pd.DataFrame({"user": [key[0]], "cnt": [cnt], "sum_value": [cents / 100]})
-
-
-def running_cells(stream: DataFrame) -> DataFrame:
-    """(user, cnt, sum_value): the new totals of the users in each batch."""
-    return stream.groupBy("user_id").applyInPandasWithState(
-        _add_up, "user long, cnt long, sum_value double", "cnt long, cents long", "update", GroupStateTimeout.NoTimeout
+def _add_up(idle_ms: int) -> Callable:
+    def add(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        """A user's number of events and sum of cents so far; forgotten when the watermark is ``idle_ms`` behind the last event."""
+        if state.hasTimedOut:
+            state.remove()
+            return
+        cnt, cents, last = state.get if state.exists else (0, 0, 0)
+        if last and state.getCurrentWatermarkMs() > last + idle_ms:
+            cnt = cents = 0  # was idle too long, but has new events before its turn to go
+        for part in parts:
+            cnt += len(part)
+            cents += int(part["gw_cents"].sum())
+            last = max(last, int(part["gw_at"].max()))
+        state.update((cnt, cents, last))
+        state.setTimeoutTimestamp(max(last, state.getCurrentWatermarkMs()) + idle_ms)
+        yield pd.DataFrame({"user": [key[0]], "cnt": [cnt], "cents": [cents]})
+
+    return add
+
+
+def running_cells(stream: DataFrame, idle_ms: int = 30 * 86_400_000, delay: str = "1 hour") -> DataFrame:
+    """(user, cnt, sum_value): the new totals of the users in each batch; users idle for ``idle_ms`` start anew, so state is bounded."""
+    cents = (F.col("value").cast("decimal(18,2)") * 100).cast("long")
+    light = with_lateness(stream, delay).select("user_id", "ts", cents.alias("gw_cents"), F.unix_millis("ts").alias("gw_at"))
+    out = light.groupBy("user_id").applyInPandasWithState(
+        _add_up(idle_ms), "user long, cnt long, cents long", "cnt long, cents long, last long", "update", GroupStateTimeout.EventTimeTimeout
     )
+    return out.select("user", "cnt", (F.col("cents").cast("decimal(38,2)") / 100).cast("decimal(38,2)").alias("sum_value"))
 
 
 def run(df: DataFrame, mode: str = "complete", each: Callable[[DataFrame, int], None] | None = None, checkpoint: str | None = None, every: str | None = None) -> StreamingQuery:
@@ -109,16 +122,15 @@ def drained(spark: SparkSession, df: DataFrame, mode: str = "complete") -> tuple
 
 
 def refresh_stream(stream: DataFrame, store: Store, prepare: Callable[[DataFrame], DataFrame], checkpoint: str) -> StreamingQuery:
-    """Each batch of new rows is merged into all stored grains. A batch that was merged before (a retry) is left alone."""
-    spark = store.spark
+    """Each batch of new rows is merged into all stored grains, exactly once.
+
+    The stream, known by its checkpoint, and the batch's number are committed
+    with the data in one manifest: a batch that is retried after that is left
+    alone, one that failed before is merged as if for the first time.
+    """
 
     def merge(batch: DataFrame, number: int) -> None:
-        done = f"{store.path}/batches/b{number}"
-        fs, where = store._fs(done)
-        if fs.exists(where):
-            return
-        store.refresh(prepare(batch))
-        spark.createDataFrame([(number,)], "batch long").coalesce(1).write.parquet(done)
+        store.refresh(prepare(batch), (checkpoint, number))
 
     return run(stream, "append", merge, checkpoint)
 

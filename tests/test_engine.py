@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from grainwise.functions import udfs
-from grainwise.functions.measures import NotDerivable, average, count, covariance, exact_distinct, least, median, mode, most, quantile_sketch, total, variance
+from grainwise.functions.measures import NotDerivable, average, count, covariance, distinct_sketch, exact_distinct, least, median, mode, most, quantile_sketch, theta_sketch, total, variance
 from grainwise.operators import compute, costs, navigate, ops, sizing
 from grainwise.operators.cube import ACTIVITY, FIVE, FLAT, GEO, HIER, TIME
 from grainwise.plans import sqlfront
@@ -78,15 +78,30 @@ def test_store_and_routes(spark, store, rows, sizes):
 
 def test_sql_front(store, rows):
     r = Router(store, lambda: rows)
-    names = set(r.measures)
+    names = r.measures
     good = "SELECT n, sum_sales FROM cube WHERE s BETWEEN 2 AND 9 AND t = 'STANDARD' GROUP BY n HAVING sum_sales > 10 ORDER BY sum_sales DESC, n LIMIT 5"
     assert sqlfront.parse(good, HIER.order, names).limit == 5
     for text in (
+        "select N, SUM(sales) as total, count(*) FROM Cube GROUP BY n HAVING sum(sales) >= 5 AND count(*) > 1 AND total < 1e9", "SELECT 'cube'", "SELECT n FROM cube GROUP BY cube(n, s)",
         "SELECT n, sum_sales FROM cube GROUP BY t", "SELECT n, max(sales) FROM cube GROUP BY n", "SELECT n, sum_sales FROM cube WHERE n = 1 OR n = 2 GROUP BY n",
+        "SELECT n, sum_sales, sum_sales FROM cube GROUP BY n", "SELECT n FROM cube GROUP BY n", "SELECT n, sum(sales) + 1 FROM cube GROUP BY n", "SELECT n, sum(DISTINCT sales) FROM cube GROUP BY n",
+        "SELECT n, sum_sales FROM cubes GROUP BY n", "SELECT n, sum_sales FROM cube GROUP BY n HAVING sum_sales > 1 OR cnt > 1", "SELECT n, sum_sales FROM cube GROUP BY n LIMIT 1 OFFSET 2",
         "SELECT n, sum_sales FROM cube WHERE n <> 1 GROUP BY n", "SELECT DISTINCT n FROM cube", "SELECT n, sum_sales FROM cube JOIN x GROUP BY n",
     ):
         assert sqlfront.parse(text, HIER.order, names) is None, text
+    spark = r.store.spark
+    call = "SELECT t, n AS nation, SUM(sales) AS total, count(*) FROM cube WHERE t IN ('STANDARD', 'O''X') GROUP BY n, t HAVING sum(sales) >= 5 AND count(*) > 1 ORDER BY 3 DESC"
+    assert sqlfront.parse(call, HIER.order, names) is None  # a place in the list isn't a name
+    routed = sqlfront.sql(r, call.replace("ORDER BY 3", "ORDER BY total"))
+    rows.createOrReplaceTempView("raw_cube")
+    assert routed.columns == ["t", "nation", "total", "count(1)"] and same(routed, spark.sql(call.replace("FROM cube", "FROM raw_cube")))
+    assert r.choose(sqlfront.parse("select sum(sales) from cube", HIER.order, names)).rows == min(s.rows for s in store.grains().values())
+    assert sqlfront.sql(r, "SELECT 'cube'").first()[0] == "cube"
+    spark.range(3).createOrReplaceTempView("cube")
+    assert sqlfront.sql(r, "SELECT n, s, count(*) AS k FROM CUBE GROUP BY cube(n, s)").where("n IS NULL AND s IS NULL").first()["k"] == rows.count()
+    assert spark.table("cube").count() == 3 and spark.catalog.dropTempView("cube")
     got = sqlfront.sql(r, "SELECT n, max(sales) AS m FROM cube WHERE n <> 1 GROUP BY n")
+    assert not [t for t in spark.catalog.listTables() if t.name == "cube"]
     assert same(got, rows.where("n <> 1").groupBy("n").agg(F.max("sales").alias("m")))
     want = rows.where("s BETWEEN 2 AND 9 AND t = 'STANDARD'").groupBy("n").agg(F.sum("sales").alias("x")).orderBy(F.desc("x"), "n").limit(5)
     assert [x["n"] for x in sqlfront.sql(r, good).collect()] == [x["n"] for x in want.collect()]
@@ -97,7 +112,40 @@ def test_refresh_and_sweep(spark, rows, sizes, tmp_path):
     s.build(rows.where("c % 2 = 0"), ["n,s"], sizes)
     s.refresh(rows.where("c % 2 = 1"))
     assert s.versions() == [1, 2] and same(Router(s).answer(Query(("n", "s"))), compute.grain_from_fact(rows, ["n", "s"], HIER.measures))
-    assert s.sweep() == 1 and s.versions() == [2] and s.verify("sum_sales")
+    assert s.sweep() == 0 and s.versions() == [2] and s.verify("sum_sales")
+
+
+def test_refresh_keeps_the_layout_and_merges_segments(spark, rows, sizes, tmp_path, monkeypatch):
+    from grainwise.plans import store as store_module
+
+    monkeypatch.setattr(store_module, "SEGMENTS", 2)
+    s = Store(spark, str(tmp_path), HIER)
+    s.build(rows.where("c % 4 = 0"), ["n,s"], sizes, {"n,s": ("n",)})
+    for k in (1, 2, 3):
+        s.refresh(rows.where(f"c % 4 = {k}"))
+        assert len(s.grains()["n,s"].paths) == (2 if k == 1 else 1 if k == 2 else 2)
+    plan = s.segments(s.grains()["n,s"]).where("n = 3")._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("PartitionFilters: [isnotnull(n") == 2
+    want = compute.grain_from_fact(rows, ["n", "s"], HIER.measures)
+    assert same(Router(s).answer(Query(("n", "s"))), want) and same(s.read("n,s"), want) and s.verify("sum_sales")
+    assert s.sweep() > 0 and same(Router(s).answer(Query(("n", "s"))), want)
+
+
+def test_batches_are_merged_exactly_once(spark, rows, sizes, tmp_path, monkeypatch):
+    s = Store(spark, str(tmp_path), HIER)
+    s.build(rows.where("1 = 0"), ["n"], sizes)
+    parts = [rows.where(f"c % 3 = {k}") for k in range(3)]
+    assert s.refresh(parts[0], ("a", 0)) > 0 and s.refresh(parts[0], ("a", 0)) == 0 and s.batches() == {"a": 0}
+    commit = Store._commit
+    monkeypatch.setattr(Store, "_commit", lambda *_: 1 / 0)  # the driver dies before the manifest is there
+    with pytest.raises(ZeroDivisionError):
+        s.refresh(parts[1], ("a", 1))
+    monkeypatch.setattr(Store, "_commit", commit)
+    assert s.batches() == {"a": 0} and s.refresh(parts[1], ("a", 1)) > 0
+    assert s.refresh(parts[2], ("b", 0)) > 0 and s.batches() == {"a": 1, "b": 0}  # another stream starts at 0 too
+    assert same(Router(s).answer(Query(("n",))), compute.grain_from_fact(rows, ["n"], HIER.measures))
+    s.refresh(parts[0])
+    assert s.batches() == {"a": 1, "b": 0}
 
 
 def test_build_plan(sizes):
@@ -168,7 +216,10 @@ def test_measures(spark):
         got = compute.show_values(compute.roll_up(fine, ["a"], [m]), ["a"], [m]).orderBy("a").collect()
         want = df.groupBy("a").agg(direct).orderBy("a").collect()
         assert all(g[1] == w[1] or abs(float(g[1]) - w[1]) < 1e-9 for g, w in zip(got, want, strict=True)), m.name
-    for m in (exact_distinct("x"), median("x"), mode("x"), quantile_sketch("x")):
+    for m, want in ((theta_sketch("b"), {1: 2, 2: 1}), (distinct_sketch("b"), {1: 2, 2: 1}), (quantile_sketch("x"), {1: 4.0, 2: 8.0})):
+        fine = compute.grain_from_fact(df, ["a", "b"], [m])
+        assert dict(tuple(r) for r in compute.show_values(compute.roll_up(fine, ["a"], [m]), ["a"], [m]).collect()) == want
+    for m in (exact_distinct("x"), median("x"), mode("x")):
         assert compute.show_values(compute.grain_from_fact(df, ["a"], [m]), ["a"], [m]).count() == 2
         with pytest.raises(NotDerivable):
             m.merge()
@@ -200,7 +251,8 @@ def test_formats(spark, small, tmp_path):
     catalog.write_any(n, f"{tmp_path}/by_region", partition_by=("n_regionkey",))
     one = spark.read.parquet(f"{tmp_path}/by_region").where("n_regionkey = 1")
     assert len(one.inputFiles()) == 5 and "PartitionFilters: [isnotnull(n_regionkey" in one._jdf.queryExecution().executedPlan().toString()
-    assert observe_run(n)["rows"] == 25
+    told = observe_run(n.groupBy("n_regionkey").count())
+    assert told["rows"] == 5 and told["rows_read"] == 25 and told["bytes_read"] > 0 and told["passes"] == 1
 
 
 def test_pushdown(spark, small):
@@ -257,6 +309,71 @@ def test_late_rows_are_counted(spark, small, tmp_path):
     assert dropped > 0
 
 
+def test_duplicates_go(spark, small, tmp_path):
+    e = catalog.load_table(spark, small, "events").limit(50).cache()
+    e.union(e).coalesce(1).write.parquet(f"{tmp_path}/events.parquet")
+    out, _ = stream.drained(spark, stream.dedupe(stream.events_stream(spark, str(tmp_path))).select("event_id"), "append")
+    assert out.count() == 50 == out.distinct().count()
+
+
+def test_sessions_of_a_stream(spark, small):
+    s = stream.events_stream(spark, small)
+    out, _ = stream.drained(spark, stream.session_grain(stream.with_lateness(s)), "append")
+    whole = stream.session_grain(catalog.load_table(spark, small, "events").withColumn("ts", F.col("ts").cast("timestamp")))
+    last = whole.agg(F.max("end")).first()[0]
+    assert out.exceptAll(whole).count() == 0  # what is closed is as in a batch, and only the latest are open
+    assert whole.exceptAll(out).where(F.col("end") < F.lit(last) - F.expr("INTERVAL 2 HOURS")).count() == 0
+
+
+def test_intervals_in_bins(spark):
+    import random
+
+    rng = random.Random(3)
+    make = lambda name: spark.createDataFrame([(rng.randrange(3), i, rng.randrange(400)) for i in range(300)], f"k int, {name} int, sec int").withColumn(f"at_{name}", F.timestamp_seconds("sec")).drop("sec")
+    a, b = make("x"), make("y")
+    for low, high in (("0 SECONDS", "7 SECONDS"), ("-30 SECONDS", "-10 SECONDS"), ("-1 SECONDS", "1 SECONDS"), ("5 SECONDS", "5 SECONDS")):
+        got = ops.interval_join(a, b, "k", "at_x", "at_y", low, high).select("x", "y")
+        plain = a.join(b.withColumnRenamed("k", "k2"), F.expr(f"k = k2 AND at_y >= at_x + INTERVAL {low} AND at_y <= at_x + INTERVAL {high}")).select("x", "y")
+        assert same(got, plain) and got.count() > 0
+
+
+def test_long_chains_have_an_order():
+    from grainwise.operators.order import GrainOrder, OrderError
+
+    names = [f"g{i}" for i in range(3000)]
+    order = GrainOrder.from_edges(list(zip(names, names[1:], strict=False)))
+    assert order.base == "g0" and order.derives("g2999", "g0") and not order.derives("g0", "g1")
+    with pytest.raises(OrderError):
+        GrainOrder.from_edges([("a", "b"), ("b", "c"), ("c", "b")])
+
+
+def test_cascade_counts_all_grains(spark, rows, sizes, tmp_path):
+    assert sizing.as_dict(sizing.sizes_cascade(rows, HIER.order, str(tmp_path))) == sizes
+    assert set(sizing.as_dict(sizing.sizes_cascade(rows.where("1 = 0"), HIER.order, f"{tmp_path}/no")).values()) == {0}
+
+
+def test_scratch_needs_a_shared_folder(spark):
+    from types import SimpleNamespace
+
+    from grainwise.plans.select_distributed import scratch_path
+
+    far = SimpleNamespace(conf=SimpleNamespace(get=lambda *_: None), sparkContext=SimpleNamespace(master="spark://far:7077"))
+    with pytest.raises(ValueError):
+        scratch_path(far)
+    assert scratch_path(spark).startswith(spark.conf.get("spark.checkpoint.dir"))
+
+
+def test_idle_users_are_forgotten(spark, tmp_path):
+    e = spark.createDataFrame([(1, "2024-01-01 00:00:00", 7, 1.25), (2, "2024-01-05 00:00:00", 8, 2.0), (3, "2024-01-05 03:00:00", 7, 0.5), (4, "2024-01-05 03:10:00", 7, 0.5)], "event_id long, ts string, user_id long, value double")
+    e = e.select("event_id", F.to_timestamp_ntz("ts").alias("ts"), "user_id", F.lit("click").alias("event_type"), "value", F.lit("{}").alias("props"))
+    for k in range(1, 5):
+        e.where(f"event_id = {k}").coalesce(1).write.mode("append").parquet(f"{tmp_path}/events.parquet")
+        time.sleep(1.1)
+    out, _ = stream.drained(spark, stream.running_cells(stream.events_stream(spark, str(tmp_path)), idle_ms=86_400_000), "update")
+    seven = [(r["cnt"], float(r["sum_value"])) for r in out.where("user = 7").collect()]
+    assert sorted(seven) == [(1, 0.5), (1, 1.25), (2, 1.0)]
+
+
 def test_running_state(spark, small):
     out, _ = stream.drained(spark, stream.running_cells(stream.events_stream(spark, small)), "update")
     want = catalog.load_table(spark, small, "events").groupBy("user_id").count()
