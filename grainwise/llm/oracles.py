@@ -36,6 +36,21 @@ SELECT conv_id, count(*) AS n_turns,
 FROM e GROUP BY conv_id
 """
 
+#: Words removed are those under a window whose words also start in a smaller document; windows are compared as text.
+REPEATS = r"""
+WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS (SELECT doc_id, w, unnest(range(1, len(w) - 48)) AS pos FROM d),
+x AS (SELECT doc_id, pos, array_to_string(w[pos:pos + 49], ' ') AS win FROM s),
+f AS (SELECT win, min(doc_id) AS first_doc FROM x GROUP BY win HAVING count(DISTINCT doc_id) >= 2),
+late AS (SELECT x.doc_id, x.pos FROM x JOIN f ON f.win = x.win WHERE x.doc_id > f.first_doc),
+p AS (SELECT doc_id, unnest(w) AS word, unnest(range(1, len(w) + 1)) AS pos FROM d),
+m AS (SELECT p.doc_id, p.word, p.pos, late.pos IS NOT NULL AS starts FROM p LEFT JOIN late ON late.doc_id = p.doc_id AND late.pos = p.pos),
+c AS (SELECT doc_id, word, pos, bool_or(starts) OVER (PARTITION BY doc_id ORDER BY pos ROWS BETWEEN 49 PRECEDING AND CURRENT ROW) AS gone FROM m),
+r AS (SELECT doc_id, count(*) AS n, count(*) FILTER (WHERE gone) AS k, string_agg(word, ' ' ORDER BY pos) FILTER (WHERE NOT gone) AS kept FROM c GROUP BY doc_id)
+SELECT d.doc_id, coalesce(r.n, 0) AS n_words, coalesce(r.k, 0) AS n_removed, sha256(coalesce(r.kept, '')) AS kept_sha256
+FROM d LEFT JOIN r ON r.doc_id = d.doc_id
+"""
+
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_line_dedup": LINES, "op2_chat_format": CHATS}
+    return {"op1_line_dedup": LINES, "op2_chat_format": CHATS, "op9_substring_dedup": REPEATS}

@@ -479,6 +479,24 @@ def test_quality(spark, hard, nothing, medium, corpus):
     assert quality.keep_good(hard, labels).columns == hard.columns
 
 
+def test_network_learns_and_is_calibrated():
+    """Slopes against differences, a problem that needs the hidden layer, and probabilities that mean what they say."""
+    rng = np.random.default_rng(4)
+    x = rng.normal(size=(6000, 5))
+    chance = 1 / (1 + np.exp(-3 * np.where(x[:, 0] * x[:, 1] > 0, 1.0, -1.0)))
+    y = (rng.random(6000) < chance).astype(float)
+    net = quality.fit(x[:4000], y[:4000])
+    scores = net.scores(x[4000:])
+    assert np.mean((scores > 0.5) == (chance[4000:] > 0.5)) > 0.93  # no line through the inputs does better than half
+    for low, high in ((0.0, 0.3), (0.7, 1.0)):
+        some = (scores >= low) & (scores < high)
+        assert abs(scores[some].mean() - y[4000:][some].mean()) < 0.05
+    w1, b1, w2, b2 = net.parts
+    by_hand = [sum(math.tanh(sum((v - m) / s * w for v, m, s, w in zip(row, net.mean, net.spread, w1[:, k], strict=True)) + b1[k]) * w2[k] for k in range(len(w2))) + b2[0] for row in x[:20]]
+    assert np.allclose(net.logits(x[:20]), by_hand)
+    assert np.allclose(net.scores(x[:20]), [1 / (1 + math.exp(-v / net.heat)) for v in by_hand])
+
+
 def test_quality_of_long_texts(spark):
     texts = [" ".join(f"w{chr(97 + i * i % 23)}{chr(97 + i % 7)}" for i in range(n)) for n in (quality.LONG + 7, quality.LONG - 3, 3, 0)]
     index, sums = quality.index_vectors()[:-1].astype(int), np.zeros((quality.BUCKETS, quality.WIDTH), int)
