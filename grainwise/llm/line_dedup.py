@@ -89,6 +89,12 @@ def with_lengths(docs: DataFrame) -> DataFrame:
 
 
 def line_report(docs: DataFrame) -> DataFrame:
+    """(doc_id, n_lines, n_dropped, kept_sha256), one row a row.
+
+    A null text is one empty line; a null id counts as the largest; rows of one
+    id are one document, each with its own result; an empty table gives no
+    rows; other columns are not read.
+    """
     out = dedup_lines(docs.select("doc_id", "text"))
     return out.select(
         "doc_id",

@@ -241,6 +241,13 @@ def score_documents(docs: DataFrame, model: Model) -> DataFrame:
 
 
 def quality_report(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """(doc_id, held_out, score, predicted), one row a row.
+
+    A null text scores like an empty one; a null id is not held out, and
+    teaches nothing; rows of one id each get their own score; without labels
+    all scores are 0.5; an empty table gives no rows; columns but doc_id and
+    text are not read.
+    """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     model = learn(docs, labels)
     vectors, weights, net = model.vectors, model.weights, model.net
@@ -260,6 +267,7 @@ def quality_report(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """``docs`` whose score reaches ``threshold``, all columns handed on; nulls and repeats as in ``quality_report``."""
     model = learn(docs, labels)
     return score_documents(docs, model).where(F.col("gw_score") >= threshold).select(*docs.columns)
 
