@@ -164,7 +164,8 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
     (one, later up to PIVOTS) are compared with those that are not yet linked
     to them, and then leave the cell; cells whose members are all linked are
     done. So every pair that shares a cell ends up compared or linked, and a
-    round makes rows in proportion to the cells, not to their squares.
+    round makes rows in proportion to the cells, not to their squares. Their
+    pairs too are bounded first, by the runs that both sets list.
     """
     scratch = Scratch(spark)
     whole = scratch.keep(mark_documents(docs, common_runs(docs, words), words, alike), "marks")
@@ -178,6 +179,9 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
     reach = listed.select("gw_node", "gw_n", F.explode("gw_few").alias("gw_h"))
     live = reach.groupBy("gw_h").agg(F.count("*").alias("gw_many")).where("gw_many > 1").selectExpr("~gw_h AS gw_live", "gw_many")
     cells = scratch.keep(reach.join(live, F.expr("~gw_h") == F.col("gw_live")).select("gw_h", "gw_node", "gw_n", "gw_many"), "all_cells")
+    large = scratch.keep(cells.where(F.col("gw_many") > CELL).select("gw_h", "gw_node", "gw_n"), "cells0")
+    in_large = large.selectExpr("~gw_node AS gw_key").distinct()
+    few = scratch.keep(listed.join(in_large, F.expr("~gw_node") == F.col("gw_key"), "left_semi").select("gw_node", "gw_few"), "few")
     scratch.drop("listed")
 
     def sized(a: str, b: str) -> str:
@@ -193,9 +197,15 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
     # Of the larger set's runs that aren't listed all may be shared, of the listed ones those that were counted.
     need = lambda n, d: f"(({n}) + {d} - 1) div {d}"
     reached = f"gw_times + {need(f'greatest(gw_na, gw_nb) * {alike[0]}', alike[1])} - 1 >= {need(f'(gw_na + gw_nb) * {alike[0]}', alike[0] + alike[1])}"
+
+    def may_be_alike(pairs: DataFrame) -> DataFrame:
+        """Of (gw_a, gw_b, gw_na, gw_nb) those whose listed runs allow it: a fifth of what whole sets would take."""
+        one, two = few.selectExpr("~gw_node AS gw_one", "gw_few AS gw_first"), few.selectExpr("~gw_node AS gw_two", "gw_few AS gw_second")
+        both = pairs.join(one, F.expr("~gw_a") == F.col("gw_one")).join(two, F.expr("~gw_b") == F.col("gw_two"))
+        return both.withColumn("gw_times", F.size(F.array_intersect("gw_first", "gw_second"))).where(reached).select("gw_a", "gw_b")
+
     counted = inside.groupBy("gw_l.gw_a", "gw_l.gw_b", "gw_l.gw_na", "gw_l.gw_nb").agg(F.count("*").alias("gw_times")).where(reached)
     pairs = scratch.keep(grid.union(counted.select("gw_a", "gw_b")).distinct(), "pairs")
-    large = scratch.keep(cells.where(F.col("gw_many") > CELL).select("gw_h", "gw_node", "gw_n"), "cells0")
     scratch.drop("all_cells")
     # Whole sets of every node that any pair can name.
     named = pairs.selectExpr("gw_a AS gw_w").union(pairs.selectExpr("gw_b")).union(large.selectExpr("gw_node")).distinct().selectExpr("~gw_w AS gw_w")
@@ -215,15 +225,18 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
         pivots = own.groupBy("gw_h", bucket.alias("gw_bucket")).agg(F.min(F.struct("gw_node", "gw_root", "gw_n")).alias("gw_p"))
         pivots = scratch.keep(pivots.selectExpr("~gw_h AS gw_ph", "gw_p.gw_node AS gw_pnode", "gw_p.gw_root AS gw_proot", "gw_p.gw_n AS gw_pn"), f"pivots{at}")
         more = own.join(pivots, F.expr("~gw_h") == F.col("gw_ph")).where(f"gw_root <> gw_proot AND {sized('gw_n', 'gw_pn')}")
-        edges = scratch.keep(alike_pairs(more.selectExpr(*pair).distinct(), sets, alike), f"edges{at}")
+        own_sizes = ("if(gw_node < gw_pnode, gw_n, gw_pn) AS gw_na", "if(gw_node < gw_pnode, gw_pn, gw_n) AS gw_nb")
+        close = scratch.keep(may_be_alike(more.selectExpr(*pair, *own_sizes).distinct()), f"pairs{at}")
+        edges = scratch.keep(alike_pairs(close, sets, alike), f"edges{at}")
         if not edges.isEmpty():
             roots = components(edges.union(roots.selectExpr("gw_root", "gw_node")), scratch, f"cc{at}_")
         gone = (F.expr("~gw_h") == F.col("gw_ph")) & (F.col("gw_node") == F.col("gw_pnode"))
         large = scratch.keep(own.join(pivots, gone, "left_anti").select("gw_h", "gw_node", "gw_n"), f"cells{at + 1}")
-        for name in ("own", "pivots", "edges"):
+        for name in ("own", "pivots", "pairs", "edges"):
             scratch.drop(f"{name}{at}")
         at += 1
     scratch.drop("sets")
+    scratch.drop("few")
     to = roots.selectExpr("~gw_node AS gw_key", "gw_root")
     out = marks.select("gw_id", "gw_row", "gw_node").join(to, F.expr("~gw_node") == F.col("gw_key"), "left")
     return out.select("gw_id", "gw_row", F.coalesce("gw_root", "gw_node").alias("gw_group"))
