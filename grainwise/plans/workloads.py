@@ -21,8 +21,8 @@ from ..streaming import stream
 from . import bounds, hypercube, select_baselines
 from .answer import Query, Router, register_views
 from .catalogue import (
-    FLAT_COVERS, FLAT_ROWS, FLAT_SIZES, GRID, HIER_COVERS, HIER_GRAINS, HIER_ROWS, HIER_SIZES, MONEY, PAPER_FLAT, PICKS, SUM, _CHOOSE, _GRID, _MONTHS, _TENTH, _hier_sizes,
-    access_log, greedy_text, hier_store, query, router, shown, values_text,
+    FLAT_COVERS, FLAT_ROWS, FLAT_SIZES, GRID, HIER_COVERS, HIER_GRAINS, HIER_ROWS, HIER_SIZES, MONEY, PAPER_FLAT, PICKS, SUM, WEIGHTS, _CHOOSE, _GRID, _LOG, _MONTHS, _TENTH, _hier_sizes,
+    _observed_text, access_log, greedy_text, hier_store, query, router, shown, values_text,
 )
 from .oracle_text import masks_text
 from .select_distributed import scratch_path
@@ -131,6 +131,23 @@ def set_gains(spark, d):
     return spark.createDataFrame([(";".join(x), float(costs.set_gain(HIER.order, x, sizes))) for x in SETS], "stored string, gain double")
 
 
+#: Frequencies as the inverse of a rank, in whole numbers: 27720 is divided by all of 1 to 12.
+BY_RANK = {g: 27720.0 / i for i, g in enumerate(WEIGHTS, 1)}
+
+
+@query(greedy_text(HIER_SIZES, HIER_COVERS, 6, f"SELECT grain, CAST(weight AS DOUBLE) AS weight FROM ({values_text(list(BY_RANK.items()), 'grain, weight')}) w"))
+def greedy_rank_weights(spark, d):
+    """Six grains where the i-th query of a list is asked in proportion to 1 / i."""
+    return greedy_count(HIER.order, _hier_sizes(spark, d), 6, BY_RANK).to_df(spark)
+
+
+@query(greedy_text(HIER_SIZES, HIER_COVERS, 6, f"SELECT grain, CAST(count(*) AS DOUBLE) AS weight FROM ({_LOG}) l GROUP BY 1"))
+def greedy_event_weights(spark, d):
+    """Six grains for the accesses that the events stand for."""
+    asked = access_log(load_table(spark, d, "events")).groupBy("grain").agg(F.count(F.lit(1)).cast("double").alias("weight"))
+    return greedy_count(HIER.order, _hier_sizes(spark, d), 6, {r["grain"]: r["weight"] for r in asked.collect()}).to_df(spark)  # a row a grain
+
+
 @query(
     f"SELECT 'k' AS asked, string_agg(grain, ';' ORDER BY step) AS picks FROM ({greedy_text(HIER_SIZES, HIER_COVERS, 3)}) g WHERE step > 0 "
     f"UNION ALL SELECT 'budget', string_agg(grain, ';' ORDER BY step) FROM ({greedy_text(HIER_SIZES, HIER_COVERS, 11, None, _TENTH)}) g WHERE step > 0"
@@ -559,8 +576,6 @@ def stream_with_levels(spark, d):
 
 
 def _reselect_oracle() -> str:
-    from .catalogue import _LOG, _observed_text
-
     return f"SELECT CAST(0 AS BIGINT) AS batch, string_agg(grain, ';' ORDER BY grain) AS added FROM ({greedy_text(HIER_SIZES, HIER_COVERS, 11, _observed_text(_LOG), _TENTH)}) g WHERE step > 0"
 
 
