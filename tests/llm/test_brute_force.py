@@ -576,3 +576,31 @@ def test_empty_tables(nothing, spark):
 
 def test_names():
     assert sorted(re.match(r"op(\d+)_", n)[1] for n in queries.queries()) == sorted(map(str, range(1, 11)))
+
+
+def test_intermediate_tables_need_a_shared_folder(spark):
+    from types import SimpleNamespace
+
+    from grainwise.llm import common
+
+    def session(master, folder):
+        return SimpleNamespace(conf=SimpleNamespace(get=lambda *_: folder), sparkContext=SimpleNamespace(master=master))
+
+    for master in ("spark://far:7077", "yarn", "local-cluster[3,2,1024]"):
+        with pytest.raises(ValueError):
+            common.shared_dir(session(master, None))
+        assert common.shared_dir(session(master, "s3a://bucket/x")) == "s3a://bucket/x"
+    assert common.shared_dir(spark) == spark.conf.get("spark.checkpoint.dir")
+
+
+def test_repeats_are_numbered(spark):
+    from grainwise.llm import common
+
+    df = spark.createDataFrame([(k % 7 if k < 60 else 100 + k, f"v{k % 2}") for k in range(90)], "gw_key long, v string").repartition(5)
+    out = common.number_repeats(df, "gw_key", common.Scratch(spark))
+    by = defaultdict(list)
+    for r in out.collect():
+        by[r["gw_key"]].append(r["gw_nth"])
+    assert all(sorted(x) == list(range(len(x))) for x in by.values()) and sum(map(len, by.values())) == 90
+    assert out.select("gw_key", "gw_nth").exceptAll(out.select("gw_key", "gw_nth")).count() == 0
+    assert common.number_repeats(df.where("1 = 0"), "gw_key", common.Scratch(spark)).count() == 0
