@@ -31,7 +31,7 @@ WORDS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 SPACE = r"\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 END = "</w>"
 #: Words a worker remembers; beyond it the memory starts anew.
-REMEMBERED = 400_000
+REMEMBERED = 200_000
 
 
 def byte_symbols() -> dict[str, str]:
@@ -59,7 +59,7 @@ class Automaton:
         self.inner: dict[str, int] = {}
         self.final: dict[str, int] = {}
         for label, i in vocab.items():
-            if not self.table[i].any():
+            if not self.table[self.row[i]].any():
                 continue  # no path reaches it
             if suffix and label.endswith(suffix) and label != suffix:
                 self.final[plain(label[: -len(suffix)])] = i
@@ -68,6 +68,7 @@ class Automaton:
         self.longest = max(map(len, [*self.inner, *self.final]), default=1)
         self.after = self.after.tolist()
         self.bits, self.stride = memoryview(self.table).cast("B"), self.table.shape[1]
+        self.row = [r * self.stride for r in self.row]
 
     def compile(self, merges: list[tuple[int, int, int]]) -> None:
         """One gadget a merge, in order. A state that only a's arcs enter is changed in place, others are copied."""
@@ -90,7 +91,7 @@ class Automaton:
             if entered[old] > 1:
                 own = len(entered)
                 if own >> 6 >= len(table):
-                    table = np.concatenate([table, np.zeros_like(table)])
+                    table = np.concatenate([table, np.zeros((min(len(table), 64), count), np.uint64)])
                 held = (table[old >> 6, :there] >> np.uint64(old & 63)) & one[0]
                 table[own >> 6, :there] |= held << np.uint64(own & 63)
                 entered[old] -= 1
@@ -99,21 +100,25 @@ class Automaton:
             own = int(after[a])
             table[own >> 6, right] &= ~one[own & 63]
             table[:, new] = table[:, left]
-        used = table[: len(entered) // 64 + 1, places].T.astype("<u8")
-        self.table, self.after, self.states = np.ascontiguousarray(used).view(np.uint8), after, len(entered)
+        # Many tokens are arcs of the same states: each such set is kept once, and a token points to its own.
+        found: dict[bytes, int] = {}
+        used = table[: len(entered) // 64 + 1]
+        self.row = [found.setdefault(used[:, p].astype("<u8").tobytes(), len(found)) for p in places.tolist()]
+        self.table = np.frombuffer(b"".join(found), np.uint8).reshape(len(found), -1)
+        self.after, self.states = after, len(entered)
 
     def has_arc(self, state: int, token: int) -> bool:
-        return bool(self.bits[token * self.stride + (state >> 3)] >> (state & 7) & 1)
+        return bool(self.bits[self.row[token] + (state >> 3)] >> (state & 7) & 1)
 
     def encode_word(self, word: str) -> list[int]:
         """``word``: one code point a byte. Every prefix has one path: its last token and the state behind it are kept."""
-        n, longest, inner, after, bits, stride = len(word), self.longest, self.inner, self.after, self.bits, self.stride
+        n, longest, inner, after, bits, row = len(word), self.longest, self.inner, self.after, self.bits, self.row
         state, last, came = [0] * (n + 1), [-1] * (n + 1), [0] * (n + 1)
         for end in range(1, n + 1):
             arcs = self.final if end == n and self.suffix else inner
             for start in range(max(0, end - longest), end):
                 token = arcs.get(word[start:end])
-                if token is not None and bits[token * stride + (state[start] >> 3)] >> (state[start] & 7) & 1:
+                if token is not None and bits[row[token] + (state[start] >> 3)] >> (state[start] & 7) & 1:
                     state[end], last[end], came[end] = after[token], token, start
                     break
         path, at = [], n

@@ -68,6 +68,6 @@ def test_arcs_are_the_allowed_pairs():
 
 def test_public_vocabulary_compiles_to_a_table():
     coder = bpe.tokenizer(Path(bpe.public_path()).read_bytes()).automaton
-    assert 10_000 < coder.states < 20_000 and coder.table.shape == (len(coder.labels), -(-coder.states // 64) * 8)
+    assert 10_000 < coder.states < 20_000 and coder.table.shape[1] == -(-coder.states // 64) * 8 and len(coder.row) == len(coder.labels) and coder.table.nbytes < 40_000_000
     rng, base = random.Random(7), [i for i in range(512)]
     assert all(coder.has_arc(0, i) for i in base) and all(0 <= coder.after[rng.randrange(49_000)] < coder.states for _ in range(100))
