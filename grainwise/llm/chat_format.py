@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -24,6 +26,15 @@ def unescape(c: Column) -> Column:
     return F.regexp_replace(c, r"(?s)\\(.)", "$1")
 
 
+def _let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """``body`` of a value that is worked out once, however often and in whichever lambda it is named.
+
+    Columns of a projection are no such values: the optimizer puts the
+    expression in their place, also inside lambdas, where it runs per element.
+    """
+    return F.transform(F.array(value), body)[0]
+
+
 def render(turns: Column, level: int) -> Column:
     guard = escape if level else (lambda c: c)
     body = F.transform(
@@ -80,41 +91,66 @@ def format_chats(conversations: DataFrame, learn_from: str = "assistant") -> Dat
         "source_turns",
         F.transform("gw_sorted", lambda t: F.struct(t["role"].alias("role"), t["text"].alias("text"))),
     )
-    plain, safe = render(F.col("source_turns"), 0), render(F.col("source_turns"), 1)
-    chats = chats.withColumn("gw_plain", plain)
-    chats = chats.withColumn("escape_level", F.when(parse(F.col("gw_plain")) == F.col("source_turns"), 0).otherwise(1))
-    chats = chats.withColumn("formatted", F.when(F.col("escape_level") == 0, F.col("gw_plain")).otherwise(safe))
-    chats = chats.withColumn("parsed", parse(F.col("formatted")))
-    chats = chats.withColumn("round_trip", F.when(F.col("parsed") == F.col("source_turns"), True).otherwise(F.raise_error(F.lit("a conversation didn't survive its template")).cast("boolean")))
-    guarded = lambda c: F.when(F.col("escape_level") == 0, c).otherwise(escape(c))
-
     def run(text: Column, loss: Column, more: int = 0) -> Column:
         sizes = (F.length(text) + more).cast("long").alias("length"), (F.octet_length(text) + more).cast("long").alias("bytes")
         return F.struct(*sizes, loss.alias("loss"))
 
     no, nothing = F.lit(False), F.lit("")
-    runs = F.transform(
-        "parsed",
-        lambda t: F.array(
-            run(guarded(t["role"]), no, len(OPEN) + len(MID)),
-            run(guarded(t["text"]), t["role"] == learn_from),
-            run(nothing, no, len(CLOSE)),
-        ),
-    )
-    chats = chats.withColumn("mask_runs", F.concat(F.array(run(nothing, no, HEAD_CHARS)), F.flatten(runs)))
-    raw = F.col("formatted").cast("binary")  # cut by bytes: no search for code points
     start = F.struct(F.lit(0).cast("long").alias("at"), F.array().cast("array<string>").alias("found"))
-    cut = F.aggregate(
-        "mask_runs",
-        start,
-        lambda s, x: F.struct(
-            (s["at"] + x["bytes"]).alias("at"),
-            F.when(x["loss"], F.array_append(s["found"], F.substr(raw, (s["at"] + 1).cast("int"), x["bytes"].cast("int")).cast("string"))).otherwise(s["found"]).alias("found"),
-        ),
-        lambda s: s["found"],
-    )
-    cut = F.transform(cut, lambda x: F.when(F.col("escape_level") == 0, x).otherwise(unescape(x)))
-    return chats.select("conv_id", "formatted", "escape_level", "parsed", "mask_runs", cut.alias("learnt"), "round_trip")
+
+    def outcome(turns: Column, level: Column, formatted: Column, parsed: Column) -> Column:
+        guarded = lambda c: F.when(level == 0, c).otherwise(escape(c))
+        runs = F.transform(
+            parsed,
+            lambda t: F.array(
+                run(guarded(t["role"]), no, len(OPEN) + len(MID)),
+                run(guarded(t["text"]), t["role"] == learn_from),
+                run(nothing, no, len(CLOSE)),
+            ),
+        )
+        runs = F.concat(F.array(run(nothing, no, HEAD_CHARS)), F.flatten(runs))
+
+        def cut(raw: Column, mask_runs: Column) -> Column:
+            found = F.aggregate(
+                mask_runs,
+                start,
+                lambda s, x: F.struct(
+                    (s["at"] + x["bytes"]).alias("at"),
+                    F.when(x["loss"], F.array_append(s["found"], F.substr(raw, (s["at"] + 1).cast("int"), x["bytes"].cast("int")).cast("string"))).otherwise(s["found"]).alias("found"),
+                ),
+                lambda s: s["found"],
+            )
+            return F.transform(found, lambda x: F.when(level == 0, x).otherwise(unescape(x)))
+
+        failed = F.raise_error(F.lit("a conversation didn't survive its template")).cast("boolean")
+        survived = F.when(parsed == turns, True).otherwise(failed)
+        raw = formatted.cast("binary")  # cut by bytes: no search for code points
+        return _let(
+            survived,
+            lambda ok: _let(
+                runs,
+                lambda mask: _let(
+                    raw,
+                    lambda r: F.struct(
+                        formatted.alias("formatted"), level.alias("escape_level"), F.when(ok, parsed).alias("parsed"),
+                        mask.alias("mask_runs"), cut(r, mask).alias("learnt"), ok.alias("round_trip"),
+                    ),
+                ),
+            ),
+        )
+
+    def formatted_of(turns: Column, plain: Column) -> Column:
+        level = F.when(parse(plain) == turns, 0).otherwise(1)
+        return _let(
+            level,
+            lambda at: _let(
+                F.when(at == 0, plain).otherwise(render(turns, 1)),
+                lambda formatted: _let(parse(formatted), lambda parsed: outcome(turns, at, formatted, parsed)),
+            ),
+        )
+
+    whole = _let(F.col("source_turns"), lambda turns: _let(render(turns, 0), lambda plain: formatted_of(turns, plain)))
+    return chats.select("conv_id", whole.alias("gw_chat")).select("conv_id", "gw_chat.*")
 
 
 def hostile_chat(spark: SparkSession) -> DataFrame:
@@ -133,7 +169,7 @@ def chat_report(conversations: DataFrame, spark: SparkSession) -> DataFrame:
     out = format_chats(every)
     said = F.array_join(F.transform("parsed", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
     loss = F.array_join("learnt", "")
-    return out.where("round_trip").select(
+    return out.select(
         "conv_id",
         F.size("parsed").cast("long").alias("n_turns"),
         F.sha2(said, 256).alias("turns_sha256"),
