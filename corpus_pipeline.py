@@ -8,8 +8,16 @@ from grainwise.llm import bpe, line_dedup, mixing, near_copies, quality
 from grainwise.llm.common import Scratch, table
 
 
+def small_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Batches for Python of at most ``rows`` texts, here and when the stage's result is written: workers and buffers stay small."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(spark.conf.get(name))
+    spark.conf.set(name, str(rows if now <= 0 else min(now, rows)))
+
+
 def keep_good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier, taught by ``labels``, scores at its threshold or above."""
+    small_batches(spark)
     return quality.keep_good(docs, table(spark, sf_dir, "labels"))
 
 
@@ -20,6 +28,7 @@ def drop_shared_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document, the smallest doc_id, of each group of near copies: runs of five words, Jaccard similarity 0.8 or more."""
+    small_batches(spark)
     return near_copies.drop_near_copies(docs, spark)
 
 
@@ -30,6 +39,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """(doc_id, n_tokens, ids, ids_sha256, decoded_sha256)."""
+    small_batches(spark)
     return bpe.encode_rows(docs, bpe.public_path())
 
 

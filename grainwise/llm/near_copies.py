@@ -22,8 +22,12 @@ from .simhash_dedup import _LOWER, _WORDS, SEED, components, link_stars
 WORDS, ALIKE = 5, (4, 5)
 #: One document of so many is looked at for common runs; runs held by one of COMMON of these are common.
 SAMPLE, COMMON = 8, 2048
-#: Members up to which a cell gives all its pairs; of larger cells, those compared with all others in one round, after the first.
-CELL, PIVOTS = 32, 64
+#: Members up to which a cell gives all its pairs; of larger cells, those compared with all others: one in the first
+#: round, four times as many in each later one, and at most PIVOTS.
+CELL, PIVOTS = 32, 4096
+#: Words of 64 bits of a set's sketch, and their columns.
+LANES = 8
+SKETCH = [f"gw_b{k}" for k in range(LANES)]
 
 
 def runs_of(text: str, words: int = WORDS) -> np.ndarray:
@@ -50,11 +54,34 @@ def print_of(runs: np.ndarray) -> int:
     return int.from_bytes(np.packbits(2 * counts > len(runs)).tobytes(), "big")
 
 
+def sketch_of(runs: np.ndarray) -> np.ndarray:
+    """64 * LANES bits: each run turns one bit over, so what two sketches differ in is at most what their sets differ in."""
+    odd = np.bincount((runs >> np.uint64(64 - 9)).astype(np.int64) % (64 * LANES), minlength=64 * LANES) & 1
+    return np.packbits(odd.astype(np.uint8)).view(np.int64)
+
+
+def sketches_allow(one: str, two: str, n_one: str, n_two: str, alike: tuple[int, int] = ALIKE) -> str:
+    """SQL: sets of these sizes may be alike, as their sketches (``{}`` stands for a lane) differ in no more than alike sets can.
+
+    Exact: alike sets are never turned away. It tells most others from up to
+    some 1,000 runs; of longer texts it lets more pass, which whole sets decide.
+    """
+    differ = " + ".join(f"bit_count({one.format(c)} ^ {two.format(c)})" for c in SKETCH)
+    return f"({differ}) * {alike[1] + alike[0]} <= ({n_one} + {n_two}) * {alike[1] - alike[0]}"
+
+
 def needed(n: int, alike: tuple[int, int] = ALIKE) -> int:
     """How many of its ``n`` runs a text shares at least with any text that is alike."""
     return -(-n * alike[0] // alike[1])
 
 
+def _slices(batches: Iterator, rows: int = 500) -> Iterator:
+    """Batches of few rows, so that a worker holds few texts and sets at a time."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+
+
 def _keyed(docs: DataFrame) -> DataFrame:
     return docs.select(id_of(docs).alias("gw_id"), row_mark(docs).alias("gw_row"), text_of(docs).alias("gw_text"))
 
@@ -84,7 +111,7 @@ def common_runs(docs: DataFrame, words: int = WORDS) -> tuple[np.ndarray, np.nda
 
 
 def mark_documents(docs: DataFrame, common: tuple[np.ndarray, np.ndarray], words: int = WORDS, alike: tuple[int, int] = ALIKE) -> DataFrame:
-    """(gw_id, gw_row, gw_node, gw_n, gw_fp, gw_few): a row's set by its hash, its size, its SimHash, and the rarest of its runs.
+    """(gw_id, gw_row, gw_node, gw_n, gw_fp, gw_few, gw_b0 ...): a row's set by its hash, its size, its SimHash, the rarest of its runs, its sketch.
 
     Two sets that are alike share one of these runs: of each, all but so few
     are listed that the others can't hold all that is shared.
@@ -102,18 +129,20 @@ def mark_documents(docs: DataFrame, common: tuple[np.ndarray, np.ndarray], words
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
-        for batch in batches:
+        for batch in _slices(batches):
             sets = [runs_of(t, words) for t in batch.column("gw_text").to_pylist()]
+            bits = np.array([sketch_of(s) for s in sets], np.int64).reshape(-1, LANES)
             nodes = np.array([xxh64_intdigest(s.tobytes(), SEED) for s in sets], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column("gw_id"), batch.column("gw_row"), pa.array(nodes), pa.array([len(s) for s in sets], pa.int64()),
                     pa.array(np.array([print_of(s) for s in sets], np.uint64).view(np.int64)), pa.array([few(s) for s in sets], pa.list_(pa.int64())),
+                    *[pa.array(bits[:, k]) for k in range(LANES)],
                 ],
-                names=["gw_id", "gw_row", "gw_node", "gw_n", "gw_fp", "gw_few"],
+                names=["gw_id", "gw_row", "gw_node", "gw_n", "gw_fp", "gw_few", *SKETCH],
             )
 
-    return _keyed(docs).mapInArrow(run, "gw_id long, gw_row long, gw_node long, gw_n long, gw_fp long, gw_few array<long>")
+    return _keyed(docs).mapInArrow(run, "gw_id long, gw_row long, gw_node long, gw_n long, gw_fp long, gw_few array<long>, " + ", ".join(f"{c} long" for c in SKETCH))
 
 
 def whole_sets(docs: DataFrame, wanted: DataFrame, words: int = WORDS) -> DataFrame:
@@ -122,11 +151,9 @@ def whole_sets(docs: DataFrame, wanted: DataFrame, words: int = WORDS) -> DataFr
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
-        for batch in batches:
-            for at in range(0, batch.num_rows, 500):
-                part = batch.slice(at, 500)
-                sets = [runs_of(t, words).view(np.int64) for t in part.column("gw_text").to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column("gw_node"), pa.array(sets, pa.list_(pa.int64()))], names=["gw_node", "gw_runs"])
+        for part in _slices(batches):
+            sets = [runs_of(t, words).view(np.int64) for t in part.column("gw_text").to_pylist()]
+            yield pa.RecordBatch.from_arrays([part.column("gw_node"), pa.array(sets, pa.list_(pa.int64()))], names=["gw_node", "gw_runs"])
 
     wanted = wanted.selectExpr("gw_node", "~gw_row AS gw_wrow", "gw_id AS gw_wid")
     found = _keyed(docs).join(wanted, (F.expr("~gw_row") == F.col("gw_wrow")) & (F.col("gw_id") == F.col("gw_wid")))
@@ -161,25 +188,29 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
     to CELL members give their pairs, and how often a pair comes up bounds what
     it can share: those that can't be alike go, unless they also meet in a
     larger cell, which sees to them. Larger cells go by rounds: some members
-    (one, later up to PIVOTS) are compared with those that are not yet linked
+    (one, then four times as many each round, up to PIVOTS) are compared with those that are not yet linked
     to them, and then leave the cell; cells whose members are all linked are
     done. So every pair that shares a cell ends up compared or linked, and a
     round makes rows in proportion to the cells, not to their squares. Their
-    pairs too are bounded first, by the runs that both sets list.
+    pairs are bounded first: by sketches of the whole sets, which go along with
+    the cells, then by the runs that both sets list.
     """
     scratch = Scratch(spark)
     whole = scratch.keep(mark_documents(docs, common_runs(docs, words), words, alike), "marks")
     marks = scratch.keep(whole.select("gw_id", "gw_row", "gw_node"), "rows")
     listed = whole.groupBy("gw_node").agg(
-        F.min(F.struct("gw_id", "gw_row")).alias("gw_p"), F.first("gw_n").alias("gw_n"), F.first("gw_fp").alias("gw_fp"), F.first("gw_few").alias("gw_few")
+        F.min(F.struct("gw_id", "gw_row")).alias("gw_p"), F.first("gw_n").alias("gw_n"), F.first("gw_fp").alias("gw_fp"), F.first("gw_few").alias("gw_few"),
+        *[F.first(c).alias(c) for c in SKETCH],
     )
     listed = scratch.keep(listed, "listed")
     scratch.drop("marks")
     nodes = scratch.keep(listed.drop("gw_few"), "nodes")
+    bits = nodes.selectExpr("~gw_node AS gw_bkey", *SKETCH)
     reach = listed.select("gw_node", "gw_n", F.explode("gw_few").alias("gw_h"))
     live = reach.groupBy("gw_h").agg(F.count("*").alias("gw_many")).where("gw_many > 1").selectExpr("~gw_h AS gw_live", "gw_many")
     cells = scratch.keep(reach.join(live, F.expr("~gw_h") == F.col("gw_live")).select("gw_h", "gw_node", "gw_n", "gw_many"), "all_cells")
-    large = scratch.keep(cells.where(F.col("gw_many") > CELL).select("gw_h", "gw_node", "gw_n"), "cells0")
+    large = cells.where(F.col("gw_many") > CELL).join(bits, F.expr("~gw_node") == F.col("gw_bkey")).select("gw_h", "gw_node", "gw_n", *SKETCH)
+    large = scratch.keep(large, "cells0")
     in_large = large.selectExpr("~gw_node AS gw_key").distinct()
     few = scratch.keep(listed.join(in_large, F.expr("~gw_node") == F.col("gw_key"), "left_semi").select("gw_node", "gw_few"), "few")
     scratch.drop("listed")
@@ -188,7 +219,8 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
         return f"least({a}, {b}) * {alike[1]} >= greatest({a}, {b}) * {alike[0]}"
 
     pair = ("least(gw_node, gw_pnode) AS gw_a", "greatest(gw_node, gw_pnode) AS gw_b")
-    grid = grid_pairs(nodes.select("gw_node", "gw_n", "gw_fp"), scratch).where(sized("gw_n", "gw_pn")).selectExpr(*pair)
+    own_sizes = ("if(gw_node < gw_pnode, gw_n, gw_pn) AS gw_na", "if(gw_node < gw_pnode, gw_pn, gw_n) AS gw_nb")
+    grid = grid_pairs(nodes.select("gw_node", "gw_n", "gw_fp"), scratch).where(sized("gw_n", "gw_pn")).selectExpr(*pair, *own_sizes)
     small = cells.where(F.col("gw_many") <= CELL).groupBy("gw_h").agg(F.collect_list(F.struct("gw_node", "gw_n")).alias("gw_all"))
     close = f"filter(gw_all, y -> y.gw_node > x.gw_node AND {sized('x.gw_n', 'y.gw_n')})"
     inside = small.selectExpr(
@@ -205,7 +237,10 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
         return both.withColumn("gw_times", F.size(F.array_intersect("gw_first", "gw_second"))).where(reached).select("gw_a", "gw_b")
 
     counted = inside.groupBy("gw_l.gw_a", "gw_l.gw_b", "gw_l.gw_na", "gw_l.gw_nb").agg(F.count("*").alias("gw_times")).where(reached)
-    pairs = scratch.keep(grid.union(counted.select("gw_a", "gw_b")).distinct(), "pairs")
+    proposed = grid.union(counted.select("gw_a", "gw_b", "gw_na", "gw_nb")).distinct()
+    one, two = (nodes.selectExpr(f"~gw_node AS gw_{x}", *[f"{c} AS {c}{x}" for c in SKETCH]) for x in ("one", "two"))
+    proposed = proposed.join(one, F.expr("~gw_a") == F.col("gw_one")).join(two, F.expr("~gw_b") == F.col("gw_two"))
+    pairs = scratch.keep(proposed.where(sketches_allow("{}one", "{}two", "gw_na", "gw_nb", alike)).select("gw_a", "gw_b"), "pairs")
     scratch.drop("all_cells")
     # Whole sets of every node that any pair can name.
     named = pairs.selectExpr("gw_a AS gw_w").union(pairs.selectExpr("gw_b")).union(large.selectExpr("gw_node")).distinct().selectExpr("~gw_w AS gw_w")
@@ -221,17 +256,18 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
         scratch.drop(f"cells{at}")
         if own.isEmpty():
             break
-        bucket = F.pmod(F.xxhash64("gw_node"), F.lit(PIVOTS if at else 1))
-        pivots = own.groupBy("gw_h", bucket.alias("gw_bucket")).agg(F.min(F.struct("gw_node", "gw_root", "gw_n")).alias("gw_p"))
-        pivots = scratch.keep(pivots.selectExpr("~gw_h AS gw_ph", "gw_p.gw_node AS gw_pnode", "gw_p.gw_root AS gw_proot", "gw_p.gw_n AS gw_pn"), f"pivots{at}")
+        bucket = F.pmod(F.xxhash64("gw_node"), F.lit(min(4**at, PIVOTS)))
+        pivots = own.groupBy("gw_h", bucket.alias("gw_bucket")).agg(F.min(F.struct("gw_node", "gw_root", "gw_n", *SKETCH)).alias("gw_p"))
+        lanes = [f"gw_p.{c} AS {c}p" for c in SKETCH]
+        pivots = scratch.keep(pivots.selectExpr("~gw_h AS gw_ph", "gw_p.gw_node AS gw_pnode", "gw_p.gw_root AS gw_proot", "gw_p.gw_n AS gw_pn", *lanes), f"pivots{at}")
         more = own.join(pivots, F.expr("~gw_h") == F.col("gw_ph")).where(f"gw_root <> gw_proot AND {sized('gw_n', 'gw_pn')}")
-        own_sizes = ("if(gw_node < gw_pnode, gw_n, gw_pn) AS gw_na", "if(gw_node < gw_pnode, gw_pn, gw_n) AS gw_nb")
+        more = more.where(sketches_allow("{}", "{}p", "gw_n", "gw_pn", alike))
         close = scratch.keep(may_be_alike(more.selectExpr(*pair, *own_sizes).distinct()), f"pairs{at}")
         edges = scratch.keep(alike_pairs(close, sets, alike), f"edges{at}")
         if not edges.isEmpty():
             roots = components(edges.union(roots.selectExpr("gw_root", "gw_node")), scratch, f"cc{at}_")
         gone = (F.expr("~gw_h") == F.col("gw_ph")) & (F.col("gw_node") == F.col("gw_pnode"))
-        large = scratch.keep(own.join(pivots, gone, "left_anti").select("gw_h", "gw_node", "gw_n"), f"cells{at + 1}")
+        large = scratch.keep(own.join(pivots, gone, "left_anti").select("gw_h", "gw_node", "gw_n", *SKETCH), f"cells{at + 1}")
         for name in ("own", "pivots", "pairs", "edges"):
             scratch.drop(f"{name}{at}")
         at += 1

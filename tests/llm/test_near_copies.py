@@ -116,3 +116,26 @@ def test_run_hands_on_what_it_wrote(spark, small, monkeypatch):
     for files, k in zip([*later, out.inputFiles()], range(3), strict=True):
         assert files and all(f"/stage{k}/" in f and "grainwise-" in f for f in files)
     assert out.count() == spark.read.parquet(f"{small}/documents.parquet").count()
+
+
+def test_sketches_turn_no_alike_pair_away():
+    """Lanes differ in at most what the sets differ in, so pairs just alike pass; unlike ones of usual length don't."""
+    np, rng = near_copies.np, np_rng(5)
+
+    def allowed(a, b):
+        one, two = near_copies.sketch_of(a), near_copies.sketch_of(b)
+        bits = sum(int(x).bit_count() for x in (one ^ two).view(np.uint64))
+        assert bits <= len(np.setxor1d(a, b))
+        return bits * 9 <= len(a) + len(b)
+
+    for n in (1, 5, 90, 300, 900, 4500):
+        for _ in range(20):
+            pool = np.unique(rng.integers(0, 2**64, 2 * n + 10, dtype=np.uint64))
+            gone = n // 9
+            assert allowed(np.sort(pool[:n]), np.sort(pool[gone : n + gone]))  # J = 8/10 at least
+            if 90 <= n <= 300:
+                assert not allowed(np.sort(pool[:n]), np.sort(pool[n // 2 : n + n // 2]))
+
+
+def np_rng(seed):
+    return near_copies.np.random.default_rng(seed)
