@@ -114,11 +114,22 @@ def run(df: DataFrame, mode: str = "complete", each: Callable[[DataFrame, int],
 
 
 def drained(spark: SparkSession, df: DataFrame, mode: str = "complete") -> tuple[DataFrame, int]:
-    """Runs a stream over what there is; (its result, rows dropped because they were late)."""
-    query = run(df, mode, checkpoint=f"{scratch_path(spark)}/stream")
+    """Runs a stream over what there is; (its result, rows dropped because they were late).
+
+    Batches go to the shared folder as Parquet, so the driver holds none of
+    their rows. A batch that is tried again replaces itself; in complete mode
+    each replaces the one before.
+    """
+    root = scratch_path(spark)
+    spark.createDataFrame([], df.schema).write.parquet(f"{root}/drained/none")
+
+    def each(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{root}/drained/{'all' if mode == 'complete' else number}")
+
+    query = run(df, mode, each, f"{root}/stream")
     query.awaitTermination()
     late = sum(int(op.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for op in (p.get("stateOperators") or []))
-    return spark.table(query.name), late
+    return spark.read.schema(df.schema).parquet(f"{root}/drained/*"), late
 
 
 def refresh_stream(stream: DataFrame, store: Store, prepare: Callable[[DataFrame], DataFrame], checkpoint: str) -> StreamingQuery:
