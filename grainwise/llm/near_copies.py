@@ -21,7 +21,7 @@ from .simhash_dedup import _LOWER, _WORDS, SEED, components, link_stars
 #: Words in a run, and the least similarity as a fraction: exact in integers.
 WORDS, ALIKE = 5, (4, 5)
 #: One document of so many is looked at for common runs; runs held by one of COMMON of these are common.
-SAMPLE, COMMON = 8, 2048
+SAMPLE, COMMON = 8, 16384
 #: Members up to which a cell gives all its pairs; of larger cells, those compared with all others: one in the first
 #: round, four times as many in each later one, and at most PIVOTS.
 CELL, PIVOTS = 32, 4096
@@ -160,8 +160,15 @@ def whole_sets(docs: DataFrame, wanted: DataFrame, words: int = WORDS) -> DataFr
     return found.dropDuplicates(["gw_node"]).select("gw_node", "gw_text").mapInArrow(run, "gw_node long, gw_runs array<long>")
 
 
+def named_by(rows: DataFrame, pairs: DataFrame) -> DataFrame:
+    """Of ``rows`` by gw_node those that ``pairs`` (gw_a, gw_b) name, so that only these are exchanged."""
+    names = pairs.selectExpr("gw_a AS gw_w").union(pairs.selectExpr("gw_b")).distinct().selectExpr("~gw_w AS gw_w")
+    return rows.join(names, F.expr("~gw_node") == F.col("gw_w"), "left_semi")
+
+
 def alike_pairs(pairs: DataFrame, sets: DataFrame, alike: tuple[int, int] = ALIKE) -> DataFrame:
-    """The (gw_a, gw_b) of ``pairs`` whose sets are alike, by their whole sets."""
+    """The (gw_a, gw_b) of ``pairs`` (kept) whose sets are alike, by their whole sets."""
+    sets = named_by(sets, pairs)
     one = sets.selectExpr("~gw_node AS gw_one", "gw_runs AS gw_first")
     two = sets.selectExpr("~gw_node AS gw_two", "gw_runs AS gw_second")
     both = pairs.join(one, F.expr("~gw_a") == F.col("gw_one")).join(two, F.expr("~gw_b") == F.col("gw_two"))
@@ -231,8 +238,9 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
     reached = f"gw_times + {need(f'greatest(gw_na, gw_nb) * {alike[0]}', alike[1])} - 1 >= {need(f'(gw_na + gw_nb) * {alike[0]}', alike[0] + alike[1])}"
 
     def may_be_alike(pairs: DataFrame) -> DataFrame:
-        """Of (gw_a, gw_b, gw_na, gw_nb) those whose listed runs allow it: a fifth of what whole sets would take."""
-        one, two = few.selectExpr("~gw_node AS gw_one", "gw_few AS gw_first"), few.selectExpr("~gw_node AS gw_two", "gw_few AS gw_second")
+        """Of kept (gw_a, gw_b, gw_na, gw_nb) those whose listed runs allow it: a fifth of what whole sets would take."""
+        own = named_by(few, pairs)
+        one, two = own.selectExpr("~gw_node AS gw_one", "gw_few AS gw_first"), own.selectExpr("~gw_node AS gw_two", "gw_few AS gw_second")
         both = pairs.join(one, F.expr("~gw_a") == F.col("gw_one")).join(two, F.expr("~gw_b") == F.col("gw_two"))
         return both.withColumn("gw_times", F.size(F.array_intersect("gw_first", "gw_second"))).where(reached).select("gw_a", "gw_b")
 
@@ -262,13 +270,14 @@ def group_rows(docs: DataFrame, spark: SparkSession, words: int = WORDS, alike:
         pivots = scratch.keep(pivots.selectExpr("~gw_h AS gw_ph", "gw_p.gw_node AS gw_pnode", "gw_p.gw_root AS gw_proot", "gw_p.gw_n AS gw_pn", *lanes), f"pivots{at}")
         more = own.join(pivots, F.expr("~gw_h") == F.col("gw_ph")).where(f"gw_root <> gw_proot AND {sized('gw_n', 'gw_pn')}")
         more = more.where(sketches_allow("{}", "{}p", "gw_n", "gw_pn", alike))
-        close = scratch.keep(may_be_alike(more.selectExpr(*pair, *own_sizes).distinct()), f"pairs{at}")
+        more = scratch.keep(more.selectExpr(*pair, *own_sizes).distinct(), f"more{at}")
+        close = scratch.keep(may_be_alike(more), f"pairs{at}")
         edges = scratch.keep(alike_pairs(close, sets, alike), f"edges{at}")
         if not edges.isEmpty():
             roots = components(edges.union(roots.selectExpr("gw_root", "gw_node")), scratch, f"cc{at}_")
         gone = (F.expr("~gw_h") == F.col("gw_ph")) & (F.col("gw_node") == F.col("gw_pnode"))
         large = scratch.keep(own.join(pivots, gone, "left_anti").select("gw_h", "gw_node", "gw_n", *SKETCH), f"cells{at + 1}")
-        for name in ("own", "pivots", "pairs", "edges"):
+        for name in ("own", "pivots", "more", "pairs", "edges"):
             scratch.drop(f"{name}{at}")
         at += 1
     scratch.drop("sets")
